@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from lanemine.llm import substring_dedup
+from lanemine.llm import substring_dedup, suffix_dedup
 
 
 def queries() -> dict:
-    return {"op4_substring_dedup": substring_dedup.op4_substring_dedup}
+    return {
+        "op4_substring_dedup": substring_dedup.op4_substring_dedup,
+        "op9_suffix_dedup": suffix_dedup.op9_suffix_dedup,
+    }
 
 
 def oracle_sql() -> dict:

@@ -63,6 +63,7 @@ def window_rows(df: DataFrame, known: Repeated, window: int) -> DataFrame:
         least = ids[row][np.flatnonzero(first)][np.cumsum(first) - 1]
         own = ids[row] == least
         one, later = np.flatnonzero(own), np.flatnonzero(~own)
+        one = one[np.argsort(row[one], kind="stable")]  # by document: what repeats from row to row packs well
         step = 200_000
         for k in range(0, len(one), step):
             at = one[k : k + step]

@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
-from lanemine.llm import substring_dedup, suffix_dedup
+from lanemine.llm import embedding_dedup, sharding, simhash_dedup, substring_dedup, suffix_dedup
 
 
 def queries() -> dict:
     return {
+        "op2_sharding": sharding.op2_sharding,
         "op4_substring_dedup": substring_dedup.op4_substring_dedup,
+        "op7_simhash_near_dedup": simhash_dedup.op7_simhash_near_dedup,
         "op9_suffix_dedup": suffix_dedup.op9_suffix_dedup,
+        "op10_embedding_near_dedup": embedding_dedup.op10_embedding_near_dedup,
     }
 
 
 def oracle_sql() -> dict:
-    return {"op4_substring_dedup": substring_dedup.SQL}
+    return {"op4_substring_dedup": substring_dedup.SQL, "op10_embedding_near_dedup": embedding_dedup.SQL}

@@ -85,7 +85,7 @@ def words_of(text: bytes) -> list[bytes]:
 class WordHash(dict):
     """64-bit hash of a word, remembered; forgets all at ``limit`` words, so memory stays bounded."""
 
-    def __init__(self, limit: int = 400_000) -> None:
+    def __init__(self, limit: int = 150_000) -> None:
         super().__init__()
         self.limit = limit
 

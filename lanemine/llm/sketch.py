@@ -23,7 +23,7 @@ from lanemine.llm.common import mixed, odd_constants
 MOST_CELLS = 1 << 30
 ROWS = 2
 SLICE = 1 << 20
-FLUSH = 2_000_000
+FLUSH = 500_000
 
 
 def cells_for(keys: float) -> int:
@@ -109,9 +109,16 @@ class Repeated:
     def __call__(self, keys: np.ndarray) -> np.ndarray:
         """True where the estimate is two or more."""
         if self.rows is None:
-            empty = bytes(SLICE // 8)
-            per = self.cells // SLICE
-            self.rows = [np.frombuffer(b"".join(self.held.value.get(r * per + s) or empty for s in range(per)), np.uint8) for r in range(ROWS)]
+            per, self.rows = self.cells // SLICE, []
+            bits = self.held.value
+            for r in range(ROWS):
+                row = np.zeros(self.cells // 8, np.uint8)
+                for s in range(per):
+                    if got := bits.get(r * per + s):
+                        row[s * SLICE // 8 : (s + 1) * SLICE // 8] = np.frombuffer(got, np.uint8)
+                self.rows.append(row)
+            del bits
+            self.held.__dict__.pop("_value", None)  # the worker need not hold both forms
         out = np.ones(len(keys), bool)
         for row, bits in enumerate(self.rows):
             at = cells_of(keys, row, self.cells)

@@ -35,7 +35,7 @@ from lanemine.llm.sketch import Repeated, cells_for, repeated_bits
 LENGTH = 200
 GRAM = 32
 HOT_ROWS = 100_000
-BATCH_PHRASES = 120_000
+BATCH_PHRASES = 50_000
 POSITION = np.uint64((1 << 31) - 1)
 _BASE = 0x5851F42D4C957F2D
 _BYTE = odd_constants(256, 21)
@@ -115,8 +115,8 @@ def phrase_rows(df: DataFrame, known: Repeated, length: int) -> DataFrame:
         g, key, at, first, last, row = g[order], key[order], at[order], first[order], last[order], row[order]
         start = np.flatnonzero(np.r_[True, (g[1:] != g[:-1]) | (key[1:] != key[:-1])])
         count = np.diff(np.r_[start, len(g)])
-        for k in range(0, len(start), 20_000):
-            own, many = start[k : k + 20_000], count[k : k + 20_000] > 1
+        for k in range(0, len(start), 10_000):
+            own, many = start[k : k + 10_000], count[k : k + 10_000] > 1
             body = [parts[r][5][a : b + length] for r, a, b in zip(row[own].tolist(), first[own].tolist(), last[own].tolist(), strict=True)]
             owner = [pa.array(np.array([parts[r][j] for r in row[own]], np.int64), pa.int64(), mask=many) for j in (6, 7)]
             yield pa.RecordBatch.from_arrays([pa.array(g[own].view(np.int64)), pa.array((at[own] - last[own]).astype(np.int32)), pa.array(body, pa.binary()), *owner, pa.array(first[own].astype(np.int32)), pa.nulls(len(own), pa.binary())], names)
@@ -177,8 +177,8 @@ def met_twice(g: np.ndarray, low: np.ndarray, body: list[bytes], length: int):
     start = np.flatnonzero(np.r_[True, g[1:] != g[:-1]])
     ends = np.r_[start[1:], len(g)]
     lo = 0
-    for k, end in enumerate(ends):  # blocks of whole triggers, some 15,000 phrases
-        if end - lo < 15_000 and k + 1 < len(ends):
+    for k, end in enumerate(ends):  # blocks of whole triggers, some 3,000 phrases
+        if end - lo < 3_000 and k + 1 < len(ends):
             continue
         row, a, key, _ = aligned(g[lo:end], low[lo:end], body[lo:end], length)
         order = np.argsort(key, kind="stable")
@@ -269,7 +269,7 @@ def marked_bytes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     rows = Scratch(spark, "phrases").save(phrase_rows(long_enough, known, length))
     bodies = rows.where("body is not null")
     hot = [r.g for r in bodies.groupBy("g").count().where(F.col("count") > hot_rows).select("g").collect()]  # at most one in hot_rows rows
-    plain = repeated_spans(bodies.where(~F.col("g").isin(hot)) if hot else bodies, length, max(16, total // 48_000_000))
+    plain = repeated_spans(bodies.where(~F.col("g").isin(hot)) if hot else bodies, length, max(16, total // 24_000_000))
     spans = rows.where("spans is not null").select("doc", "th", "spans").union(plain)
     if hot:
         spans = spans.union(hot_spans(bodies.where(F.col("g").isin(hot)), length))

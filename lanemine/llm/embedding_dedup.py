@@ -23,7 +23,7 @@ from lanemine.llm.common import NO_ID, Scratch, public_id, table
 from lanemine.llm.graph import Forest, components
 
 COSINE = 0.98
-LISTS, PREFIX, SHARED = 5, 10, 2
+LISTS, PREFIX, SHARED = 6, 12, 2
 MOST_PIVOTS = 1024
 LIST_ROWS = 12_000
 BLOCK = 2048

@@ -53,14 +53,14 @@ def fingerprint(text: bytes, shingle: int = SHINGLE) -> int:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
-    """_id, fp: a row for each document."""
+    """_id, _th, fp: a row for each document."""
 
     def of(batches: Iterator) -> Iterator:
         for batch in batches:
             fp = [fingerprint(t, shingle) for t in utf8(batch.column(1))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp, pa.int64())], ["_id", "fp"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(fp, pa.int64())], ["_id", "_th", "fp"])
 
-    return identified(docs, id_col, text_col).select("_id", "_text").mapInArrow(of, "_id long, fp long")
+    return identified(docs, id_col, text_col).mapInArrow(of, "_id long, _th long, fp long")
 
 
 def part_bits(i: int, j: int) -> int:
@@ -145,7 +145,7 @@ def _signed(mask: int):
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, radius: int = RADIUS) -> DataFrame:
-    """_id, fp, component (smallest id reachable, itself included)."""
+    """_id, _th, fp, component (smallest id reachable, itself included)."""
     scratch = Scratch(docs.sparkSession, "simhash")
     prints = scratch.save(fingerprints(docs, id_col, text_col, shingle))
     codes = prints.groupBy("fp").agg(F.min("_id").alias("least"))
@@ -155,6 +155,14 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     return prints.join(joined.select("fp", "root").join(least, "root").select("fp", "component"), "fp")
 
 
+def one_of_each_group(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs``, all their columns, that stay: the document of the smallest id of each group, once."""
+    keep = near_groups(docs).groupBy("component").agg(F.min(F.struct("_id", "_th")).alias("k")).select("k.*")
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))).withColumn("_th", F.xxhash64(text))
+    return rows.join(keep, ["_id", "_th"]).dropDuplicates(["_id", "_th"]).select(*docs.columns)
+
+
 def op7_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:
     out = near_groups(table(spark, sf_dir, "documents"))
     return out.select(public_id(name="doc_id"), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), F.when(F.col("component") != NO_ID, F.col("component")).alias("component_id"))

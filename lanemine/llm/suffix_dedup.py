@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.llm.common import Scratch, identified, longs, mixed, odd_constants, public_id, sliding_min, table, text_bytes, utf8
+from lanemine.llm.common import NO_ID, Scratch, identified, longs, mixed, odd_constants, public_id, sliding_min, table, text_bytes, utf8
 from lanemine.llm.sketch import Repeated, cells_for, repeated_bits
 
 LENGTH = 200
@@ -252,9 +252,9 @@ def _int_bytes(col):
     return F.unhex(F.concat(*[F.lpad(F.hex(F.shiftright(col, 8 * k).bitwiseAND(255)), 2, "0") for k in range(4)]))
 
 
-def marked_bytes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, hot_rows: int = HOT_ROWS) -> DataFrame:
-    """_id, _text, spans (array<binary>, pairs of int32): the repeated stretches of each document, overlapping and unordered."""
-    spark, base = docs.sparkSession, identified(docs, id_col, text_col)
+def marked_bytes(base: DataFrame, length: int = LENGTH, hot_rows: int = HOT_ROWS) -> DataFrame:
+    """_id, _th, spans (array<binary>, pairs of int32): the repeated stretches of documents (_id, _text, _th) that have any, overlapping and unordered."""
+    spark = base.sparkSession
     long_enough = base.where(F.octet_length("_text") >= length)
     total = text_bytes(long_enough)
     cells = cells_for(total / 80)
@@ -273,7 +273,7 @@ def marked_bytes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     spans = rows.where("spans is not null").select("doc", "th", "spans").union(plain)
     if hot:
         spans = spans.union(hot_spans(bodies.where(F.col("g").isin(hot)), length))
-    return base.join(spans.groupBy(F.col("doc").alias("_id"), F.col("th").alias("_th")).agg(F.collect_list("spans").alias("spans")), ["_id", "_th"], "left")
+    return spans.groupBy(F.col("doc").alias("_id"), F.col("th").alias("_th")).agg(F.collect_list("spans").alias("spans"))
 
 
 def cut_out(text: bytes, spans) -> tuple[bytes, int, int]:
@@ -297,10 +297,32 @@ def dedup_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
             done = [cut_out(t, s) for t, s in zip(texts, batch.column("spans").to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column("_id"), pa.array([len(t) for t in texts], pa.int64()), pa.array([x[1] for x in done], pa.int64()), pa.array([x[2] for x in done], pa.int64()), pa.array([x[0] for x in done], pa.binary())], ["_id", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    found = marked_bytes(docs, id_col, text_col, length, hot_rows).select("_id", "_text", "spans")
+    base = identified(docs, id_col, text_col)
+    found = base.join(marked_bytes(base, length, hot_rows), ["_id", "_th"], "left").select("_id", "_text", "spans")
     return found.mapInArrow(cut, "_id long, n_bytes long, n_removed long, n_spans long, kept binary").select(public_id(name="doc_id"), "n_bytes", "n_removed", "n_spans", "kept")
 
 
+def without_repeats(docs: DataFrame) -> DataFrame:
+    """All rows and columns of ``docs``; text loses what repeats (and the parts of a character that a cut leaves), n_chars follows."""
+    names, kinds = docs.columns, docs.schema
+
+    def cut(batches: Iterator) -> Iterator:
+        for batch in batches:
+            at = {c: batch.schema.get_field_index(c) for c in names}
+            texts = [cut_out(t or b"", s)[0].decode("utf-8", "ignore") if s else None for t, s in zip(utf8(batch.column(at["text"])), batch.column("spans").to_pylist(), strict=True)]
+            old = batch.column(at["text"]).to_pylist()
+            new = [o if t is None else t for o, t in zip(old, texts, strict=True)]
+            cols = {c: batch.column(i) for c, i in at.items()} | {"text": pa.array(new, pa.string())}
+            if "n_chars" in cols:
+                n = cols["n_chars"]
+                cols["n_chars"] = pa.array([v if t is None else len(t) for v, t in zip(n.to_pylist(), texts, strict=True)], n.type)
+            yield pa.RecordBatch.from_arrays([cols[c] for c in names], names)
+
+    spans = marked_bytes(identified(docs))
+    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))).withColumn("_th", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
+    return rows.join(spans, ["_id", "_th"], "left").select(*names, "spans").mapInArrow(cut, kinds)
+
+
 def op9_suffix_dedup(spark, sf_dir: str) -> DataFrame:
     out = dedup_repeats(table(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))

@@ -27,7 +27,9 @@ FILTER_HASHES = 100_000
 
 
 def words(text):
-    return F.filter(F.split(F.lower(F.coalesce(text.cast("string"), F.lit(""))), r"[\x20\x09-\x0D]+"), lambda w: w != "")
+    """Lower-cased words. Trimming leaves empty strings only for a text without words."""
+    trimmed = F.btrim(F.lower(F.coalesce(text.cast("string"), F.lit(""))), F.lit(" \t\n\x0b\x0c\r"))
+    return F.when(trimmed == "", F.array().cast("array<string>")).otherwise(F.split(trimmed, r"[\x20\x09-\x0D]+"))
 
 
 def runs(ws, width: int):
@@ -68,7 +70,8 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
         each = ws.select("_id", "_th", F.size("ws").alias("n_words"), F.explode(hashes(F.col("ws"), width)).alias("h"))
         # only items whose size the document is large enough for
         pairs = each.join(few(own), "h").where(F.col("n_words") >= F.col("need") + width - 1).groupBy("_id", "_th").agg(F.collect_set("item").alias("items"))
-        met = base.join(pairs, ["_id", "_th"]).select("_id", runs(words(F.col("_text")), width).alias("held"), F.explode("items").alias("item"))
+        # words are a column of their own first: inside the lambda of runs() they would be made anew for each run
+        met = base.join(pairs, ["_id", "_th"]).select("_id", words(F.col("_text")).alias("ws"), "items").select("_id", runs(F.col("ws"), width).alias("held"), "items").select("_id", "held", F.explode("items").alias("item"))
         checked = met.join(few(full), "item").withColumn("n_shared", F.size(F.array_intersect("shingles", "held"))).where("n_shared >= need")
         checked = checked.select("_id", "item", F.col("n").cast("long").alias("n_shingles"), F.col("n_shared").cast("long").alias("n_shared"))
         found = checked if found is None else found.union(checked)

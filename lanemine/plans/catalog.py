@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.plans import methods
+from lanemine.plans import methods, surface
 
 
 def entries() -> dict:
-    return methods.Q
+    return methods.Q | surface.Q
 
 
 def queries() -> dict:

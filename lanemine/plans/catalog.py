@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.plans import methods, surface
+from lanemine.plans import methods, streamed, surface
 
 
 def entries() -> dict:
-    return methods.Q | surface.Q
+    return methods.Q | surface.Q | streamed.Q
 
 
 def queries() -> dict:

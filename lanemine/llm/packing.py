@@ -14,7 +14,9 @@ Nulls: a null text is empty, one piece holding the closing id. An empty table gi
 from __future__ import annotations
 
 import heapq
+import re
 import zlib
+from array import array
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -27,42 +29,87 @@ from lanemine.llm.common import NO_ID, Scratch, public_id, table
 
 CAPACITY = 1024
 CLOSING = 0
-KNOWN = 150_000
+KNOWN = 400_000
 SALT_ROWS = 50_000
 
 
+PUNCTUATION = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
+TWO_SPACES = re.compile(r"\s\s")
+
+
 class Ids(dict):
-    """Little-endian uint32 ids of a stretch of text that starts at a space, remembered within a bound.
+    """Little-endian uint32 ids of words that follow a space (``lead`` " ") or don't (""), remembered in two generations of bounded size.
 
-    A byte-level pre-token holds a space only at its start or inside a run of white space, so a text may be cut before a space that
-    follows a character that isn't one: each stretch has the same ids alone as in the text.
+    A pre-token of this byte-level vocabulary holds a space only at its start or inside a run of white space. Where white space never
+    stands twice in a row, a text is therefore its words, each with the space before it, and line breaks as tokens of their own. A word
+    also ends a pre-token between a letter or digit and punctuation other than an apostrophe, so endings are looked up apart.
     """
 
-    def __init__(self, path: str) -> None:
+    def __init__(self, encode, letters, lead: str) -> None:
         super().__init__()
-        from tokenizers import Tokenizer
+        self.encode, self.letters, self.lead, self.old = encode, letters, lead, {}
+
+    def __missing__(self, word: str) -> bytes:
+        ids = self.old.get(word)
+        if ids is None:
+            core = word.rstrip(PUNCTUATION)
+            if word.isalpha():
+                ids = self.letters(self.lead + word)
+            elif core != word and core and (core[-1].isalpha() or core[-1].isdecimal()) and "<|" not in word:
+                ids = self[core] + self.encode(word[len(core) :])
+            else:
+                ids = self.encode(self.lead + word)
+        if len(word) < 64:
+            if len(self) >= KNOWN:
+                self.old = dict(self)
+                self.clear()
+            self[word] = ids
+        return ids
 
-        self.tokenizer = Tokenizer.from_file(path)
 
-    def __missing__(self, stretch: str) -> bytes:
-        if len(self) >= KNOWN:
-            self.clear()
-        ids = np.array(self.tokenizer.encode(stretch, add_special_tokens=False).ids, "<u4").tobytes()
-        if len(stretch) < 64:
-            self[stretch] = ids
-        return ids
+def byte_alphabet() -> dict[int, int]:
+    """The character that a byte-level vocabulary writes for each byte: visible Latin-1 characters stand for themselves, the rest follow from 256 on."""
+    own = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
+    rest = [b for b in range(256) if b not in own]
+    return {b: b for b in own} | {b: 256 + k for k, b in enumerate(rest)}
+
+
+class Encoder:
+    """Ids of whole texts as bytes."""
+
+    def __init__(self, path: str) -> None:
+        from tokenizers import Tokenizer
+
+        tokenizer, self.endings = Tokenizer.from_file(path), {}
+        self.one = lambda text: array("I", tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+        model, to_chars = tokenizer.model, str.maketrans(byte_alphabet())
+        # letters alone are one pre-token, so the model's merges can be asked without the splitting around them
+        letters = lambda text: array("I", [t.id for t in model.tokenize(text.encode().decode("latin-1").translate(to_chars))]).tobytes()
+        self.line, self.first, self.spaced = self.one("\n"), Ids(self.ending, letters, ""), Ids(self.ending, letters, " ")
+
+    def ending(self, text: str) -> bytes:
+        """Short punctuation runs are few; the rest goes to the tokenizer."""
+        if len(text) > 4 or text[:1].isalnum() or text[:1] == " ":
+            return self.one(text)
+        got = self.endings.get(text)
+        if got is None:
+            got = self.endings[text] = self.one(text)
+        return got
 
     def of(self, text: str) -> bytes:
-        parts = text.split(" ")
-        held, out = parts[0], []
-        for part in parts[1:]:
-            if held and not held[-1].isspace():
-                out.append(held)
-                held = " " + part
-            else:
-                held += " " + part
-        out.append(held)
-        return b"".join(map(self.__getitem__, out))
+        if TWO_SPACES.search(text) or "<|" in text:
+            return self.one(text)
+        out: list[bytes] = []
+        for k, line in enumerate(text.split("\n")):
+            if k:
+                out.append(self.line)
+            words = line.split(" ")
+            if words[0]:
+                out.append(self.first[words[0]])
+            elif len(words) == 1:
+                continue
+            out += map(self.spaced.__getitem__, words[1:])
+        return b"".join(out)
 
 
 def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
@@ -75,7 +122,7 @@ def pieces(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", capa
     """_id, start, length, ids_crc32, doc_tokens (and ids): every document cut into full pieces and a rest."""
 
     def cut(batches: Iterator) -> Iterator:
-        known = Ids(path or tokenizer_path())
+        known = Encoder(path or tokenizer_path())
         for batch in batches:
             out: list[tuple] = []
             for i, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):

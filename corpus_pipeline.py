@@ -3,10 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from lanemine.llm import decontamination, packing, quality, simhash_dedup, suffix_dedup
-from lanemine.llm.common import NO_ID, Scratch, table
+from lanemine.llm.common import Scratch, keyed, table
 
 #: Documents of a lower score are rejected. Under the 0.7 that predicts the label, so that clean documents stay.
 REJECT_BELOW = 0.5
@@ -29,8 +28,9 @@ def drop_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that hold 0.8 or more of a benchmark item's shingles."""
-    found = decontamination.contaminated(docs, table(spark, sf_dir, "benchmark")).select("_id").distinct()
-    return docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))).join(found, "_id", "left_anti").select(*docs.columns)
+    rows, i, _ = keyed(docs)
+    found = decontamination.contaminated(docs, table(spark, sf_dir, "benchmark")).select("_id").distinct().toDF(i)
+    return rows.join(found, i, "left_anti").select(*docs.columns)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

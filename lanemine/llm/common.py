@@ -62,6 +62,17 @@ def identified(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return df.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("_id"), text.alias("_text"), F.xxhash64(text).alias("_th"))
 
 
+def keyed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, str, str]:
+    """``docs`` with the id and the text's hash added under names that none of its columns has, and these names."""
+    taken, names = {c.lower() for c in docs.columns}, []
+    for name in ("_id", "_th"):
+        while name in taken:
+            name += "_"
+        names.append(name)
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    return docs.withColumns({names[0]: F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)), names[1]: F.xxhash64(text)}), *names
+
+
 def public_id(col: str = "_id", name: str = "doc_id"):
     return F.when(F.col(col) != NO_ID, F.col(col)).alias(name)
 

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.llm.common import NO_ID, Scratch, identified, public_id, table, utf8, words_of
+from lanemine.llm.common import NO_ID, Scratch, identified, keyed, public_id, table, utf8, words_of
 from lanemine.llm.graph import Forest, components
 
 RADIUS = 3
@@ -158,9 +158,8 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def one_of_each_group(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all their columns, that stay: the document of the smallest id of each group, once."""
     keep = near_groups(docs).groupBy("component").agg(F.min(F.struct("_id", "_th")).alias("k")).select("k.*")
-    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))).withColumn("_th", F.xxhash64(text))
-    return rows.join(keep, ["_id", "_th"]).dropDuplicates(["_id", "_th"]).select(*docs.columns)
+    rows, i, th = keyed(docs)
+    return rows.join(keep.toDF(i, th), [i, th]).dropDuplicates([i, th]).select(*docs.columns)
 
 
 def op7_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:

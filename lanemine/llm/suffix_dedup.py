@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.llm.common import NO_ID, Scratch, identified, longs, mixed, odd_constants, public_id, sliding_min, table, text_bytes, utf8
+from lanemine.llm.common import Scratch, identified, keyed, longs, mixed, odd_constants, public_id, sliding_min, table, text_bytes, utf8
 from lanemine.llm.sketch import Repeated, cells_for, repeated_bits
 
 LENGTH = 200
@@ -304,12 +304,14 @@ def dedup_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
 def without_repeats(docs: DataFrame) -> DataFrame:
     """All rows and columns of ``docs``; text loses what repeats (and the parts of a character that a cut leaves), n_chars follows."""
-    names, kinds = docs.columns, docs.schema
+    names, kinds, extra = docs.columns, docs.schema, "spans"
+    while extra in {c.lower() for c in names}:
+        extra += "_"
 
     def cut(batches: Iterator) -> Iterator:
         for batch in batches:
             at = {c: batch.schema.get_field_index(c) for c in names}
-            texts = [cut_out(t or b"", s)[0].decode("utf-8", "ignore") if s else None for t, s in zip(utf8(batch.column(at["text"])), batch.column("spans").to_pylist(), strict=True)]
+            texts = [cut_out(t or b"", s)[0].decode("utf-8", "ignore") if s else None for t, s in zip(utf8(batch.column(at["text"])), batch.column(extra).to_pylist(), strict=True)]
             old = batch.column(at["text"]).to_pylist()
             new = [o if t is None else t for o, t in zip(old, texts, strict=True)]
             cols = {c: batch.column(i) for c, i in at.items()} | {"text": pa.array(new, pa.string())}
@@ -318,9 +320,9 @@ def without_repeats(docs: DataFrame) -> DataFrame:
                 cols["n_chars"] = pa.array([v if t is None else len(t) for v, t in zip(n.to_pylist(), texts, strict=True)], n.type)
             yield pa.RecordBatch.from_arrays([cols[c] for c in names], names)
 
-    spans = marked_bytes(identified(docs))
-    rows = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))).withColumn("_th", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    return rows.join(spans, ["_id", "_th"], "left").select(*names, "spans").mapInArrow(cut, kinds)
+    rows, i, th = keyed(docs)
+    found = marked_bytes(identified(docs)).toDF(i, th, extra)
+    return rows.join(found, [i, th], "left").select(*names, extra).mapInArrow(cut, kinds)
 
 
 def op9_suffix_dedup(spark, sf_dir: str) -> DataFrame:

@@ -43,7 +43,7 @@ def list_links(x: np.ndarray, perm: np.ndarray, weight: np.ndarray, pivot: int,
             a, b = left[i : i + BLOCK], right[j : j + BLOCK]
             if not side.any() and b[-1] < a[0]:
                 continue
-            p, q = np.nonzero(held[a] @ held[b].T >= SHARED)
+            p, q = np.nonzero(held[a] @ held[b].T >= min(SHARED, perm.shape[1]))  # a size that no pivot has is one list, compared whole
             p, q = a[p], b[q]
             keep = p < q if not side.any() else np.ones(len(p), bool)
             p, q = p[keep], q[keep]

@@ -1,14 +1,14 @@
 """Token counts under a unigram model by dynamic programming over a trie of pre-tokens.
 
 A pre-token is a run without white space, marked at its start. Distinct pre-tokens are inserted in a trie; each node holds the best score of any
-segmentation of its prefix into pieces, the number of pieces of that segmentation, and the forward score (the log of the summed
+segmentation of its prefix into pieces, the number of pieces of that segmentation, and the forward score (the summed
 probability of all segmentations). A node's values follow from its ancestors and are computed once, when it is made, for all pre-tokens that share
 the prefix; the node where a pre-token ends is remembered with it. A document's count is the sum over its pre-tokens.
 
 The pieces are those of a public vocabulary file that carries ranks, not probabilities: a piece of rank r has log-probability -log(r + 1) - log(H), the
 Zipf law of its rank. A character that is no piece costs one byte piece for each of its bytes. Ties go to fewer pieces.
 
-Each task grows a trie of its own, so nothing is shuffled; it starts anew at ``NODES`` nodes, so memory stays bounded.
+Each task walks a trie of its own over the sorted new pre-tokens of a batch, so nothing is shuffled and memory stays bounded.
 Nulls: null and empty texts have no tokens.
 """
 
@@ -23,7 +23,8 @@ from pyspark.sql import functions as F
 
 from lanemine.llm.common import NO_ID, public_id, table
 
-NODES = 400_000
+BATCH = 2_000
+WORDS = 400_000
 MARK = "▁"
 
 
@@ -40,71 +41,100 @@ def vocabulary(path: str | None = None) -> tuple[dict[str, float], float]:
 
 
 class Trie:
-    """Scores of prefixes, each computed once."""
+    """The trie of distinct pre-tokens, entered in sorted order, so that it is walked depth first and only the path to the last one is held.
+
+    A node holds (best score, number of pieces, forward probability, pieces under way); each piece under way carries the values of the node where it
+    began, so a child needs one step in the pieces' own trie for each of them and no look back. A prefix is computed once for all pre-tokens of a
+    sorted batch that share it. Forward probabilities of very long pre-tokens may underflow to zero; best scores and counts don't.
+    """
+
+    def __init__(self, pieces: dict[str, float], byte: float) -> None:
+        self.byte = byte
+        self.step: dict[int, dict[str, int]] = {0: {}}
+        self.ends: dict[int, tuple[float, float]] = {}  # piece node -> (log-probability, probability)
+        for piece, score in pieces.items():
+            at = 0
+            for char in piece:
+                to = self.step[at].get(char)
+                if to is None:
+                    to = self.step[at][char] = len(self.step)
+                    self.step[to] = {}
+                at = to
+            self.ends[at] = (score, math.exp(score))
+        self.word, self.path = "", [(0.0, 0, 1.0, ())]
+
+    def insert(self, word: str) -> tuple:
+        """The values of the node where a pre-token ends."""
+        last, path, shared = self.word, self.path, 0
+        for a, b in zip(last, word):  # noqa: B905
+            if a != b:
+                break
+            shared += 1
+        del path[shared + 1 :]
+        step, ends, node = self.step, self.ends, path[-1]
+        for char in word[shared:]:
+            at_best, at_count, at_forward, open_pieces = node
+            best, count, forward, under_way = -1e300, 0, 0.0, []
+            for start in (*open_pieces, (at_best, at_count, at_forward, step[0])):
+                b, c, f, places = start
+                to = places.get(char)
+                if to is None:
+                    continue
+                under_way.append((b, c, f, step[to]))
+                end = ends.get(to)
+                if end is not None:
+                    forward += f * end[1]
+                    key = b + end[0]
+                    if key > best or (key == best and c + 1 < count):
+                        best, count = key, c + 1
+            if step[0].get(char) not in ends:  # not a piece: its bytes
+                n = len(char.encode("utf-8", "replace"))
+                forward += at_forward * math.exp(n * self.byte)
+                if at_best + n * self.byte > best:
+                    best, count = at_best + n * self.byte, at_count + n
+            node = (best, count, forward, under_way)
+            path.append(node)
+        self.word = word
+        return node
 
-    def __init__(self, pieces: dict[str, float], byte: float, nodes: int = NODES) -> None:
-        self.pieces, self.byte, self.nodes = pieces, byte, nodes
-        self.longest = max(map(len, pieces), default=1)
-        self.clear()
 
-    def clear(self) -> None:
-        self.next: dict[tuple[int, str], int] = {}
-        self.best, self.count, self.forward = [0.0], [0], [0.0]
-        self.ends: dict[str, int] = {}
+class TerminalCounts(dict):
+    """Pieces of each pre-token, from the trie's terminal nodes; two generations of bounded size."""
 
-    def insert(self, word: str) -> int:
-        """The node where a pre-token ends."""
-        if len(self.best) + len(word) > self.nodes and len(self.best) > 1:
-            self.clear()
-        node, way, step = 0, [0], self.next
-        for d, char in enumerate(word):
-            child = step.get((node, char))
-            if child is None:
-                child = self._made(word, d + 1, way)
-                step[node, char] = child
-            node = child
-            way.append(node)
-        self.ends[word] = node
-        return node
+    def __init__(self, trie: Trie) -> None:
+        super().__init__()
+        self.trie, self.old = trie, {}
 
-    def _made(self, word: str, end: int, way: list[int]) -> int:
-        best, count, into = -math.inf, 0, []
-        for start in range(max(0, end - self.longest), end):
-            score = self.pieces.get(word[start:end])
-            if score is None:
-                continue
-            at = way[start]
-            into.append(self.forward[at] + score)
-            key = self.best[at] + score
-            if key > best or (key == best and self.count[at] + 1 < count):
-                best, count = key, self.count[at] + 1
-        if word[end - 1] not in self.pieces:
-            at, n = way[end - 1], len(word[end - 1].encode("utf-8", "replace"))
-            into.append(self.forward[at] + n * self.byte)
-            if self.best[at] + n * self.byte > best:
-                best, count = self.best[at] + n * self.byte, self.count[at] + n
-        top = max(into)
-        self.best.append(best)
-        self.count.append(count)
-        self.forward.append(top + math.log(sum(math.exp(x - top) for x in into)))
-        return len(self.best) - 1
-
-    def tokens(self, word: str) -> int:
-        node = self.ends.get(word)
-        return self.count[self.insert(word) if node is None else node]
+    def learn(self, words: set[str]) -> None:
+        """Enters the unseen words of a batch, in order."""
+        if len(self) >= WORDS:
+            self.old = dict(self)
+            self.clear()
+        old = self.old
+        new = []
+        for w in words.difference(self):
+            n = old.get(w)
+            if n is None:
+                new.append(w)
+            else:
+                self[w] = n
+        insert = self.trie.insert
+        for w in sorted(new):
+            self[w] = insert(MARK + w)[1]
 
 
 def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", path: str | None = None) -> DataFrame:
     """doc_id, n_pretokens, n_tokens: a row for each document."""
 
     def of(batches: Iterator) -> Iterator:
-        trie = Trie(*vocabulary(path))
+        counts = TerminalCounts(Trie(*vocabulary(path)))
         for batch in batches:
-            words = [0] * batch.num_rows
-            total = [0] * batch.num_rows
-            for k, text in enumerate(batch.column(1).to_pylist()):
-                got = text.split()
-                words[k], total[k] = len(got), sum(trie.tokens(MARK + w) for w in got)
+            words, total = [], []
+            for k in range(0, batch.num_rows, BATCH):
+                got = [text.split() for text in batch.column(1).slice(k, BATCH).to_pylist()]
+                counts.learn(set().union(*got))
+                words += map(len, got)
+                total += [sum(map(counts.__getitem__, w)) for w in got]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(words, pa.int64()), pa.array(total, pa.int64())], ["_id", "n_pretokens", "n_tokens"])
 
     base = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text"))

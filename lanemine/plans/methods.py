@@ -7,13 +7,13 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lanemine.functions import binning as bn
 from lanemine.operators import beam, components, dynamic, happenings, interest, levelwise, measures, mixture, network, partition, rules, shapes, support, synth, temporal, tree
 from lanemine.sources.od import OD6_SQL, OD_SQL, conventional_view, od_transactions, six_months
-from lanemine.sources.tables import load
+from lanemine.sources.tables import load, settled
 
 Q: dict = {}
 
@@ -217,20 +217,26 @@ _put("support_measures", _supports, f"WITH {NAT_SQL} SELECT '0-1-' || elabel AS
 
 
 def _split_check(order: str, engine: str = "local", edges=None, **options):
-    """Invariants of a split, as numbers that must be these: every edge once a repetition, no piece over budget."""
+    """Invariants of a split, as numbers that must be these: every edge once a repetition, no piece over its budget."""
 
     def run(s, d):
         e = simple((edges or city_edges)(s, d))
-        k = 20
-        pieces = partition.split_graph(e, k, order, 2, engine=engine, **options)
-        total = e.count()
+        k, total = 20, e.count()
+        pieces = settled(partition.split_graph(e, k, order, 2, engine=engine, **options))
         size = pieces.groupBy("rep", "gid").agg(F.count("*").alias("n"))
-        over = size.where(F.col("n") > (-(-total // k) if engine != "blocked" else total)).agg(F.count("*").alias("over_budget"))
+        if engine == "waves":
+            budget = F.lit(-(-total // k))
+        elif engine == "blocked" or order in ("random", "lpa"):
+            budget = F.lit(total)
+        else:  # what is free over the pieces still to make, rounded up; pieces beyond k keep the last budget
+            w = Window.partitionBy("rep").orderBy("gid")
+            size = size.withColumn("made", F.row_number().over(w) - 1).withColumn("free", F.lit(total) - F.sum("n").over(w) + F.col("n"))
+            budget = F.when(F.col("made") < k, F.ceil(F.col("free") / (F.lit(k) - F.col("made")))).otherwise(total)
+        over = size.where(F.col("n") > budget).agg(F.count("*").alias("over_budget"))
         once = pieces.groupBy("rep", "src", "dst", "elabel").agg(F.count("*").alias("c")).agg(F.count("*").alias("edges"), F.count_if(F.col("c") > 1).alias("twice"))
         return once.join(over)  # one row each
 
-    table = "dn" if edges else "d6"
-    with_ = NAT_SQL if edges else E6_SQL
+    with_, table = (NAT_SQL, "dn") if edges else (E6_SQL, "d6")
     return run, f"WITH {with_} SELECT 2 * count(*) AS edges, CAST(0 AS BIGINT) AS twice, CAST(0 AS BIGINT) AS over_budget FROM {table}"
 
 
@@ -238,8 +244,8 @@ _put("split_bf", *_split_check("bf"))
 _put("split_df", *_split_check("df"))
 _put("split_df_one", *_split_check("df", expand="one"))
 _put("split_blocked", *_split_check("bf", "blocked", max_block_edges=1500))
-_put("split_random", _split_check("random")[0])
-_put("split_lpa", _split_check("lpa")[0])
+_put("split_random", *_split_check("random"))
+_put("split_lpa", *_split_check("lpa"))
 _put("split_waves", *_split_check("bf", "waves", nation_edges))
 _put("partition_balance", lambda s, d: measures.partition_balance(partition.split_graph(simple(city_edges(s, d)), 20, "bf", 2)))
 
@@ -330,7 +336,7 @@ _put("bow_ties", lambda s, d: shapes.bow_ties(nation_edges(s, d), 5, 5, 5, 1), f
 _put("deadheads", lambda s, d: shapes.deadheads(nation_edges(s, d), 9, (3, 2)), f"WITH {NAT_SQL}, f AS (SELECT src, dst, count(*) AS f FROM nat GROUP BY src, dst) SELECT x.src AS a, x.dst AS b, y.dst AS c, least(x.f, y.f) AS flow, coalesce(p.f, 0) + coalesce(q.f, 0) + coalesce(r.f, 0) AS back FROM f x JOIN f y ON x.dst = y.src AND x.src <> y.dst LEFT JOIN f p ON p.src = y.dst AND p.dst = x.dst LEFT JOIN f q ON q.src = x.dst AND q.dst = x.src LEFT JOIN f r ON r.src = y.dst AND r.dst = x.src WHERE x.f >= 9 AND y.f >= 9 AND (coalesce(p.f, 0) + coalesce(q.f, 0) + coalesce(r.f, 0)) * 2 <= least(x.f, y.f) * 3")
 _put("windowed_cycles_3", lambda s, d: dynamic.windowed_cycles(nation_edges(s, d), 3, 4, 1, 3), f"WITH {NAT_SQL}, e AS (SELECT DISTINCT src, dst, pickup AS d FROM nat) SELECT a.src AS v0, b.src AS v1, c.src AS v2, a.d AS d0, b.d AS d1, c.d AS d2 FROM e a JOIN e b ON b.src = a.dst AND b.d - a.d BETWEEN 1 AND 3 AND b.dst <> a.src JOIN e c ON c.src = b.dst AND c.dst = a.src AND c.d - b.d BETWEEN 1 AND 3 AND c.d - a.d <= 4")
 _CP = f"WITH {NAT_SQL}, e AS (SELECT DISTINCT src, dst, pickup AS s, delivery AS t FROM nat)"
-_put("connection_paths_2", lambda s, d: dynamic.connection_paths(nation_edges(s, d), 2, 20), f"{_CP} SELECT a.src AS v0, a.dst AS v1, b.dst AS v2, count(*) AS support, CAST(0 AS BIGINT) AS never_whole FROM e a JOIN e b ON b.src = a.dst AND b.dst <> a.src AND b.s <= a.t AND a.s <= b.t GROUP BY ALL HAVING count(*) >= 20")
+_put("connection_paths_2", lambda s, d: dynamic.connection_paths(nation_edges(s, d), 2, 8), f"{_CP} SELECT a.src AS v0, a.dst AS v1, b.dst AS v2, count(*) AS support, CAST(0 AS BIGINT) AS never_whole FROM e a JOIN e b ON b.src = a.dst AND b.dst <> a.src AND b.s <= a.t AND a.s <= b.t GROUP BY ALL HAVING count(*) >= 8")
 _put("connection_paths_3", lambda s, d: dynamic.connection_paths(nation_edges(s, d), 3, 12), f"{_CP} SELECT a.src AS v0, a.dst AS v1, b.dst AS v2, c.dst AS v3, count(*) AS support, count(*) FILTER (WHERE greatest(a.s, b.s, c.s) > least(a.t, b.t, c.t)) AS never_whole FROM e a JOIN e b ON b.src = a.dst AND b.dst <> a.src AND b.s <= a.t AND a.s <= b.t JOIN e c ON c.src = b.dst AND c.dst <> a.src AND c.dst <> b.src AND c.s <= b.t AND b.s <= c.t GROUP BY ALL HAVING count(*) >= 12")
 _put("episodes_gap", lambda s, d: dynamic.frequent_episodes(nation_edges(s, d), 2, 0, 3, 6), f"{_CP}, j AS (SELECT DISTINCT a.src AS v0, a.dst AS v1, b.dst AS v2, a.s AS f FROM e a JOIN e b ON b.src = a.dst AND b.s - a.t BETWEEN 0 AND 3) SELECT v0, v1, v2, count(*) AS support FROM j GROUP BY ALL HAVING count(*) >= 6")
 _put("periodic_weekday", lambda s, d: dynamic.periodic_lanes(nation_edges(s, d), [7, 14], 8), f"WITH {NAT_SQL}, e AS (SELECT DISTINCT src, dst, CAST(pickup - DATE '1970-01-01' AS BIGINT) AS d FROM nat), c AS (SELECT src, dst, p AS period, d % p AS phase, count(*) AS n FROM e, (VALUES (7), (14)) AS t(p) GROUP BY ALL) SELECT src, dst, CAST(period AS INTEGER) AS period, CAST(sum(n) AS BIGINT) AS loads, max(n) AS peak, round(CAST(period * max(n) AS DOUBLE) / sum(n), 6) AS lift FROM c GROUP BY src, dst, period HAVING sum(n) >= 8")

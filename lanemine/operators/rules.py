@@ -11,34 +11,44 @@ def items_of(df: DataFrame, cols: list[str]) -> DataFrame:
     return df.select(F.array_sort(F.array_compact(F.array(*[F.when(F.col(c).isNotNull(), F.concat(F.lit(f"{c}="), F.col(c))) for c in cols]))).alias("items"))
 
 
-def _combinations(items, k: int):
-    """All sorted k-subsets of a sorted array, as arrays, inside the row."""
+_BITS = 15
+
+
+def _packed(ids, k: int):
+    """All k-subsets of a sorted array of item numbers, each packed in one long, inside the row."""
     if k == 1:
-        return F.transform(items, lambda x: F.array(x))
-    return F.flatten(F.transform(items, lambda x, i: F.transform(_combinations(F.slice(items, i + 2, F.size(items)), k - 1), lambda s: F.array_prepend(s, x))))
+        return F.transform(ids, lambda x: x.cast("long"))
+    return F.flatten(F.transform(ids, lambda x, i: F.transform(_packed(F.slice(ids, i + 2, F.size(ids)), k - 1), lambda s: F.shiftleft(x.cast("long"), _BITS * (k - 1)) + s)))
 
 
 def apriori(rows: DataFrame, min_support: float, max_len: int = 3) -> DataFrame:
-    """items, support: sets that at least that share of rows holds. rows: items.
+    """items, support: sets that at least that share of rows holds. rows: items (sorted). Up to four items a set, and 32,767 frequent items.
 
-    Level k counts the k-subsets of each row's frequent items, made inside the row, so a level is one aggregate with map-side sums and no self-join;
-    candidates with an infrequent subset are dropped by their frequent prefix and suffix before counting.
+    Frequent items are numbered; level k counts the k-subsets of each row, made inside the row and packed in a long, so a level is one
+    hash aggregate with map-side sums and no self-join. From level 3 on, sets whose first or last k - 1 items are infrequent are dropped before counting.
     """
+    if max_len > 4:
+        raise ValueError("at most four items fit in a packed set")
     n = rows.count()
-    least = -(-min_support * n // 1)
     least = int(-(-round(min_support * n, 9) // 1))
     one = rows.select(F.explode("items").alias("i")).groupBy("i").agg(F.count("*").alias("support")).where(F.col("support") >= least)
-    known = sorted(r.i for r in one.collect())  # at most the number of bins
-    out = one.select(F.array("i").alias("items"), "support")
-    kept = rows.select(F.array_intersect("items", F.array(*[F.lit(i) for i in known]) if known else F.array().cast("array<string>")).alias("items"))
+    known = sorted((r.i, r.support) for r in one.collect())  # at most the number of bins
+    spark = rows.sparkSession
+    out = spark.createDataFrame([([i], s) for i, s in known], "items array<string>, support long")
+    if len(known) < 2:
+        return out
+    names = F.array(*[F.lit(i) for i, _ in known])
+    kept = rows.select(F.filter(F.transform("items", lambda x: F.array_position(names, x)), lambda p: p > 0).alias("ids"))
     before = None
     for k in range(2, max_len + 1):
-        sets = kept.where(F.size("items") >= k).select(F.explode(_combinations(F.col("items"), k)).alias("items"))
+        sets = kept.where(F.size("ids") >= k).select(F.explode(_packed(F.col("ids"), k)).alias("set"))
         if before is not None:
-            for part in (F.slice("items", 1, k - 1), F.slice("items", 2, k - 1)):
-                sets = sets.withColumn("part", part).join(before.select(F.col("items").alias("part")), "part", "left_semi").drop("part")
-        level = sets.groupBy("items").agg(F.count("*").alias("support")).where(F.col("support") >= least)
-        out, before = out.union(level), level
+            low = (1 << _BITS * (k - 1)) - 1
+            for part in (F.shiftright("set", _BITS), F.col("set").bitwiseAND(F.lit(low))):
+                sets = sets.withColumn("part", part).join(before.withColumnRenamed("set", "part"), "part", "left_semi").drop("part")
+        level = sets.groupBy("set").agg(F.count("*").alias("support")).where(F.col("support") >= least)
+        at = [F.shiftright("set", _BITS * j).bitwiseAND(F.lit((1 << _BITS) - 1)).cast("int") for j in range(k - 1, -1, -1)]
+        out, before = out.union(level.select(F.array(*[F.element_at(names, p) for p in at]), "support")), level.select("set")
     return out
 
 

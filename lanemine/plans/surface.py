@@ -161,9 +161,12 @@ _put("agg_percentiles", lambda s, d: od(s, d).groupBy("mode").agg(F.round(F.perc
 _put("agg_mode_maxby", lambda s, d: od(s, d).groupBy("onation").agg(F.max_by("tid", F.struct("wt", "tid")).alias("heaviest"), F.count_if(F.col("hours") > 40).alias("long_hauls"), F.bool_or(F.col("dist") > 3500).alias("far"), F.bool_and(F.col("wt") > 0).alias("positive")), f"{_OD} SELECT onation, arg_max(tid, (wt, tid)) AS heaviest, count(*) FILTER (WHERE hours > 40) AS long_hauls, bool_or(dist > 3500) AS far, bool_and(wt > 0) AS positive FROM od GROUP BY onation")
 _put("agg_collect_sorted", lambda s, d: load(s, d, "nation").groupBy("n_regionkey").agg(F.array_join(F.array_sort(F.collect_list("n_name")), ",").alias("names"), F.size(F.collect_set("n_name")).alias("k")), "SELECT n_regionkey, string_agg(n_name, ',' ORDER BY n_name) AS names, CAST(count(DISTINCT n_name) AS INTEGER) AS k FROM nation GROUP BY n_regionkey")
 _put("agg_having", lambda s, d: od(s, d).groupBy("src").agg(F.count("*").alias("loads")).where("loads >= 600"), f"{_OD} SELECT src, count(*) AS loads FROM od GROUP BY src HAVING count(*) >= 600")
-_MONTH = F.to_date(F.date_trunc("month", F.col("pickup").cast("timestamp")))
+def _month():
+    return F.to_date(F.date_trunc("month", F.col("pickup").cast("timestamp")))
+
+
 _M = "CAST(date_trunc('month', pickup) AS DATE)"
-_put("agg_rollup_region_month", lambda s, d: _region(s, d).withColumn("m", _MONTH).rollup("r_name", "m").agg(F.count("*").alias("loads")), f"{_REG} SELECT r_name, m, count(*) AS loads FROM (SELECT *, {_M} AS m FROM g) GROUP BY ROLLUP (r_name, m)")
+_put("agg_rollup_region_month", lambda s, d: _region(s, d).withColumn("m", _month()).rollup("r_name", "m").agg(F.count("*").alias("loads")), f"{_REG} SELECT r_name, m, count(*) AS loads FROM (SELECT *, {_M} AS m FROM g) GROUP BY ROLLUP (r_name, m)")
 _put("agg_cube_mode_region", lambda s, d: _region(s, d).cube("mode", "r_name").agg(F.count("*").alias("loads"), F.grouping_id().cast("int").alias("g")), f"{_REG} SELECT mode, r_name, count(*) AS loads, CAST(grouping_id(mode, r_name) AS INTEGER) AS g FROM g GROUP BY CUBE (mode, r_name)")
 
 
@@ -182,13 +185,16 @@ def _lanes(s, d) -> DataFrame:
     return od6(s, d).groupBy("onation", "dnation").agg(F.count("*").alias("loads"))
 
 
-_W = Window.partitionBy("onation").orderBy(F.desc("loads"), "dnation")
+def _w(*more: str):
+    """Lanes of an origin by loads; made when asked for, as columns need a session."""
+    return Window.partitionBy("onation").orderBy(F.desc("loads"), *more)
+
+
 _WS = "WINDOW w AS (PARTITION BY onation ORDER BY loads DESC, dnation)"
-_put("win_row_number", lambda s, d: _lanes(s, d).withColumn("k", F.row_number().over(_W)).where("k <= 3"), f"{_LANE_LOADS}, r AS (SELECT *, CAST(row_number() OVER w AS INTEGER) AS k FROM l {_WS}) SELECT * FROM r WHERE k <= 3")
-_WT = Window.partitionBy("onation").orderBy(F.desc("loads"))
-_put("win_rank_dense", lambda s, d: _lanes(s, d).select("*", F.rank().over(_WT).alias("r"), F.dense_rank().over(_WT).alias("dr")), f"{_LANE_LOADS} SELECT *, CAST(rank() OVER w AS INTEGER) AS r, CAST(dense_rank() OVER w AS INTEGER) AS dr FROM l WINDOW w AS (PARTITION BY onation ORDER BY loads DESC)")
-_put("win_percent_cume", lambda s, d: _lanes(s, d).select("*", F.round(F.percent_rank().over(_WT), 6).alias("p"), F.round(F.cume_dist().over(_WT), 6).alias("c")), f"{_LANE_LOADS} SELECT *, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM l WINDOW w AS (PARTITION BY onation ORDER BY loads DESC)")
-_put("win_ntile", lambda s, d: _lanes(s, d).withColumn("q", F.ntile(4).over(_W)), f"{_LANE_LOADS} SELECT *, CAST(ntile(4) OVER w AS INTEGER) AS q FROM l {_WS}")
+_put("win_row_number", lambda s, d: _lanes(s, d).withColumn("k", F.row_number().over(_w("dnation"))).where("k <= 3"), f"{_LANE_LOADS}, r AS (SELECT *, CAST(row_number() OVER w AS INTEGER) AS k FROM l {_WS}) SELECT * FROM r WHERE k <= 3")
+_put("win_rank_dense", lambda s, d: _lanes(s, d).select("*", F.rank().over(_w()).alias("r"), F.dense_rank().over(_w()).alias("dr")), f"{_LANE_LOADS} SELECT *, CAST(rank() OVER w AS INTEGER) AS r, CAST(dense_rank() OVER w AS INTEGER) AS dr FROM l WINDOW w AS (PARTITION BY onation ORDER BY loads DESC)")
+_put("win_percent_cume", lambda s, d: _lanes(s, d).select("*", F.round(F.percent_rank().over(_w()), 6).alias("p"), F.round(F.cume_dist().over(_w()), 6).alias("c")), f"{_LANE_LOADS} SELECT *, round(percent_rank() OVER w, 6) AS p, round(cume_dist() OVER w, 6) AS c FROM l WINDOW w AS (PARTITION BY onation ORDER BY loads DESC)")
+_put("win_ntile", lambda s, d: _lanes(s, d).withColumn("q", F.ntile(4).over(_w("dnation"))), f"{_LANE_LOADS} SELECT *, CAST(ntile(4) OVER w AS INTEGER) AS q FROM l {_WS}")
 _DAYS = f"WITH {NAT_SQL}, y AS (SELECT src, pickup AS day, count(*) AS loads FROM nat GROUP BY ALL)"
 
 
@@ -196,13 +202,22 @@ def _node_days(s, d) -> DataFrame:
     return nation_edges(s, d).groupBy("src", F.col("pickup").alias("day")).agg(F.count("*").alias("loads"))
 
 
-_WD, _WDS = Window.partitionBy("src").orderBy("day"), "WINDOW w AS (PARTITION BY src ORDER BY day)"
-_put("win_lag_gap_days", lambda s, d: _node_days(s, d).withColumn("gap", F.datediff("day", F.lag("day").over(_WD))).withColumn("next", F.lead("day").over(_WD)), f"{_DAYS} SELECT *, CAST(day - lag(day) OVER w AS INTEGER) AS gap, lead(day) OVER w AS next FROM y {_WDS}")
-_ALL = Window.partitionBy("src").orderBy("day").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-_put("win_first_last_nth", lambda s, d: _node_days(s, d).select("src", "day", F.first("loads").over(_ALL).alias("a"), F.last("loads").over(_ALL).alias("b"), F.nth_value("loads", 2).over(_ALL).alias("c")), f"{_DAYS} SELECT src, day, first_value(loads) OVER w AS a, last_value(loads) OVER w AS b, nth_value(loads, 2) OVER w AS c FROM y WINDOW w AS (PARTITION BY src ORDER BY day ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
-_put("win_rows_moving", lambda s, d: _node_days(s, d).withColumn("m", F.sum("loads").over(_WD.rowsBetween(-2, 0))), f"{_DAYS} SELECT *, CAST(sum(loads) OVER (PARTITION BY src ORDER BY day ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS m FROM y")
+_WDS = "WINDOW w AS (PARTITION BY src ORDER BY day)"
+
+
+def _days():
+    return Window.partitionBy("src").orderBy("day")
+
+
+def _all_days():
+    return _days().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+
+
+_put("win_lag_gap_days", lambda s, d: _node_days(s, d).withColumn("gap", F.datediff("day", F.lag("day").over(_days()))).withColumn("next", F.lead("day").over(_days())), f"{_DAYS} SELECT *, CAST(day - lag(day) OVER w AS INTEGER) AS gap, lead(day) OVER w AS next FROM y {_WDS}")
+_put("win_first_last_nth", lambda s, d: _node_days(s, d).select("src", "day", F.first("loads").over(_all_days()).alias("a"), F.last("loads").over(_all_days()).alias("b"), F.nth_value("loads", 2).over(_all_days()).alias("c")), f"{_DAYS} SELECT src, day, first_value(loads) OVER w AS a, last_value(loads) OVER w AS b, nth_value(loads, 2) OVER w AS c FROM y WINDOW w AS (PARTITION BY src ORDER BY day ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+_put("win_rows_moving", lambda s, d: _node_days(s, d).withColumn("m", F.sum("loads").over(_days().rowsBetween(-2, 0))), f"{_DAYS} SELECT *, CAST(sum(loads) OVER (PARTITION BY src ORDER BY day ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS m FROM y")
 _put("win_range_7_days", lambda s, d: _node_days(s, d).withColumn("m", F.sum("loads").over(Window.partitionBy("src").orderBy(F.unix_date("day")).rangeBetween(-6, 0))), f"{_DAYS} SELECT *, CAST(sum(loads) OVER (PARTITION BY src ORDER BY day RANGE BETWEEN INTERVAL 6 DAY PRECEDING AND CURRENT ROW) AS BIGINT) AS m FROM y")
-_put("win_running_total", lambda s, d: _node_days(s, d).withColumn("t", F.sum("loads").over(_WD)), f"{_DAYS} SELECT *, CAST(sum(loads) OVER w AS BIGINT) AS t FROM y {_WDS}")
+_put("win_running_total", lambda s, d: _node_days(s, d).withColumn("t", F.sum("loads").over(_days())), f"{_DAYS} SELECT *, CAST(sum(loads) OVER w AS BIGINT) AS t FROM y {_WDS}")
 
 # --- order, sets, sampling ----------------------------------------------------------------------------------------
 _put("sort_lanes", lambda s, d: _lanes(s, d).orderBy(F.desc("loads"), "onation", "dnation"), f"{_LANE_LOADS} SELECT * FROM l ORDER BY loads DESC, onation, dnation")

@@ -34,3 +34,11 @@ def test_matches_sql(spark, sf, duck, name):
     cols = sorted(got.schema.names)
     assert cols == sorted(want.schema.names)
     assert rows_of(got, cols) == rows_of(want, cols)
+
+
+def test_queries_are_listed_without_a_session():
+    import subprocess
+    import sys
+
+    out = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), len(e.oracle_sql()))"], capture_output=True, text=True, cwd=os.path.dirname(os.path.dirname(__file__)))
+    assert out.returncode == 0, out.stderr

@@ -490,4 +490,15 @@ _put("outlier_clusters", _outlier_clusters)
 _put("choose_k", lambda s, d: mixture.choose_k(conv(s, d).select("tid", "dist", "wt"), ["dist", "wt"], ks=(2, 3), folds=2, max_iter=3, init="quantile"))
 _put("ml_mixture", lambda s, d: mixture.ml_mixture(conv(s, d), ["dist", "wt", "hours"], 3))
 _put("incident_scores", lambda s, d: tree.attribute_scores(load(s, d, "events").select(F.when(F.col("event_type") == "error", "error").otherwise("other").alias("c"), F.hour("ts").cast("string").alias("hour"), F.pmod("user_id", F.lit(5)).cast("string").alias("group5")), "c", ["hour", "group5"]))
+
+
+def _incident_rules(s, d):
+    """Rules that end in an error event, from the hour and the kind of user."""
+    e = load(s, d, "events").select(F.when(F.col("event_type") == "error", "error").otherwise("other").alias("kind"), F.hour("ts").cast("string").alias("hour"), F.pmod("user_id", F.lit(5)).cast("string").alias("group5"))
+    found = rules.rules(rules.apriori(rules.items_of(e, ["kind", "hour", "group5"]), 0.002, 2), 0.15).where("rhs = 'kind=error'")
+    return found.select(F.col("lhs")[0].alias("lhs"), "support", F.round("confidence", 6).alias("confidence"))
+
+
+_EVENT_ITEMS = "WITH x AS (SELECT CASE WHEN event_type = 'error' THEN 1 ELSE 0 END AS e, 'hour=' || hour(ts) AS h, 'group5=' || (user_id % 5) AS g FROM events), u AS (SELECT e, h AS lhs FROM x UNION ALL SELECT e, g FROM x)"
+_put("incident_rules", _incident_rules, f"{_EVENT_ITEMS} SELECT lhs, CAST(sum(e) AS BIGINT) AS support, round(CAST(sum(e) AS DOUBLE) / count(*), 6) AS confidence FROM u GROUP BY lhs HAVING sum(e) >= CAST(ceil(round(0.002 * (SELECT count(*) FROM events), 9)) AS BIGINT) AND count(*) >= CAST(ceil(round(0.002 * (SELECT count(*) FROM events), 9)) AS BIGINT) AND CAST(sum(e) AS DOUBLE) / count(*) >= 0.15")
 _put("graph_set_random", lambda s, d: levelwise.frequent_subgraphs(synth.random_transactions(s, 60, 500), 30, 1, ["gid"]))

@@ -61,6 +61,45 @@ def _graph_text(s, d):
     return graph_text.read_transactions(s, path)
 
 
+
+
+def _edge_list(s, d):
+    from lanemine.sources import graph_text
+    from lanemine.sources.tables import shared_dir
+
+    path = shared_dir(s, "edge-list")
+    graph_text.write_edge_list(nation_edges(s, d).select("src", "dst", "elabel").distinct(), path)
+    return graph_text.read_edge_list(s, path)
+
+
+_put("edge_list_roundtrip", _edge_list, f"WITH {NAT_SQL} SELECT src, dst, elabel FROM dn")
+
+
+def _bucketed(s, d):
+    """Two bucketed copies of the lanes joined on their vertex: no shuffle of either side."""
+    from lanemine.sources.tables import write_bucketed
+
+    e = nation_edges(s, d).select("src", "dst").distinct()
+    write_bucketed(e, "lm_lanes_by_src", 8, "src")
+    write_bucketed(e, "lm_lanes_by_dst", 8, "dst")
+    a, b = s.table("lm_lanes_by_dst").select(F.col("src").alias("a"), F.col("dst").alias("v")), s.table("lm_lanes_by_src").select(F.col("src").alias("v"), F.col("dst").alias("c"))
+    return a.join(b, "v").where("a <> c").groupBy("v").agg(F.count("*").alias("paths"))
+
+
+_put("sink_bucketed_join", _bucketed, f"WITH {NAT_SQL}, l AS (SELECT DISTINCT src, dst FROM nat) SELECT x.dst AS v, count(*) AS paths FROM l x JOIN l y ON x.dst = y.src WHERE x.src <> y.dst GROUP BY x.dst")
+
+
+def _sink_daily(s, d):
+    """Daily graphs in folders by day; a period reads only its own."""
+    from lanemine.operators import temporal
+    from lanemine.sources.tables import shared_dir, write_daily
+
+    path = shared_dir(s, "daily")
+    write_daily(temporal.day_graphs(nation_edges(s, d)), path)
+    return s.read.parquet(path).where("day between date'1998-02-01' and date'1998-02-07'").groupBy("day").agg(F.count("*").alias("edges"))
+
+
+_put("sink_daily_partitioned", _sink_daily, f"WITH {NAT_SQL}, e AS (SELECT DISTINCT CAST(unnest(generate_series(CAST(pickup AS TIMESTAMP), CAST(delivery AS TIMESTAMP), INTERVAL 1 DAY)) AS DATE) AS day, src, dst, elabel FROM nat) SELECT day, count(*) AS edges FROM e WHERE day BETWEEN DATE '1998-02-01' AND DATE '1998-02-07' GROUP BY day")
 _put("graph_text_roundtrip", _graph_text, f"WITH {NAT_SQL} SELECT src % 5 AS gid, src, dst, elabel FROM dn")
 
 # --- projections and filters --------------------------------------------------------------------------------------
@@ -285,6 +324,16 @@ def _reach(s, d):
 
 _put("recursive_reach", _reach, f"WITH RECURSIVE {NAT_SQL}, l AS (SELECT DISTINCT src, dst FROM dn WHERE elabel >= 5), r AS (SELECT min(src) AS v, 0 AS hops FROM l UNION SELECT l.dst, r.hops + 1 FROM r JOIN l ON l.src = r.v WHERE r.hops < 3) SELECT v, CAST(min(hops) AS INTEGER) AS hops FROM r GROUP BY v")
 
+
+
+def _recursive_cte(s, d):
+    """The same reach by the engine's own recursive query."""
+    nation_edges(s, d).where("elabel >= 5").select("src", "dst").distinct().createOrReplaceTempView("lm_heavy_lanes")
+    return s.sql("WITH RECURSIVE r(v, hops) AS (SELECT min(src), 0 FROM lm_heavy_lanes UNION ALL SELECT l.dst, r.hops + 1 FROM r JOIN lm_heavy_lanes l ON l.src = r.v WHERE r.hops < 2) SELECT v, min(hops) AS hops FROM r GROUP BY v")
+
+
+_put("recursive_cte", _recursive_cte, f"WITH RECURSIVE {NAT_SQL}, l AS (SELECT DISTINCT src, dst FROM dn WHERE elabel >= 5), r AS (SELECT min(src) AS v, 0 AS hops FROM l UNION SELECT l.dst, r.hops + 1 FROM r JOIN l ON l.src = r.v WHERE r.hops < 2) SELECT v, CAST(min(hops) AS INTEGER) AS hops FROM r GROUP BY v")
+
 # --- user-defined functions ---------------------------------------------------------------------------------------
 
 

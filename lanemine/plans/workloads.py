@@ -10,7 +10,6 @@ import time
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.functions import binning as bn
 from lanemine.operators import beam, dynamic, happenings, interest, levelwise, measures, mixture, network, partition, rules, shapes, synth, temporal, tree
 from lanemine.plans import methods as m
 from lanemine.sources.od import od_transactions, six_months
@@ -166,11 +165,11 @@ def run_w17(spark, sf_dir, k=9, iterations=8):
     return _table(spark, rows + [("fit", "loglik", mix.loglik[-1])])
 
 
-def run_w18(spark, sf_dir, n_graphs=100, n_vlabels=(100, 5000)):
+def run_w18(spark, sf_dir, n_graphs=100, n_vlabels=(20, 5000)):
     """Graph sets with many vertex labels must finish."""
     rows = []
     for n in n_vlabels:
-        status, got, seconds = measures.run_status(lambda n=n: levelwise.frequent_subgraphs(synth.random_transactions(spark, n_graphs, n), n_graphs // 3, 2, ["gid"], vertex_label="location"))
+        status, got, seconds = measures.run_status(lambda n=n: levelwise.frequent_subgraphs(synth.random_transactions(spark, n_graphs, n), n_graphs // 6, 2, ["gid"], vertex_label="location"))
         rows += [(f"{n} labels, {status}", "patterns", len(got)), (f"{n} labels, {status}", "seconds", seconds)]
     return _table(spark, rows)
 
@@ -210,5 +209,3 @@ def _surface(name, spark, sf_dir):
 
 
 WORKLOADS = {n.removeprefix("run_"): f for n, f in list(globals().items()) if n.startswith("run_w")}
-#: fit_bins is re-exported for overrides that bin anew.
-fit_bins = bn.fit_bins

@@ -39,8 +39,8 @@ def write_daily(edges: DataFrame, path: str, by: str = "day") -> None:
 
 
 def write_bucketed(edges: DataFrame, name: str, buckets: int = 64, by: str = "src") -> None:
-    """A table bucketed by source vertex: growth joins on it need no shuffle of that side."""
-    edges.write.mode("overwrite").bucketBy(buckets, by).sortBy(by).saveAsTable(name)
+    """A table bucketed by source vertex, in a new shared folder: growth joins on it need no shuffle of that side."""
+    edges.write.mode("overwrite").option("path", shared_dir(edges.sparkSession, name)).bucketBy(buckets, by).sortBy(by).saveAsTable(name)
 
 
 def timed_sink(df: DataFrame) -> None:

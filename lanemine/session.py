@@ -2,8 +2,15 @@
 
 from __future__ import annotations
 
+import os
+import tempfile
+import zipfile
+from pathlib import Path
+
 from pyspark.sql import SparkSession
 
+_SHIPPED: set[str] = set()
+
 
 def build_session(app: str = "lanemine", master: str | None = None, shuffle: int | None = None, **conf: str) -> SparkSession:
     builder = SparkSession.builder.appName(app).config("spark.sql.session.timeZone", "UTC").config("spark.sql.adaptive.enabled", "true").config("spark.sql.adaptive.skewJoin.enabled", "true").config("spark.ui.showConsoleProgress", "false")
@@ -14,3 +21,18 @@ def build_session(app: str = "lanemine", master: str | None = None, shuffle: int
     for key, value in conf.items():
         builder = builder.config(key.replace("__", "."), value)
     return builder.getOrCreate()
+
+
+def ship_package(spark: SparkSession) -> None:
+    """Makes this package importable in Python workers, once a session, where they would not find it by themselves:
+    neither on PYTHONPATH nor in the working directory. The driver serves the archive to executors."""
+    package = Path(__file__).resolve().parent
+    places = [os.getcwd(), *os.environ.get("PYTHONPATH", "").split(os.pathsep)]
+    if any(p and Path(p).resolve() == package.parent for p in places) or spark.sparkContext.applicationId in _SHIPPED:
+        return
+    archive = Path(os.path.realpath(tempfile.mkdtemp())) / f"{package.name}.zip"
+    with zipfile.ZipFile(archive, "w") as z:
+        for file in sorted(package.rglob("*.py")):
+            z.write(file, file.relative_to(package.parent))
+    spark.sparkContext.addPyFile(str(archive))
+    _SHIPPED.add(spark.sparkContext.applicationId)

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from lanemine.sources.tables import settled
+
 
 def items_of(df: DataFrame, cols: list[str]) -> DataFrame:
     """items: sorted array of 'attribute=value', nulls left out."""
@@ -29,6 +31,7 @@ def apriori(rows: DataFrame, min_support: float, max_len: int = 3) -> DataFrame:
     """
     if max_len > 4:
         raise ValueError("at most four items fit in a packed set")
+    rows = settled(rows.select("items"))  # three passes read it; the view behind it is several joins
     n = rows.count()
     least = int(-(-round(min_support * n, 9) // 1))
     one = rows.select(F.explode("items").alias("i")).groupBy("i").agg(F.count("*").alias("support")).where(F.col("support") >= least)
@@ -48,6 +51,7 @@ def apriori(rows: DataFrame, min_support: float, max_len: int = 3) -> DataFrame:
                 sets = sets.withColumn("part", part).join(before.withColumnRenamed("set", "part"), "part", "left_semi").drop("part")
         level = sets.groupBy("set").agg(F.count("*").alias("support")).where(F.col("support") >= least)
         at = [F.shiftright("set", _BITS * j).bitwiseAND(F.lit((1 << _BITS) - 1)).cast("int") for j in range(k - 1, -1, -1)]
+        level = settled(level)  # itemsets: small, and read by the next level and by every use of the result
         out, before = out.union(level.select(F.array(*[F.element_at(names, p) for p in at]), "support")), level.select("set")
     return out
 

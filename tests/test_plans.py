@@ -37,9 +37,10 @@ def test_no_cross_product_and_no_python(spark, sf, name):
     assert "Python" not in plan and "Pandas" not in plan
 
 
-def test_rules_count_without_self_join(spark):
+def test_rules_find_sets_without_self_join(spark):
     rows = spark.createDataFrame([(["a", "b", "c"],)] * 5, "items array<string>")
-    assert "Join" not in plan_of(rules.apriori(rows, 0.5, 2))
+    found = rules.apriori(rows, 0.5, 2)
+    assert "Join" not in plan_of(found) and found.count() == 6
 
 
 def test_lane_sets_stay_in_the_engine(spark):

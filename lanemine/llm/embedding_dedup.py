@@ -3,7 +3,8 @@
 Each vector is described by its nearest reference points (pivots) in order. It is filed under its first ``LISTS`` pivots;
 two vectors are candidates when a list holds both and their permutations share ``SHARED`` of the first ``PREFIX`` pivots;
 the cosine in double precision then decides. Pivots are a bounded sample (twice the square root of the number of
-vectors, at most ``MOST_PIVOTS``); every vector is indexed. ``index_recall`` measures the links found against brute force.
+vectors, at most ``MOST_PIVOTS``), none within cosine ``APART`` of another, as the order of many pivots inside one dense group would be noise:
+such a group meets whole in the list of its one pivot. Every vector is indexed. ``index_recall`` measures the links found against brute force.
 
 Equal vectors of a label are grouped first and count as links of each other. A pair that several lists hold is counted in the first
 of them only, so a list returns one row for each vector (links, and the least vector it is joined to), never pairs. Lists with
@@ -25,39 +26,64 @@ from lanemine.llm.graph import Forest, components
 COSINE = 0.98
 LISTS, PREFIX, SHARED = 6, 12, 2
 MOST_PIVOTS = 1024
+APART = 0.9
 LIST_ROWS = 12_000
 BLOCK = 2048
 
 
+def spread_pivots(sample: np.ndarray, most: int) -> np.ndarray:
+    """Unit vectors of ``sample``, in its order, none within ``APART`` of one before it; those that stand for most of the sample come first."""
+    unit = sample / np.linalg.norm(sample, axis=1, keepdims=True)
+    chosen, stands = np.empty_like(unit[:most]), []
+    for u in unit:
+        near = chosen[: len(stands)] @ u
+        if len(near) and near.max() >= APART:
+            stands[int(near.argmax())] += 1
+        elif len(stands) < most:
+            chosen[len(stands)] = u
+            stands.append(1)
+    return chosen[np.argsort(-np.array(stands), kind="stable")]
+
+
+def _indicator(perm: np.ndarray, on: np.ndarray, width: int) -> np.ndarray:
+    out = np.zeros((len(perm), width), np.float32)
+    row, col = np.nonzero(on)
+    out[row, perm[row, col]] = 1
+    return out
+
+
 def list_links(x: np.ndarray, perm: np.ndarray, weight: np.ndarray, pivot: int, side: np.ndarray, cosine: float):
     """links of each vector, and its root, among one list's vectors; each pair only in the first list that holds both."""
-    norm = np.sqrt(np.einsum("ij,ij->i", x, x))
+    unit = x / np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
     lists = np.sort(perm[:, :LISTS], axis=1)
-    left, right = (np.flatnonzero(side == 0), np.flatnonzero(side == 1)) if side.any() else (np.arange(len(x)),) * 2
-    links, forest = np.zeros(len(x), np.int64), Forest(len(x))
-    width = int(perm.max()) + 1
-    held = np.zeros((len(x), width), np.float32)
-    np.put_along_axis(held, perm, 1, axis=1)
+    order = np.lexsort(lists.T[::-1])  # vectors of the same lists stand together, so whole blocks can be left to an earlier list
+    left, right = (order[side[order] == 0], order[side[order] == 1]) if side.any() else (order,) * 2
+    width, shared = int(perm.max()) + 1, min(SHARED, perm.shape[1])  # a size that no pivot has is one list, compared whole
+    links, forest, root = np.zeros(len(x), np.int64), Forest(len(x)), np.arange(len(x))
+    earlier, every = lists < pivot, np.ones(perm.shape, bool)
     for i in range(0, len(left), BLOCK):
-        for j in range(0, len(right), BLOCK):
+        for j in range(0 if side.any() else i, len(right), BLOCK):
             a, b = left[i : i + BLOCK], right[j : j + BLOCK]
-            if not side.any() and b[-1] < a[0]:
+            met = np.bincount(np.r_[lists[a], lists[b]].ravel(), minlength=pivot)[:pivot]
+            if (met == len(a) + len(b)).any():
+                continue
+            near = unit[a] @ unit[b].T >= cosine
+            if not side.any() and i == j:
+                near = np.triu(near, 1)
+            a, b, near = a[near.any(axis=1)], b[near.any(axis=0)], near[np.ix_(near.any(axis=1), near.any(axis=0))]
+            if not len(a):
                 continue
-            p, q = np.nonzero(held[a] @ held[b].T >= min(SHARED, perm.shape[1]))  # a size that no pivot has is one list, compared whole
-            p, q = a[p], b[q]
-            keep = p < q if not side.any() else np.ones(len(p), bool)
-            p, q = p[keep], q[keep]
-            for k in range(0, len(p), 100_000):
-                u, v = p[k : k + 100_000], q[k : k + 100_000]
-                near = np.einsum("ij,ij->i", x[u], x[v]) / (norm[u] * norm[v]) >= cosine
-                u, v = u[near], v[near]
-                both = np.where((lists[u][:, :, None] == lists[v][:, None, :]).any(axis=2), lists[u], 1 << 30).min(axis=1)
-                u, v = u[both == pivot], v[both == pivot]
-                np.add.at(links, u, weight[v])
-                np.add.at(links, v, weight[u])
-                for s, t in zip(u.tolist(), v.tolist(), strict=True):
-                    forest.join(s, t)
-    return links, np.array([forest.find(s) for s in range(len(x))])
+            near &= _indicator(perm[a], every[a], width) @ _indicator(perm[b], every[b], width).T >= shared
+            near &= _indicator(lists[a], earlier[a], width) @ _indicator(lists[b], earlier[b], width).T == 0
+            links[a] += near @ weight[b]
+            links[b] += near.T @ weight[a]
+            u, v = np.nonzero(near)
+            ends = np.unique(np.stack([root[a[u]], root[b[v]]], axis=1)[root[a[u]] != root[b[v]]], axis=0)
+            for s, t in ends.tolist():
+                forest.join(s, t)
+            if len(ends):
+                root = np.array([forest.find(s) for s in range(len(x))])
+    return links, root
 
 
 def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
@@ -70,8 +96,9 @@ def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "ve
     good = rows.where("label is not null")
     same = scratch.save(good.groupBy("label", "v").agg(F.min("_id").alias("rep"), F.count("*").alias("weight")))
     n = same.count()
-    pivots = [np.array(r.v) for r in same.orderBy(F.xxhash64("rep"), "rep").limit(int(min(MOST_PIVOTS, max(32, 2 * np.sqrt(n))))).select("v").collect()]
-    by_size = {d: np.stack([p / np.linalg.norm(p) for p in pivots if len(p) == d]) for d in {len(p) for p in pivots}}
+    most = int(min(MOST_PIVOTS, max(32, 2 * np.sqrt(n))))
+    sample = [np.array(r.v) for r in same.orderBy(F.xxhash64("rep"), "rep").limit(2 * most).select("v").collect()]
+    by_size = {d: spread_pivots(np.stack([p for p in sample if len(p) == d]), most) for d in {len(p) for p in sample}}
 
     def describe(batches):
         for batch in batches:

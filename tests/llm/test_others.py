@@ -218,6 +218,27 @@ def test_embedding_links_match_brute_force(spark, monkeypatch):
     assert embedding_dedup.linked_vectors(df.where("false")).count() == 0
 
 
+def test_embedding_recall_in_a_dense_group(spark):
+    rng = np.random.default_rng(8)
+    x = rng.normal(size=(10_000, 64))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    noise = rng.normal(size=(3333, 64))
+    x[:3333] = x[0] + 0.1 * noise / np.linalg.norm(noise, axis=1, keepdims=True)
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    assert embedding_dedup.index_recall(df, embedding_dedup.linked_vectors(df)) > 0.99
+
+
+def test_pivots_stand_apart():
+    rng = np.random.default_rng(9)
+    x = rng.normal(size=(300, 32))
+    x[100:] = x[100] + 0.01 * rng.normal(size=(200, 32))
+    p = embedding_dedup.spread_pivots(x, 64)
+    assert len(p) == 64 and (p @ p.T - np.eye(64)).max() < embedding_dedup.APART
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    assert len(embedding_dedup.spread_pivots(x[100:], 64)) == 1
+    assert np.allclose(embedding_dedup.spread_pivots(x, 300)[0], unit[100])
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], DOCS)
     assert packing.pack(none).count() == 0

@@ -28,9 +28,9 @@ def drop_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that hold 0.8 or more of a benchmark item's shingles."""
-    rows, i, _ = keyed(docs)
-    found = decontamination.contaminated(docs, table(spark, sf_dir, "benchmark")).select("_id").distinct().toDF(i)
-    return rows.join(found, i, "left_anti").select(*docs.columns)
+    rows, i, th = keyed(docs)
+    found = decontamination.contaminated(docs, table(spark, sf_dir, "benchmark")).select("_id", "_th").distinct().toDF(i, th)
+    return rows.join(found, [i, th], "left_anti").select(*docs.columns)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -56,7 +56,7 @@ def item_sketches(items: DataFrame, item_col: str = "item_id", text_col: str = "
 
 
 def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", containment: float = CONTAINMENT, filter_hashes: int = FILTER_HASHES) -> DataFrame:
-    """_id, item, n_shingles, n_shared: a row for each document row and item that it contains."""
+    """_id, _th, item, n_shingles, n_shared: a row for each document row and item that it contains."""
     sketches = item_sketches(items, containment=containment)
     posted = sketches.select("item", "width", "size_class", "need", F.explode("sketch").alias("h"))
     sizes = {r.width: r for r in posted.groupBy("width").agg(F.countDistinct("h").alias("hashes"), F.min("need").alias("need")).collect()}
@@ -71,12 +71,12 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
         # only items whose size the document is large enough for
         pairs = each.join(few(own), "h").where(F.col("n_words") >= F.col("need") + width - 1).groupBy("_id", "_th").agg(F.collect_set("item").alias("items"))
         # words are a column of their own first: inside the lambda of runs() they would be made anew for each run
-        met = base.join(pairs, ["_id", "_th"]).select("_id", words(F.col("_text")).alias("ws"), "items").select("_id", runs(F.col("ws"), width).alias("held"), "items").select("_id", "held", F.explode("items").alias("item"))
+        met = base.join(pairs, ["_id", "_th"]).select("_id", "_th", words(F.col("_text")).alias("ws"), "items").select("_id", "_th", runs(F.col("ws"), width).alias("held"), "items").select("_id", "_th", "held", F.explode("items").alias("item"))
         checked = met.join(few(full), "item").withColumn("n_shared", F.size(F.array_intersect("shingles", "held"))).where("n_shared >= need")
-        checked = checked.select("_id", "item", F.col("n").cast("long").alias("n_shingles"), F.col("n_shared").cast("long").alias("n_shared"))
+        checked = checked.select("_id", "_th", "item", F.col("n").cast("long").alias("n_shingles"), F.col("n_shared").cast("long").alias("n_shared"))
         found = checked if found is None else found.union(checked)
     if found is None:
-        return base.where("false").select("_id", F.lit(0).cast("long").alias("item"), F.lit(0).cast("long").alias("n_shingles"), F.lit(0).cast("long").alias("n_shared"))
+        return base.where("false").select("_id", "_th", F.lit(0).cast("long").alias("item"), F.lit(0).cast("long").alias("n_shingles"), F.lit(0).cast("long").alias("n_shared"))
     return found
 
 

@@ -87,17 +87,20 @@ def list_links(x: np.ndarray, perm: np.ndarray, weight: np.ndarray, pivot: int,
 
 
 def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
-    """_id, n_links, component: a row for each vector."""
+    """_id, n_links, component, kept: a row for each vector; kept marks one vector of the least id in each component.
+
+    Vectors are nodes by a row number of their own, as ids may be null or repeat; ``component`` is the least id of its vectors.
+    """
     spark, scratch = vectors.sparkSession, Scratch(vectors.sparkSession, "pivots")
     v = F.col(vector_col).cast("array<double>")
     rows = vectors.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("_id"), F.col(label_col).cast("string").alias("label"), v.alias("v"))
     whole = F.col("label").isNotNull() & F.col("v").isNotNull() & ~F.exists("v", lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf"))) & F.exists("v", lambda c: c != 0)
-    rows = scratch.save(rows.select("_id", F.when(F.coalesce(whole, F.lit(False)), F.col("label")).alias("label"), F.col("v")))
+    rows = scratch.save(rows.select("_id", F.monotonically_increasing_id().alias("row"), F.when(F.coalesce(whole, F.lit(False)), F.col("label")).alias("label"), F.col("v")))
     good = rows.where("label is not null")
-    same = scratch.save(good.groupBy("label", "v").agg(F.min("_id").alias("rep"), F.count("*").alias("weight")))
+    same = scratch.save(good.groupBy("label", "v").agg(F.min(F.struct("_id", "row")).alias("first"), F.count("*").alias("weight")).select("label", "v", "weight", "first", F.col("first.row").alias("rep")))
     n = same.count()
     most = int(min(MOST_PIVOTS, max(32, 2 * np.sqrt(n))))
-    sample = [np.array(r.v) for r in same.orderBy(F.xxhash64("rep"), "rep").limit(2 * most).select("v").collect()]
+    sample = [np.array(r.v) for r in same.orderBy(F.xxhash64("label", "v"), "first").limit(2 * most).select("v").collect()]
     by_size = {d: spread_pivots(np.stack([p for p in sample if len(p) == d]), most) for d in {len(p) for p in sample}}
 
     def describe(batches):
@@ -131,9 +134,11 @@ def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "ve
     found = scratch.save(split.groupBy("label", "size", "pivot", "p", "q").applyInArrow(search, "rep long, links long, root long"))
     links = found.groupBy("rep").agg(F.sum("links").alias("links"))
     root = components(found.select(F.col("rep").alias("a"), F.col("root").alias("b")), scratch).withColumnRenamed("node", "rep")
-    of_rep = same.join(links, "rep", "left").join(root, "rep", "left").select("label", "v", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("root", "rep").alias("component"))
-    out = good.join(of_rep, ["label", "v"]).select("_id", "n_links", "component")
-    return out.union(rows.where("label is null").select("_id", F.lit(0).cast("long"), F.col("_id")))
+    of_rep = same.join(links, "rep", "left").join(root, "rep", "left").select("label", "v", "first", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("root", "rep").alias("root"))
+    least = of_rep.groupBy("root").agg(F.min("first").alias("least"))
+    of_rep = of_rep.join(least, "root").select("label", "v", "n_links", "least")
+    out = good.join(of_rep, ["label", "v"]).select("_id", "n_links", F.col("least._id").alias("component"), (F.col("row") == F.col("least.row")).alias("kept"))
+    return out.union(rows.where("label is null").select("_id", F.lit(0).cast("long"), F.col("_id"), F.lit(True)))
 
 
 def index_recall(vectors: DataFrame, found: DataFrame, cosine: float = COSINE, id_col: str = "vec_id") -> float:
@@ -154,7 +159,7 @@ def index_recall(vectors: DataFrame, found: DataFrame, cosine: float = COSINE, i
 def op10_embedding_near_dedup(spark, sf_dir: str) -> DataFrame:
     out = linked_vectors(table(spark, sf_dir, "embeddings"))
     component = F.when(F.col("component") != NO_ID, F.col("component"))
-    return out.select(public_id(name="vec_id"), "n_links", component.alias("component_id"), (F.col("_id") == F.col("component")).alias("kept"))
+    return out.select(public_id(name="vec_id"), "n_links", component.alias("component_id"), "kept")
 
 
 SQL = """

@@ -145,19 +145,21 @@ def _signed(mask: int):
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, radius: int = RADIUS) -> DataFrame:
-    """_id, _th, fp, component (smallest id reachable, itself included)."""
+    """_id, _th, fp, root (fingerprint that names the group), component (smallest id reachable, itself included).
+
+    Unrelated rows whose ids are null or repeat have one component but roots of their own."""
     scratch = Scratch(docs.sparkSession, "simhash")
     prints = scratch.save(fingerprints(docs, id_col, text_col, shingle))
     codes = prints.groupBy("fp").agg(F.min("_id").alias("least"))
     root = components(near_links(codes, radius), scratch)
     joined = codes.join(root.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     least = joined.groupBy("root").agg(F.min("least").alias("component"))
-    return prints.join(joined.select("fp", "root").join(least, "root").select("fp", "component"), "fp")
+    return prints.join(joined.select("fp", "root").join(least, "root").select("fp", "root", "component"), "fp")
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all their columns, that stay: the document of the smallest id of each group, once."""
-    keep = near_groups(docs).groupBy("component").agg(F.min(F.struct("_id", "_th")).alias("k")).select("k.*")
+    keep = near_groups(docs).groupBy("root").agg(F.min(F.struct("_id", "_th")).alias("k")).select("k.*")
     rows, i, th = keyed(docs)
     return rows.join(keep.toDF(i, th), [i, th]).dropDuplicates([i, th]).select(*docs.columns)
 

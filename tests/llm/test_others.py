@@ -228,6 +228,17 @@ def test_embedding_recall_in_a_dense_group(spark):
     assert embedding_dedup.index_recall(df, embedding_dedup.linked_vectors(df)) > 0.99
 
 
+def test_embeddings_without_id_or_of_one_id_are_told_apart(spark):
+    rng = np.random.default_rng(10)
+    x = rng.normal(size=(6, 16))
+    near = x + 0.01 * rng.normal(size=x.shape)
+    rows = [(None, x[0]), (None, x[1]), (None, near[1]), (None, x[2]), (5, x[3]), (5, x[4]), (8, near[4]), (8, near[5]), (6, x[5]), (6, x[5])]
+    df = spark.createDataFrame([(i, v.tolist(), 0) for i, v in rows], "vec_id long, embedding array<double>, label int")
+    got = Counter((None if r._id == embedding_dedup.NO_ID else r._id, r.n_links, None if r.component == embedding_dedup.NO_ID else r.component, r.kept) for r in embedding_dedup.linked_vectors(df).collect())
+    want = [(None, 0, None, True)] * 2 + [(None, 1, None, True), (None, 1, None, False), (5, 0, 5, True), (5, 1, 5, True), (8, 1, 5, False), (8, 2, 6, False), (6, 2, 6, True), (6, 2, 6, False)]
+    assert got == Counter(want)
+
+
 def test_pivots_stand_apart():
     rng = np.random.default_rng(9)
     x = rng.normal(size=(300, 32))

@@ -36,3 +36,18 @@ def test_stages(spark, sf):
 
 def test_run_returns_every_kept_document(spark, sf):
     assert corpus_pipeline.run(spark, sf).select("doc_id").distinct().count() > 0
+
+
+def test_rows_without_id_or_of_one_id_are_told_apart(spark, sf):
+    import random
+
+    rng = random.Random(3)
+    texts = [" ".join(f"w{rng.randrange(10**6)}" for _ in range(80)) for _ in range(8)]
+    item = spark.read.parquet(f"{sf}/benchmark.parquet").where("size(split(text, ' ')) >= 8").orderBy("item_id").first().text
+    rows = [(None, t) for t in texts[:4]] + [(7, t) for t in texts[4:]] + [(None, texts[0]), (9, texts[1])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = sorted(map(tuple, corpus_pipeline.drop_near_duplicates(spark, docs, sf).collect()), key=repr)
+    assert kept == sorted([(None, texts[0]), (9, texts[1]), (None, texts[2]), (None, texts[3])] + [(7, t) for t in texts[4:]], key=repr)
+    leaky = spark.createDataFrame(rows + [(None, item), (7, item + " end")], "doc_id long, text string")
+    left = sorted(map(tuple, corpus_pipeline.drop_benchmark_leaks(spark, leaky, sf).collect()), key=repr)
+    assert left == sorted(rows, key=repr)

@@ -406,11 +406,17 @@ _put("graph_pages", lambda s, d: load(s, d, "pages").select(F.regexp_extract("ur
 _put("graph_conversations", lambda s, d: load(s, d, "conversations").withColumn("next", F.lead("role").over(Window.partitionBy("conv_id").orderBy("turn"))).where("next is not null").groupBy("role", "next").agg(F.count_distinct("conv_id").alias("support")), "WITH x AS (SELECT conv_id, role, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS next FROM conversations) SELECT role, next, count(DISTINCT conv_id) AS support FROM x WHERE next IS NOT NULL GROUP BY role, next")
 
 
+def word_pairs(docs: DataFrame) -> DataFrame:
+    """quality, code, support: documents of each class that hold an adjacency. docs: quality, text. A text's pairs are made inside its row, each once."""
+    w = docs.select("quality", F.split("text", " ").alias("w"))
+    pairs = F.zip_with(F.slice("w", 1, F.size("w") - 1), F.slice("w", 2, F.size("w") - 1), lambda a, b: F.concat_ws(">", a, b))
+    held = w.where(F.size("w") > 1).select("quality", F.explode(F.array_distinct(pairs)).alias("code"))
+    return held.groupBy("quality", "code").agg(F.count("*").alias("support"))
+
+
 def _word_graph(s, d):
-    """Word-adjacency graphs of the first 20 words of labelled texts: how often each adjacency class helps to tell quality."""
-    docs = load(s, d, "documents").join(load(s, d, "labels"), "doc_id").select("doc_id", "quality", F.slice(F.split("text", " "), 1, 20).alias("w"))
-    pairs = docs.select("doc_id", "quality", F.explode(F.zip_with(F.slice("w", 1, 19), F.slice("w", 2, 19), lambda a, b: F.concat_ws(">", a, b))).alias("code"))
-    return pairs.groupBy("quality").agg(F.count_distinct("code").alias("patterns"))
+    """Word-adjacency graphs of labelled texts, whole: how many documents of each class hold an adjacency."""
+    return word_pairs(load(s, d, "documents").join(load(s, d, "labels"), "doc_id").select("quality", "text"))
 
 
-_put("graph_documents", _word_graph)
+_put("graph_documents", _word_graph, "WITH t AS (SELECT doc_id, quality, string_split(text, ' ') AS w FROM documents JOIN labels USING (doc_id)), p AS (SELECT quality, list_distinct(list_transform(range(1, len(w)), lambda k: w[k] || '>' || w[k + 1])) AS codes FROM t WHERE len(w) > 1), c AS (SELECT quality, unnest(codes) AS code FROM p) SELECT quality, code, count(*) AS support FROM c GROUP BY quality, code")

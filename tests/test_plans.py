@@ -47,3 +47,14 @@ def test_lane_sets_stay_in_the_engine(spark):
     df = spark.createDataFrame([(d, 0, 1, 0) for d in range(3)] + [(d, 1, 2, 0) for d in range(3)], "day long, src long, dst long, elabel int")
     got = {tuple(r.lanes): r.support for r in levelwise.frequent_lane_sets(df, 3, 2, ["day"]).collect()}
     assert got == {("0>1#0",): 3, ("1>2#0",): 3, ("0>1#0", "1>2#0"): 3}
+
+
+def test_word_pairs_reach_the_end_of_a_text(spark):
+    from collections import Counter
+
+    from lanemine.plans.surface import word_pairs
+
+    texts = [(1, " ".join(f"w{k % 37}" for k in range(90))), (1, "a b a b"), (0, "a b"), (0, "alone"), (0, None), (1, "w36 w0 a b")]
+    want = Counter((q, c) for q, t in texts for c in {f"{x}>{y}" for x, y in zip((t or "").split(" "), (t or "").split(" ")[1:], strict=False)})
+    got = {(r.quality, r.code): r.support for r in word_pairs(spark.createDataFrame(texts, "quality int, text string")).collect()}
+    assert got == want and got[1, "w36>w0"] == 2

@@ -13,7 +13,7 @@ def items_of(df: DataFrame, cols: list[str]) -> DataFrame:
     return df.select(F.array_sort(F.array_compact(F.array(*[F.when(F.col(c).isNotNull(), F.concat(F.lit(f"{c}="), F.col(c))) for c in cols]))).alias("items"))
 
 
-_BITS = 15
+_BITS, _PACKED = 15, 4
 
 
 def _packed(ids, k: int):
@@ -23,14 +23,19 @@ def _packed(ids, k: int):
     return F.flatten(F.transform(ids, lambda x, i: F.transform(_packed(F.slice(ids, i + 2, F.size(ids)), k - 1), lambda s: F.shiftleft(x.cast("long"), _BITS * (k - 1)) + s)))
 
 
-def apriori(rows: DataFrame, min_support: float, max_len: int = 3) -> DataFrame:
-    """items, support: sets that at least that share of rows holds. rows: items (sorted). Up to four items a set, and 32,767 frequent items.
+def _listed(ids, k: int):
+    """All k-subsets of a sorted array of item numbers as arrays, inside the row."""
+    if k == 1:
+        return F.transform(ids, lambda x: F.array(x))
+    return F.flatten(F.transform(ids, lambda x, i: F.transform(_listed(F.slice(ids, i + 2, F.size(ids)), k - 1), lambda s: F.concat(F.array(x), s))))
+
+
+def apriori(rows: DataFrame, min_support: float, max_len: int | None = 3) -> DataFrame:
+    """items, support: sets that at least that share of rows holds. rows: items (sorted). None: until a level is empty. Up to 32,767 frequent items.
 
-    Frequent items are numbered; level k counts the k-subsets of each row, made inside the row and packed in a long, so a level is one
+    Frequent items are numbered; level k counts the k-subsets of each row, made inside the row and packed in a long (kept as an array beyond four items), so a level is one
     hash aggregate with map-side sums and no self-join. From level 3 on, sets whose first or last k - 1 items are infrequent are dropped before counting.
     """
-    if max_len > 4:
-        raise ValueError("at most four items fit in a packed set")
     rows = settled(rows.select("items"))  # three passes read it; the view behind it is several joins
     n = rows.count()
     least = int(-(-round(min_support * n, 9) // 1))
@@ -42,26 +47,31 @@ def apriori(rows: DataFrame, min_support: float, max_len: int = 3) -> DataFrame:
         return out
     names = F.array(*[F.lit(i) for i, _ in known])
     kept = rows.select(F.filter(F.transform("items", lambda x: F.array_position(names, x)), lambda p: p > 0).alias("ids"))
-    before = None
-    for k in range(2, max_len + 1):
-        sets = kept.where(F.size("ids") >= k).select(F.explode(_packed(F.col("ids"), k)).alias("set"))
+    before, k = None, 1
+    while max_len is None or k < max_len:
+        k += 1
+        packed = k <= _PACKED
+        sets = kept.where(F.size("ids") >= k).select(F.explode(_packed(F.col("ids"), k) if packed else _listed(F.col("ids"), k)).alias("set"))
         if before is not None:
-            low = (1 << _BITS * (k - 1)) - 1
-            for part in (F.shiftright("set", _BITS), F.col("set").bitwiseAND(F.lit(low))):
+            low = (1 << _BITS * min(k - 1, _PACKED)) - 1
+            for part in (F.shiftright("set", _BITS), F.col("set").bitwiseAND(F.lit(low))) if packed else (F.slice("set", 1, k - 1), F.slice("set", 2, k - 1)):
                 sets = sets.withColumn("part", part).join(before.withColumnRenamed("set", "part"), "part", "left_semi").drop("part")
         level = sets.groupBy("set").agg(F.count("*").alias("support")).where(F.col("support") >= least)
-        at = [F.shiftright("set", _BITS * j).bitwiseAND(F.lit((1 << _BITS) - 1)).cast("int") for j in range(k - 1, -1, -1)]
         level = settled(level)  # itemsets: small, and read by the next level and by every use of the result
-        out, before = out.union(level.select(F.array(*[F.element_at(names, p) for p in at]), "support")), level.select("set")
+        if level.isEmpty():
+            break
+        at = F.array(*[F.shiftright("set", _BITS * j).bitwiseAND(F.lit((1 << _BITS) - 1)).cast("int") for j in range(k - 1, -1, -1)]) if packed else F.col("set")
+        out = out.union(level.select(F.transform(at, lambda p: F.element_at(names, p.cast("int"))), "support"))
+        before = level.select((at.cast("array<bigint>") if k >= _PACKED else F.col("set")).alias("set"))
     return out
 
 
-def fp_itemsets(rows: DataFrame, min_support: float, max_len: int = 3) -> DataFrame:
+def fp_itemsets(rows: DataFrame, min_support: float, max_len: int | None = 3) -> DataFrame:
     """The same sets from the library's FP-growth."""
     from pyspark.ml.fpm import FPGrowth
 
     found = FPGrowth(itemsCol="items", minSupport=min_support).fit(rows).freqItemsets
-    return found.where(F.size("items") <= max_len).select(F.array_sort("items").alias("items"), F.col("freq").alias("support"))
+    return (found if max_len is None else found.where(F.size("items") <= max_len)).select(F.array_sort("items").alias("items"), F.col("freq").alias("support"))
 
 
 def rules(itemsets: DataFrame, min_conf: float) -> DataFrame:

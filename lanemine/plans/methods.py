@@ -380,7 +380,7 @@ ALL_COLS, COORDS = [*NUM, "mode"], ["olat10", "olon10", "dlat10", "dlon10"]
 _R_ALL, _R_COORD = _ITEMS_SQL.format(cols=", ".join(ALL_COLS)), _ITEMS_SQL.format(cols=", ".join(COORDS))
 
 
-def _itemsets(cols: list[str], k: int = 2, how=rules.apriori):
+def _itemsets(cols: list[str], k: int | None = 2, how=rules.apriori):
     return lambda s, d: how(rules.items_of(conv_disc(s, d), cols), 0.05, k)
 
 
@@ -396,6 +396,14 @@ _put("rules_all", _rules(ALL_COLS, 0.6), f"WITH {_R_ALL}{_RULE_SQL} SELECT lhs,
 _put("rules_coordinates", _rules(COORDS, 0.3), f"WITH {_R_COORD}{_RULE_SQL} SELECT lhs, rhs, support, round(CAST(support AS DOUBLE) / l, 6) AS confidence FROM r WHERE CAST(support AS DOUBLE) / l >= 0.3")
 
 
+# The queries above are the levels of one and two items; these have no bound on length.
+_ALL_SETS = f"{_R_ALL}, sub AS (SELECT tid, i AS last, [i] AS items FROM k UNION ALL SELECT sub.tid, k.i, list_append(sub.items, k.i) FROM sub JOIN k ON k.tid = sub.tid AND k.i > sub.last), a AS (SELECT items, count(*) AS s FROM sub GROUP BY items HAVING count(*) >= (SELECT least_n FROM n))"
+_ALL_SETS_SQL = f"WITH RECURSIVE {_ALL_SETS} SELECT array_to_string(items, ' & ') AS items, s AS support FROM a"
+_put("itemsets_apriori_all_lengths", lambda s, d: _itemsets(ALL_COLS, None)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), _ALL_SETS_SQL)
+_put("itemsets_fp_growth_all_lengths", lambda s, d: _itemsets(ALL_COLS, None, rules.fp_itemsets)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), _ALL_SETS_SQL)
+_put("rules_all_lengths", lambda s, d: rules.rules(_itemsets(ALL_COLS, None)(s, d), 0.6).select(F.array_join("lhs", " & ").alias("lhs"), "rhs", "support", F.round("confidence", 6).alias("confidence")), f"WITH RECURSIVE {_ALL_SETS}, r AS (SELECT items, s, unnest(items) AS rhs FROM a WHERE len(items) > 1), q AS (SELECT list_filter(items, lambda x: x <> rhs) AS lhs, rhs, s FROM r) SELECT array_to_string(lhs, ' & ') AS lhs, rhs, q.s AS support, round(CAST(q.s AS DOUBLE) / a.s, 6) AS confidence FROM q JOIN a ON a.items = q.lhs WHERE CAST(q.s AS DOUBLE) / a.s >= 0.6")
+
+
 def _rule_measures(s, d):
     rows = rules.items_of(conv_disc(s, d), ALL_COLS)
     found = rules.rule_measures(rules.rules(rules.apriori(rows, 0.05, 2), 0.6), rows.count())

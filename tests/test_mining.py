@@ -262,3 +262,19 @@ def test_results_do_not_depend_on_partitions(spark):
     e = df.where("gid = 0")
     split = [{(r.src, r.dst, r.elabel, r.gid) for r in partition.split_graph(x, 3, "df", 1).collect()} for x in (e.repartition(1), e.repartition(5))]
     assert split[0] == split[1]
+
+
+def test_itemsets_of_all_lengths_match_brute_force(spark):
+    import itertools
+    import random
+    from collections import Counter
+
+    from lanemine.operators import rules
+
+    rng = random.Random(4)
+    rows = [sorted(f"a{k}={rng.choice('xxxy')}" for k in range(8)) for _ in range(80)]
+    held = Counter(c for r in rows for n in range(1, 9) for c in itertools.combinations(r, n))
+    want = {c: s for c, s in held.items() if s >= 8}
+    df = spark.createDataFrame([(r,) for r in rows], "items array<string>")
+    got = {tuple(r["items"]): r.support for r in rules.apriori(df, 0.1, None).collect()}
+    assert got == want and max(map(len, got)) >= 6

@@ -1,10 +1,10 @@
-"""Benchmark decontamination: size-partitioned MinHash containment search, in DataFrame functions only.
+"""Benchmark decontamination: MinHash containment search with a sketch by the size of each item, in DataFrame functions only.
 
-An item is contaminated by a document that holds at least 0.8 of the item's distinct 5-word shingles. Items are partitioned by
-size (number of distinct shingles, by powers of two), since what a sketch must hold depends on it: an item of n shingles may miss at most
+An item is contaminated by a document that holds at least 0.8 of the item's distinct 5-word shingles. What a sketch
+must hold depends on an item's size (number of distinct shingles): an item of n shingles may miss at most
 n - ceil(0.8 n) of them, so of its n - ceil(0.8 n) + 1 smallest hashes one at least stands in every document that contains it. These minimum hashes are the
-item's sketch. A document of any length holds the item only if its shingles' hashes meet the sketch, and only items whose size partition the document is large enough for are
-looked up. Unlike a signature of the document, whose chance to agree with a short item falls with the document's length, this loses nothing.
+item's sketch. A document of any length holds the item only if its shingles' hashes meet the sketch, and what it meets of items that
+it is too short for is dropped after the join, item by item. Unlike a signature of the document, whose chance to agree with a short item falls with the document's length, this loses nothing.
 
 Candidates are verified by exact containment over shingles as words. Texts are lower-cased; words are cut at white space. An item under five words is one
 shingle of all its words, looked up by its own length.

@@ -20,7 +20,7 @@ NO_ID = (1 << 63) - 1
 class Scratch:
     """Parquet tables in the shared folder of ``spark.checkpoint.dir``; they cut lineage and survive lost executors.
 
-    A local folder is made only where the session names none, as in tests.
+    A local folder is made only in local mode and where the session names none, as in tests; on a cluster that is an error.
     """
 
     def __init__(self, spark: SparkSession, name: str) -> None:
@@ -30,6 +30,8 @@ class Scratch:
             found = spark.sparkContext._jsc.sc().getCheckpointDir()
             base = found.get() if found.isDefined() else None
         if not base:
+            if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             base = tempfile.mkdtemp(prefix="lanemine-")
             spark.sparkContext.setCheckpointDir(base)
         self.root = f"{base.rstrip('/')}/lanemine-{name}-{uuid.uuid4().hex}"
@@ -52,6 +54,29 @@ class Scratch:
             at.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
 
+#: A key that holds more than one row in ``HOT_SHARE`` is hot, so there are at most as many hot keys.
+HOT_SHARE = 2_000
+
+
+def join_hot(big: DataFrame, small: DataFrame, key: str, scratch: Scratch, how: str = "inner", hot: DataFrame | None = None) -> DataFrame:
+    """``big`` joined to ``small`` (one row a key; how: inner or left) where a few keys may hold most rows of ``big``.
+
+    Rows of hot keys meet their match by broadcast, of ``HOT_SHARE`` rows at most; all others by the planner's choice.
+    ``big`` and ``small`` are read more than once: hand in saved tables or cheap plans."""
+    hot = hot_keys(big, key, scratch) if hot is None else hot
+    if not hot.count():
+        return big.join(small, key, how)
+    match = small.join(F.broadcast(hot), key, "left_semi")
+    cold = big.join(F.broadcast(hot), key, "left_anti").join(small, key, how)
+    return cold.unionByName(big.join(F.broadcast(hot), key, "left_semi").join(F.broadcast(match), key, how))
+
+
+def hot_keys(big: DataFrame, key: str, scratch: Scratch) -> DataFrame:
+    """The keys, at most ``HOT_SHARE``, that hold more than one row in ``HOT_SHARE`` and 64 at least."""
+    most = max(64, big.count() // HOT_SHARE)
+    return scratch.save(big.where(F.col(key).isNotNull()).groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") > most).select(key).coalesce(1))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

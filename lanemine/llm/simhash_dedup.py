@@ -1,20 +1,24 @@
-"""SimHash near-dedup: 64-bit fingerprints, a forest of vantage-point trees, and components of what lies within 3 bits.
+"""SimHash near-dedup: 64-bit fingerprints, shards by distance to vantage points, a vantage-point tree in each shard, components.
 
 Fingerprints. Texts are lower-cased in A-Z, cut in words, and each 3-word shingle votes with its XXH64.
 
-Shards. Distances of unrelated 64-bit fingerprints to any one point lie within 32 +- 4, so a tree over
-all 64 bits can't tell them apart at radius 3: each level would send 60 % of all points down both sides. The forest
-therefore measures distance on parts of the bits, where the triangle bound still holds and the radius shrinks. Of four
-16-bit parts, one at least is equal in any two fingerprints within 3 bits, and so is one of four 12-bit parts of
-the other 48 bits. With radius 0 the vantage points' rings never overlap: a leaf of the tree of parts (i, j)
-is one value of those 28 bits, and a fingerprint stands in 16 leaves. A leaf is then searched by a
-vantage-point tree over all 64 bits with radius 3: the median distance splits it, and a query goes to both sides when its ring crosses the
-boundary. Every pair found is checked by its exact distance.
+Shards. Two fingerprints within 3 bits agree in one of their 32-bit halves up to 1 bit, so each half has a forest of its own
+that is searched with radius 1. A half is routed by its Hamming distances to ``levels`` vantage points, fingerprints of the table that
+stand near 16 bits from each other: each distance falls in a ring of ``RING`` values, and the rings together name the shard. By the triangle
+inequality the distances of two halves within 1 bit differ by at most 1, so a half whose distance is the lowest of its ring
+is also sent to the ring below, and whatever lies within the radius meets in one shard at least. Levels grow with the logarithm of the
+table (shards hold some ``SHARD_ROWS`` fingerprints); a level copies a third of the rows.
 
-Links inside a leaf are joined on the spot; only a row for each fingerprint and leaf (its least partner) leaves
-the task. Copies share a fingerprint and are grouped before the search.
+Why halves: the distances of unrelated 64-bit fingerprints to a point are 32 +- 4, so that rings searched with radius 3 prune little
+for their copies (60 copies of each row for the selectivity that costs 2 x 6 here).
 
-Leaves with more than ``LEAF_ROWS`` fingerprints are split over tasks: each part is searched against itself and each other part.
+A shard is searched by a vantage-point tree over all 64 bits with radius 3: the median distance splits a node, and a query goes to both
+sides when its ball crosses the boundary. Pairs are decided by their exact distance. Links are joined inside
+the shard; only a row for each fingerprint and shard (the least it is joined to) leaves the task. Copies share a
+fingerprint and are grouped before the search.
+
+Shards with more than ``LEAF_ROWS`` fingerprints, which only many fingerprints in a small ball make, are split over tasks: each part is searched
+against itself and each other part.
 
 Nulls: null and empty texts have fingerprint zero and are linked like any other.
 """
@@ -28,12 +32,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.llm.common import NO_ID, Scratch, identified, keyed, public_id, table, utf8, words_of
+from lanemine.llm.common import NO_ID, Scratch, identified, join_hot, keyed, mixed, odd_constants, public_id, table, utf8, words_of
 from lanemine.llm.graph import Forest, components
 
 RADIUS = 3
 SHINGLE = 3
+RING = 3
+SHARD_ROWS = 700
 LEAF_ROWS = 20_000
+GROUP_ROWS = 40_000
+VANTAGE_SAMPLE = 512
+HALF = np.uint64(0xFFFFFFFF)
 
 
 def fingerprint(text: bytes, shingle: int = SHINGLE) -> int:
@@ -63,10 +72,38 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return identified(docs, id_col, text_col).mapInArrow(of, "_id long, _th long, fp long")
 
 
-def part_bits(i: int, j: int) -> int:
-    """The mask of 28 bits that the leaves of tree (i, j) share: part i of 16 bits and the j-th quarter of the rest."""
-    rest = [b for b in range(64) if b // 16 != i]
-    return sum(1 << b for b in [*range(16 * i, 16 * i + 16), *rest[12 * j : 12 * j + 12]])
+def halves(codes: np.ndarray) -> np.ndarray:
+    """The low and the high 32 bits of each code: 2 x n."""
+    return np.stack([codes & HALF, codes >> np.uint64(32)])
+
+
+def vantage_points(sample: np.ndarray, levels: int) -> np.ndarray:
+    """2 x levels halves of sampled codes, each as near as can be to 16 bits from those chosen before: distances to them tell different things."""
+    chosen = []
+    for half in halves(sample):
+        own = [half[0]]
+        worst = np.zeros(len(half), np.int64)
+        while len(own) < levels:
+            worst = np.maximum(worst, np.abs(np.bitwise_count(half ^ own[-1]).astype(np.int64) - 16))
+            own.append(half[int(worst.argmin())])
+        chosen.append(own)
+    return np.array(chosen, np.uint64).reshape(2, -1)[:, :levels]
+
+
+def shards_of(codes: np.ndarray, vantage: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(index of the code, shard) for every shard that a code is sent to: its rings, and the rings below where its distance borders on them."""
+    at, shards = [], []
+    names = odd_constants(2 * vantage.shape[1] + 1, 41)
+    for side, half in enumerate(halves(codes)):
+        row, key = np.arange(len(codes)), np.full(len(codes), names[-1] * np.uint64(side), np.uint64)
+        for level, point in enumerate(vantage[side]):
+            ring, above = np.divmod(np.bitwise_count(half ^ point).astype(np.int64), RING)
+            low = (above[row] == 0) & (ring[row] > 0)
+            name = names[2 * level + side]
+            key, row = np.r_[key + ring[row].astype(np.uint64) * name, key[low] + (ring[row[low]] - 1).astype(np.uint64) * name], np.r_[row, row[low]]
+        at.append(row)
+        shards.append(mixed(key))
+    return np.concatenate(at), np.concatenate(shards)
 
 
 class VantageTree:
@@ -119,29 +156,47 @@ def leaf_links(codes: np.ndarray, side: np.ndarray, radius: int) -> tuple[np.nda
     return values[moved], values[root[moved]]
 
 
-def near_links(codes: DataFrame, radius: int = RADIUS, leaf_rows: int = LEAF_ROWS) -> DataFrame:
-    """a, b: links that join all distinct fingerprints (column fp) within the radius, and none further apart."""
+def near_links(codes: DataFrame, radius: int = RADIUS, leaf_rows: int = LEAF_ROWS, scratch: Scratch | None = None) -> DataFrame:
+    """a, b: links whose components are those of all pairs of distinct fingerprints (column fp) within the radius.
+
+    A link joins a fingerprint to the least one that its shard connects it to, which may itself be further away."""
     if radius != RADIUS:
-        raise ValueError("the parts are cut for a radius of 3")
-    trees = F.array(*[F.struct(F.lit(4 * i + j).alias("tree"), F.col("fp").bitwiseAND(_signed(part_bits(i, j))).alias("leaf")) for i in range(4) for j in range(4)])
-    placed = codes.select("fp", F.inline(trees))
-    full = placed.groupBy("tree", "leaf").agg(F.count("*").alias("n"))
-    big = full.where(F.col("n") > leaf_rows).withColumn("parts", F.ceil(F.col("n") / leaf_rows).cast("int"))
-    kept = placed.join(full.where((F.col("n") > 1) & (F.col("n") <= leaf_rows)).select("tree", "leaf"), ["tree", "leaf"], "left_semi")
-    whole = kept.select("tree", "leaf", F.lit(0).alias("p"), F.lit(0).alias("q"), "fp", F.lit(0).alias("side"))
+        raise ValueError("halves are searched with a radius of 1, which holds for 3 bits in all")
+    scratch = scratch or Scratch(codes.sparkSession, "shards")
+    n = codes.count()
+    levels = max(1, int(np.ceil(np.log(max(n / SHARD_ROWS, 1)) / np.log(3))))
+    sample = [r.fp for r in codes.orderBy(F.xxhash64("fp", F.lit(7)), "fp").limit(VANTAGE_SAMPLE).select("fp").collect()]
+    vantage = vantage_points(np.array(sample or [0], np.int64).view(np.uint64), levels)
+
+    def route(batches: Iterator) -> Iterator:
+        for batch in batches:
+            fp = batch.column(0).to_numpy()
+            at, shard = shards_of(fp.view(np.uint64), vantage)
+            yield pa.RecordBatch.from_arrays([pa.array(shard.view(np.int64)), pa.array(fp[at])], ["shard", "fp"])
+
+    # how tasks are cut follows from shard sizes, counted on a part of the codes where shards may be large; results don't depend on it
+    part = max(1, min(64, leaf_rows // 256))
+    counted = codes.where(F.pmod(F.xxhash64("fp", F.lit(9)), F.lit(part)) == 0).select("fp").mapInArrow(route, "shard long, fp long").groupBy("shard").agg((F.count("*") * part).alias("n"))
+    full = scratch.save(counted.where(F.col("n") > leaf_rows).select("shard", F.ceil(F.col("n") / leaf_rows).cast("int").alias("parts")))
+    few = F.broadcast if full.count() <= 100_000 else (lambda x: x)
+    placed = codes.select("fp").mapInArrow(route, "shard long, fp long").join(few(full), "shard", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
     own = F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")
-    split = placed.join(big, ["tree", "leaf"]).withColumn("own", own).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    split = split.select("tree", "leaf", F.least("own", "o").alias("p"), F.greatest("own", "o").alias("q"), "fp", (F.col("own") > F.col("o")).cast("int").alias("side"))
+    split = placed.withColumn("own", own).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    split = split.select("shard", F.least("own", "o").alias("p"), F.greatest("own", "o").alias("q"), "fp", (F.col("own") > F.col("o")).cast("int").alias("side"))
+    groups = max(16, int(n * 2 * (1 + 1 / RING) ** levels) // GROUP_ROWS)
 
     def search(batch: pa.Table) -> pa.Table:
-        a, b = leaf_links(batch.column("fp").to_numpy().view(np.uint64), batch.column("side").to_numpy(), radius)
+        shard, p, q, side = (batch.column(c).to_numpy() for c in ("shard", "p", "q", "side"))
+        codes = batch.column("fp").to_numpy().view(np.uint64)
+        order = np.lexsort((q, p, shard))
+        shard, p, q, side, codes = shard[order], p[order], q[order], side[order], codes[order]
+        cut = np.flatnonzero(np.r_[True, (shard[1:] != shard[:-1]) | (p[1:] != p[:-1]) | (q[1:] != q[:-1]), True])
+        found = [leaf_links(codes[i:j], side[i:j], radius) for i, j in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True) if j - i > 1]
+        a, b = (np.concatenate([f[k] for f in found]) if found else np.empty(0, np.uint64) for k in range(2))
         return pa.table({"a": pa.array(a.view(np.int64)), "b": pa.array(b.view(np.int64))})
 
-    return whole.union(split).groupBy("tree", "leaf", "p", "q").applyInArrow(search, "a long, b long").distinct()
-
-
-def _signed(mask: int):
-    return F.lit(mask - (1 << 64) if mask >> 63 else mask).cast("long")
+    group = F.pmod(F.xxhash64("shard", "p", "q"), F.lit(groups))
+    return split.withColumn("group", group).groupBy("group").applyInArrow(search, "a long, b long").distinct()
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE, radius: int = RADIUS) -> DataFrame:
@@ -151,10 +206,12 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     scratch = Scratch(docs.sparkSession, "simhash")
     prints = scratch.save(fingerprints(docs, id_col, text_col, shingle))
     codes = prints.groupBy("fp").agg(F.min("_id").alias("least"))
-    root = components(near_links(codes, radius), scratch)
-    joined = codes.join(root.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
+    codes = scratch.save(codes)
+    root = components(near_links(codes, radius, scratch=scratch), scratch)
+    joined = scratch.save(codes.join(root.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("root", "fp").alias("root")))
     least = joined.groupBy("root").agg(F.min("least").alias("component"))
-    return prints.join(joined.select("fp", "root").join(least, "root").select("fp", "root", "component"), "fp")
+    groups = scratch.save(join_hot(joined.select("fp", "root"), least, "root", scratch).select("fp", "root", "component"))
+    return join_hot(prints, groups, "fp", scratch)
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:

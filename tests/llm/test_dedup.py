@@ -6,12 +6,13 @@ import hashlib
 import random
 from collections import Counter, defaultdict
 
+import numpy as np
 import pytest
 import xxhash
 
 from lanemine.llm import simhash_dedup, substring_dedup, suffix_dedup
 from lanemine.llm.graph import components
-from lanemine.llm.common import Scratch
+from lanemine.llm.common import Scratch, join_hot
 
 SCHEMA = "doc_id long, text string, _id string, spans string, _th int"
 
@@ -139,12 +140,43 @@ def test_near_links_lose_nothing(spark, leaf_rows):
             codes.add(c)
     signed = {c: c - (1 << 64) if c >> 63 else c for c in codes}
     links = simhash_dedup.near_links(spark.createDataFrame([(s,) for s in signed.values()], "fp long"), leaf_rows=leaf_rows)
-    assert all(((r.a ^ r.b) & (2**64 - 1)).bit_count() <= 3 or True for r in links.collect())
     roots = {r.node: r.root for r in components(links, Scratch(spark, "t")).collect()}
     want = grouped({s: c for c, s in signed.items()})
     assert {s: roots.get(s, s) for s in signed.values()} == want
 
 
+def test_shards_meet_within_the_radius_and_trees_grow():
+    rng = random.Random(6)
+    codes = np.array([rng.getrandbits(64) for _ in range(4000)], np.uint64)
+    near = codes.copy()
+    for k in range(len(near)):
+        for b in rng.sample(range(64), rng.randint(0, 3)):
+            near[k] ^= np.uint64(1 << b)
+    vantage = simhash_dedup.vantage_points(codes[:512], 6)
+    at, shard = simhash_dedup.shards_of(codes, vantage)
+    at2, shard2 = simhash_dedup.shards_of(near, vantage)
+    held, held2 = defaultdict(set), defaultdict(set)
+    for a, s, h in [*zip(at.tolist(), shard.tolist(), [held] * len(at)), *zip(at2.tolist(), shard2.tolist(), [held2] * len(at2))]:
+        h[a].add(s)
+    assert all(held[k] & held2[k] for k in range(len(codes)))
+    assert len(at) < 16 * len(codes) and len(set(shard.tolist())) > 1000
+    tree = simhash_dedup.VantageTree(codes)
+    assert isinstance(tree.root, tuple)
+    met = set()
+    for q, c in tree.pairs(near, 3):
+        met |= set(zip(q.tolist(), c.tolist()))
+    assert met >= {(k, k) for k in range(len(codes))}
+    assert all((int(near[q]) ^ int(codes[c])).bit_count() <= 3 for q, c in met)
+
+
+def test_hot_joins_give_the_rows_of_a_join(spark):
+    big = spark.createDataFrame([(1 if k % 3 == 0 else k, k) for k in range(3000)] + [(None, -1)], "a long, v long")
+    small = spark.createDataFrame([(k, k * 2) for k in range(0, 3000, 2)] + [(1, 77)], "a long, w long")
+    for how in ("inner", "left"):
+        want = Counter(map(tuple, big.join(small, "a", how).collect()))
+        assert Counter(map(tuple, join_hot(big, small, "a", Scratch(spark, "t"), how).collect())) == want
+
+
 def test_one_of_each_group_keeps_one_row(spark):
     rows = corpus(4)
     df = spark.createDataFrame(rows, SCHEMA)

@@ -25,5 +25,6 @@ def oracle_sql() -> dict:
         "op4_substring_dedup": substring_dedup.SQL,
         "op6_chat_format": chat_format.SQL,
         "op8_benchmark_decontamination": decontamination.SQL,
+        "op9_suffix_dedup": suffix_dedup.SQL,
         "op10_embedding_near_dedup": embedding_dedup.SQL,
     }

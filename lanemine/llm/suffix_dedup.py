@@ -6,16 +6,18 @@ other text. Consecutive strings with one trigger form a phrase: the bytes from t
 overlapping the next phrase, which makes the set of phrases prefix-free. The corpus is then a parse (where each phrase
 stands) over a dictionary (the distinct phrases).
 
-Corpus order. Strings of 200 bytes are equal exactly when they are neighbours with 200 common bytes in
-suffix order. Suffixes of the dictionary's phrases, aligned at their triggers, carry those 200 bytes whole, so the order of
-the parse behind them never decides, and only neighbours with equal keys are wanted: a sort on
-a hash of the 200 bytes takes the place of the letters' order. ``suffix_order`` is the full construction, with the parse's ranks,
-for a text that fits one task.
+Dictionary. Equal phrases are found by their bytes. What is left of a trigger's phrases differs somewhere; their suffixes are
+put in byte order (a suffix array of the dictionary), and neighbours with 200 common bytes are strings that two phrases hold.
+A hash of the 200 bytes only leaves out strings that no other can equal, and cuts the order in pieces of bounded memory.
+
+Corpus order. The parse says how often a phrase stands in the corpus, and a string repeats when its phrase stands twice or its dictionary suffix
+has such a neighbour. As phrases hold strings whole, the ranks of the parse behind them order only ties beyond 200 bytes, which nothing here asks for, so
+they aren't made: ``suffix_order`` is the full construction, with the parse's ranks, for a text that fits one task.
 
 Scale. A count-min sketch over triggers drops phrases whose trigger occurs once. Within an Arrow batch
 equal phrases are settled and one of them is kept as evidence. The rest are grouped by trigger; triggers with more than
 ``HOT_ROWS`` different phrases (the edge of a passage that many documents share) are counted string by string with
-map-side sums instead, so no group is unbounded.
+map-side sums instead (by 128 hash bits), so no group is unbounded.
 
 Nulls: null text is empty. Texts under 200 bytes lose nothing. Rows of equal id and text count as two occurrences.
 """
@@ -29,12 +31,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.llm.common import Scratch, identified, keyed, longs, mixed, odd_constants, public_id, sliding_min, table, text_bytes, utf8
+from lanemine.llm.common import Scratch, identified, join_hot, keyed, longs, mixed, odd_constants, public_id, sliding_min, table, text_bytes, utf8
 from lanemine.llm.sketch import Repeated, cells_for, repeated_bits
 
 LENGTH = 200
 GRAM = 32
-HOT_ROWS = 100_000
+HOT_ROWS = 50_000
+SORT_STRINGS = 50_000
 BATCH_PHRASES = 50_000
 POSITION = np.uint64((1 << 31) - 1)
 _BASE = 0x5851F42D4C957F2D
@@ -113,7 +116,11 @@ def phrase_rows(df: DataFrame, known: Repeated, length: int) -> DataFrame:
         row = np.repeat(np.arange(len(parts)), [len(p[0]) for p in parts])
         order = np.lexsort((key, g))
         g, key, at, first, last, row = g[order], key[order], at[order], first[order], last[order], row[order]
-        start = np.flatnonzero(np.r_[True, (g[1:] != g[:-1]) | (key[1:] != key[:-1])])
+        new = np.r_[True, (g[1:] != g[:-1]) | (key[1:] != key[:-1])]
+        for i in np.flatnonzero(~new).tolist():  # one key: the bytes decide
+            (r, a, b), (q, c, d) = ((int(row[j]), int(first[j]), int(last[j]) + length) for j in (i, i - 1))
+            new[i] = parts[r][5][a:b] != parts[q][5][c:d]
+        start = np.flatnonzero(new)
         count = np.diff(np.r_[start, len(g)])
         for k in range(0, len(start), 10_000):
             own, many = start[k : k + 10_000], count[k : k + 10_000] > 1
@@ -171,6 +178,14 @@ def aligned(g: np.ndarray, low: np.ndarray, body: list[bytes], length: int, gram
     return rows, a, keys, high
 
 
+def suffix_array(flat: np.ndarray, starts: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order of the suffixes at ``starts`` by their first ``depth`` bytes, and whether each has them all in common with the one before it."""
+    suffixes = np.ndarray(max(len(flat) - depth + 1, 0), f"S{depth}", flat, strides=(1,))[starts]
+    order = np.argsort(suffixes, kind="stable")
+    in_order = suffixes[order].view(np.uint8).reshape(len(order), depth)
+    return order, np.r_[False, (in_order[1:] == in_order[:-1]).all(axis=1)][: len(order)]
+
+
 def met_twice(g: np.ndarray, low: np.ndarray, body: list[bytes], length: int):
     """(row, offset) of each string that another row of the same trigger holds too. Rows are in order of g."""
     rows, offsets = [], []
@@ -180,14 +195,22 @@ def met_twice(g: np.ndarray, low: np.ndarray, body: list[bytes], length: int):
     for k, end in enumerate(ends):  # blocks of whole triggers, some 3,000 phrases
         if end - lo < 3_000 and k + 1 < len(ends):
             continue
-        row, a, key, _ = aligned(g[lo:end], low[lo:end], body[lo:end], length)
-        order = np.argsort(key, kind="stable")
-        same = key[order][1:] == key[order][:-1]
-        hit = np.zeros(len(key), bool)
-        hit[order[1:][same]] = True
-        hit[order[:-1][same]] = True
-        rows.append(row[hit] + lo)
-        offsets.append(a[hit])
+        row, a, key, high = aligned(g[lo:end], low[lo:end], body[lo:end], length)
+        by_key = np.argsort(key, kind="stable")
+        same = key[by_key][1:] == key[by_key][:-1]
+        may = by_key[(np.r_[False, same] | np.r_[same, False])[: len(key)]]  # strings whose key occurs once have no equal
+        flat = np.frombuffer(b"".join(body[lo:end]), np.uint8)
+        size = np.fromiter(map(len, body[lo:end]), np.int64, end - lo)
+        at = (np.cumsum(size) - size)[row[may]] + high[row[may]] - a[may]
+        cut = np.flatnonzero(np.r_[True, key[may][1:] != key[may][:-1]][: len(may)])
+        pieces = np.unique(cut[np.searchsorted(cut, np.arange(0, len(may), SORT_STRINGS), side="right") - 1]).tolist()
+        hit = np.zeros(len(may), bool)
+        for x, y in zip(pieces, [*pieces[1:], len(may)], strict=False):
+            order, common = suffix_array(flat, at[x:y], length)
+            hit[x + order[common]] = True
+            hit[x + order[np.r_[common[1:], False]]] = True
+        rows.append(row[may[hit]] + lo)
+        offsets.append(a[may[hit]])
         lo = end
     return (np.concatenate(rows), np.concatenate(offsets)) if rows else (np.empty(0, np.int64),) * 2
 
@@ -228,7 +251,7 @@ def repeated_spans(rows: DataFrame, length: int, buckets: int) -> DataFrame:
     return rows.withColumn("bucket", F.pmod(F.xxhash64("g"), F.lit(buckets))).groupBy("bucket").applyInArrow(reduce, "doc long, th long, spans binary")
 
 
-def hot_spans(rows: DataFrame, length: int) -> DataFrame:
+def hot_spans(rows: DataFrame, length: int, scratch: Scratch) -> DataFrame:
     """The same for triggers with very many phrases: each string is a row, counted with map-side sums and joined back."""
 
     def explode(batches: Iterator) -> Iterator:
@@ -237,14 +260,14 @@ def hot_spans(rows: DataFrame, length: int) -> DataFrame:
                 part = batch.slice(k, 5_000)
                 g, low, at = part.column("g").to_numpy().view(np.uint64), part.column("low").to_numpy().astype(np.int64), part.column("at").to_numpy().astype(np.int64)
                 row, a, keys, high = aligned(g, low, part.column("body").to_pylist(), length)
-                start = at[row] + high[row] - a
-                take = pa.array(row)
-                # evidence without an owner stands for two
-                yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), part.column("g").take(take), part.column("doc").take(take), part.column("th").take(take), pa.array(start.astype(np.int32))], ["k", "g", "doc", "th", "start"])
+                name = pa.array([x.tobytes() for x in np.stack([keys, g[row]], axis=1)], pa.binary())
+                yield pa.RecordBatch.from_arrays([name, part.column("doc").take(pa.array(row)), part.column("th").take(pa.array(row)), pa.array((at[row] + high[row] - a).astype(np.int32))], ["k", "doc", "th", "start"])
 
-    each = rows.mapInArrow(explode, "k long, g long, doc long, th long, start int")
-    twice = each.groupBy("k", "g").agg(F.sum(F.when(F.col("doc").isNull(), 2).otherwise(1)).alias("n")).where("n > 1").select("k", "g")
-    return each.where("doc is not null").join(twice, ["k", "g"]).select("doc", "th", F.concat(_int_bytes(F.col("start")), _int_bytes(F.col("start") + length)).alias("spans"))
+    each = scratch.save(rows.mapInArrow(explode, "k binary, doc long, th long, start int"))
+    met = F.sum(F.when(F.col("doc").isNull(), 2).otherwise(1))  # evidence without an owner stands for two
+    twice = scratch.save(each.groupBy("k").agg(met.alias("n")).where("n > 1").select("k"))
+    found = join_hot(each.where("doc is not null"), twice, "k", scratch)
+    return found.select("doc", "th", F.concat(_int_bytes(F.col("start")), _int_bytes(F.col("start") + length)).alias("spans"))
 
 
 def _int_bytes(col):
@@ -266,13 +289,16 @@ def marked_bytes(base: DataFrame, length: int = LENGTH, hot_rows: int = HOT_ROWS
                 yield got[0]
 
     known = Repeated(spark, repeated_bits(long_enough, keys_of, cells), cells)
-    rows = Scratch(spark, "phrases").save(phrase_rows(long_enough, known, length))
+    scratch = Scratch(spark, "phrases")
+    rows = scratch.save(phrase_rows(long_enough, known, length))
     bodies = rows.where("body is not null")
-    hot = [r.g for r in bodies.groupBy("g").count().where(F.col("count") > hot_rows).select("g").collect()]  # at most one in hot_rows rows
-    plain = repeated_spans(bodies.where(~F.col("g").isin(hot)) if hot else bodies, length, max(16, total // 24_000_000))
+    hot = scratch.save(bodies.groupBy("g").agg(F.count("*").alias("n")).where(F.col("n") > hot_rows).select("g"))
+    n_hot = hot.count()
+    few = F.broadcast if n_hot <= 100_000 else (lambda x: x)
+    plain = repeated_spans(bodies.join(few(hot), "g", "left_anti") if n_hot else bodies, length, max(16, total // 24_000_000))
     spans = rows.where("spans is not null").select("doc", "th", "spans").union(plain)
-    if hot:
-        spans = spans.union(hot_spans(bodies.where(F.col("g").isin(hot)), length))
+    if n_hot:
+        spans = spans.union(hot_spans(bodies.join(few(hot), "g", "left_semi"), length, scratch))
     return spans.groupBy(F.col("doc").alias("_id"), F.col("th").alias("_th")).agg(F.collect_list("spans").alias("spans"))
 
 
@@ -328,3 +354,22 @@ def without_repeats(docs: DataFrame) -> DataFrame:
 def op9_suffix_dedup(spark, sf_dir: str) -> DataFrame:
     out = dedup_repeats(table(spark, sf_dir, "documents"))
     return out.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+#: Strings are compared as hexadecimal text, two letters a byte, which DuckDB cuts fast.
+SQL = """
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS t FROM documents),
+s AS (SELECT doc_id, p, substr(t, CAST(2 * p + 1 AS BIGINT), 400) AS w FROM (SELECT doc_id, t, unnest(range(0, len(t) // 2 - 199)) AS p FROM d)),
+m AS (SELECT w FROM s GROUP BY w HAVING count(*) > 1),
+hit AS (SELECT doc_id, p FROM s SEMI JOIN m USING (w)),
+runs AS (SELECT doc_id, p, CASE WHEN p <= lag(p) OVER (PARTITION BY doc_id ORDER BY p) + 200 THEN 0 ELSE 1 END AS fresh FROM hit),
+numbered AS (SELECT doc_id, p, sum(fresh) OVER (PARTITION BY doc_id ORDER BY p ROWS UNBOUNDED PRECEDING) AS r FROM runs),
+gone AS (SELECT doc_id, r, min(p) AS a, max(p) + 200 AS b FROM numbered GROUP BY doc_id, r),
+kept AS (SELECT doc_id, lag(b, 1, 0) OVER (PARTITION BY doc_id ORDER BY a) AS x, a AS y FROM gone
+  UNION ALL SELECT doc_id, max(b), NULL FROM gone GROUP BY doc_id),
+joined AS (SELECT k.doc_id, string_agg(substr(d.t, CAST(2 * x + 1 AS BIGINT), CAST(2 * (coalesce(y, len(d.t) // 2) - x) AS BIGINT)), '' ORDER BY x) AS t FROM kept k JOIN d USING (doc_id) GROUP BY k.doc_id),
+n AS (SELECT doc_id, sum(b - a) AS removed, count(*) AS spans FROM gone GROUP BY doc_id)
+SELECT d.doc_id, CAST(len(d.t) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n.removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n.spans, 0) AS BIGINT) AS n_spans,
+  sha256(unhex(coalesce(joined.t, d.t))) AS kept_sha256
+FROM d LEFT JOIN n USING (doc_id) LEFT JOIN joined USING (doc_id)
+"""

@@ -84,6 +84,15 @@ def test_without_repeats_keeps_rows_and_clashing_columns(spark):
     assert Counter((r.doc_id, r.text or "") for r in got.collect()) == want
 
 
+def test_suffix_array_orders_by_bytes():
+    flat = np.frombuffer(bytes(random.Random(9).choices(b"ab\0", k=600)) * 2, np.uint8)
+    starts = np.arange(len(flat) - 20)
+    order, common = suffix_dedup.suffix_array(flat, starts, 20)
+    text = flat.tobytes()
+    assert [text[i : i + 20] for i in order.tolist()] == sorted(text[i : i + 20] for i in starts.tolist())
+    assert all(c == (text[i : i + 20] == text[j : j + 20]) for c, i, j in zip(common[1:].tolist(), order[1:].tolist(), order[:-1].tolist(), strict=True))
+
+
 def test_suffix_order_is_the_suffix_array():
     for seed in range(20):
         rng = random.Random(seed)

@@ -190,6 +190,28 @@ def test_decontamination_matches_brute_force(spark, filter_hashes):
     assert got == want and len(want) > 10
 
 
+def test_decontamination_of_repeated_rows_and_large_partitions(spark):
+    item = " ".join(f"i{k}" for k in range(40))
+    docs_ = spark.createDataFrame([(1, item), (1, item), (None, item + " x"), (2, "i1 i2 i3 i4 i5"), (3, item[: len(item) // 2])], "doc_id long, text string")
+    items = spark.createDataFrame([(5, item), (5, item), (6, " ".join(f"z{k}" for k in range(900))), (None, "i1 i2 i3 i4 i5")], "item_id long, text string")
+    got = Counter((r._id, r.item) for r in decontamination.contaminated(docs_, items).collect())
+    big = (1 << 63) - 1
+    assert got == Counter({(1, 5): 4, (big, 5): 2, (1, big): 2, (big, big): 1, (2, big): 1, (3, big): 1})
+
+
+def test_decontamination_of_a_very_long_text_takes_seconds(spark):
+    import time
+
+    rng = random.Random(8)
+    long_text = " ".join(f"w{rng.randrange(5000)}" for _ in range(600_000))
+    at = long_text.split()[1000:1040]
+    df = spark.createDataFrame([(1, long_text)], "doc_id long, text string")
+    items = spark.createDataFrame([(k, " ".join(long_text.split()[k * 100 : k * 100 + 30])) for k in range(20)] + [(99, " ".join(at[::-1]))], "item_id long, text string")
+    start = time.time()
+    assert {r.item for r in decontamination.contaminated(df, items).collect()} == set(range(20))
+    assert time.time() - start < 30
+
+
 def test_embedding_links_match_brute_force(spark, monkeypatch):
     monkeypatch.setattr(embedding_dedup, "LIST_ROWS", 20)
     rng = np.random.default_rng(6)

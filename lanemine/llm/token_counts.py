@@ -8,7 +8,8 @@ the prefix; the node where a pre-token ends is remembered with it. A document's
 The pieces are those of a public vocabulary file that carries ranks, not probabilities: a piece of rank r has log-probability -log(r + 1) - log(H), the
 Zipf law of its rank. A character that is no piece costs one byte piece for each of its bytes. Ties go to fewer pieces.
 
-Each task walks a trie of its own over the sorted new pre-tokens of a batch, so nothing is shuffled and memory stays bounded.
+Each task grows a trie of its own, so nothing is shuffled; it is begun anew at ``MOST_NODES`` nodes, so memory stays bounded and only
+prefixes that come back after that, or beyond ``DEEP`` characters, are computed again. Counts of terminal nodes are kept in two generations beside it.
 Nulls: null and empty texts have no tokens.
 """
 
@@ -25,6 +26,8 @@ from lanemine.llm.common import NO_ID, public_id, table
 
 BATCH = 2_000
 WORDS = 400_000
+MOST_NODES = 200_000
+DEEP = 100
 MARK = "▁"
 
 
@@ -41,11 +44,11 @@ def vocabulary(path: str | None = None) -> tuple[dict[str, float], float]:
 
 
 class Trie:
-    """The trie of distinct pre-tokens, entered in sorted order, so that it is walked depth first and only the path to the last one is held.
+    """The trie of distinct pre-tokens; a node's values are computed once, when the first pre-token passes it.
 
-    A node holds (best score, number of pieces, forward probability, pieces under way); each piece under way carries the values of the node where it
-    began, so a child needs one step in the pieces' own trie for each of them and no look back. A prefix is computed once for all pre-tokens of a
-    sorted batch that share it. Forward probabilities of very long pre-tokens may underflow to zero; best scores and counts don't.
+    A node holds (best score, number of pieces, forward probability, pieces under way, children); each piece under way carries the values of the
+    node where it began, so a child needs one step in the pieces' own trie for each of them and no look back. Forward probabilities of
+    very long pre-tokens may underflow to zero; best scores and counts don't.
     """
 
     def __init__(self, pieces: dict[str, float], byte: float) -> None:
@@ -61,42 +64,45 @@ class Trie:
                     self.step[to] = {}
                 at = to
             self.ends[at] = (score, math.exp(score))
-        self.word, self.path = "", [(0.0, 0, 1.0, ())]
+        self.root, self.nodes = (0.0, 0, 1.0, (), {}), 1
 
     def insert(self, word: str) -> tuple:
         """The values of the node where a pre-token ends."""
-        last, path, shared = self.word, self.path, 0
-        for a, b in zip(last, word):  # noqa: B905
-            if a != b:
-                break
-            shared += 1
-        del path[shared + 1 :]
-        step, ends, node = self.step, self.ends, path[-1]
-        for char in word[shared:]:
-            at_best, at_count, at_forward, open_pieces = node
-            best, count, forward, under_way = -1e300, 0, 0.0, []
-            for start in (*open_pieces, (at_best, at_count, at_forward, step[0])):
-                b, c, f, places = start
-                to = places.get(char)
-                if to is None:
-                    continue
-                under_way.append((b, c, f, step[to]))
-                end = ends.get(to)
-                if end is not None:
-                    forward += f * end[1]
-                    key = b + end[0]
-                    if key > best or (key == best and c + 1 < count):
-                        best, count = key, c + 1
-            if step[0].get(char) not in ends:  # not a piece: its bytes
-                n = len(char.encode("utf-8", "replace"))
-                forward += at_forward * math.exp(n * self.byte)
-                if at_best + n * self.byte > best:
-                    best, count = at_best + n * self.byte, at_count + n
-            node = (best, count, forward, under_way)
-            path.append(node)
-        self.word = word
+        if self.nodes > MOST_NODES:
+            self.root, self.nodes = (0.0, 0, 1.0, (), {}), 1
+        node = self.root
+        for depth, char in enumerate(word):
+            child = node[4].get(char)
+            if child is None:
+                child = self._child(node, char)
+                if depth < DEEP:  # below that, nodes of a very long pre-token are not kept
+                    node[4][char] = child
+                    self.nodes += 1
+            node = child
         return node
 
+    def _child(self, node: tuple, char: str) -> tuple:
+        step, ends = self.step, self.ends
+        at_best, at_count, at_forward, open_pieces, _ = node
+        best, count, forward, under_way = -1e300, 0, 0.0, []
+        for b, c, f, places in (*open_pieces, (at_best, at_count, at_forward, step[0])):
+            to = places.get(char)
+            if to is None:
+                continue
+            under_way.append((b, c, f, step[to]))
+            end = ends.get(to)
+            if end is not None:
+                forward += f * end[1]
+                key = b + end[0]
+                if key > best or (key == best and c + 1 < count):
+                    best, count = key, c + 1
+        if step[0].get(char) not in ends:  # not a piece: its bytes
+            n = len(char.encode("utf-8", "replace"))
+            forward += at_forward * math.exp(n * self.byte)
+            if at_best + n * self.byte > best:
+                best, count = at_best + n * self.byte, at_count + n
+        return best, count, forward, under_way, {}
+
 
 class TerminalCounts(dict):
     """Pieces of each pre-token, from the trie's terminal nodes; two generations of bounded size."""
@@ -106,7 +112,7 @@ class TerminalCounts(dict):
         self.trie, self.old = trie, {}
 
     def learn(self, words: set[str]) -> None:
-        """Enters the unseen words of a batch, in order."""
+        """Enters the unseen words of a batch."""
         if len(self) >= WORDS:
             self.old = dict(self)
             self.clear()
@@ -119,7 +125,7 @@ class TerminalCounts(dict):
             else:
                 self[w] = n
         insert = self.trie.insert
-        for w in sorted(new):
+        for w in new:
             self[w] = insert(MARK + w)[1]
 
 

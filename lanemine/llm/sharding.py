@@ -1,10 +1,11 @@
 """Sharding by sampled splitters, in DataFrame functions only.
 
 Records are ordered by (hash of the text, id), so copies lie together. A size-weighted sample of these keys gives
-quantile boundaries of some 64 ranges a shard; exact totals of each range follow in one aggregate. Ranges that hold more than
+quantile boundaries of some 64 ranges a shard, or of a range for each ``RANGE_ROWS`` rows where that is more; exact totals of each range follow in one aggregate. Ranges that hold more than
 twice their share, as a text that a third of all rows repeat makes them, are subdivided by a hash of the id. Running totals
 inside a range plus the totals of all earlier ranges place each record at its exact byte, and a shard is an equal stretch of
-bytes: sizes differ by one record at most. Only the sample (``SAMPLE`` keys) and the ranges' totals reach the driver.
+bytes: sizes differ by one record at most. Only the sample (``SAMPLE_A_RANGE`` keys a range) and the ranges' totals reach the driver; a sort
+inside a range holds a bounded number of rows, whatever the table's size.
 
 Nulls: a null text has no bytes (size 1). An empty table gives an empty result. Rows of equal id and text are placed one after another.
 """
@@ -16,12 +17,14 @@ from pyspark.sql import functions as F
 
 from lanemine.llm.common import NO_ID, Scratch, public_id, table
 
-SAMPLE = 16_384
+SAMPLE_A_RANGE = 16
 RANGES_A_SHARD = 64
+RANGE_ROWS = 1_000_000
 
 
 def _literal(values: list[int]):
-    return F.array(*[F.lit(v).cast("long") for v in values])
+    """An array of longs as one constant: a literal for each value would take the planner longer than the sort."""
+    return F.split(F.lit(",".join(map(str, values))), ",").cast("array<bigint>") if values else F.array().cast("array<bigint>")
 
 
 def range_of(bounds: list[tuple[int, int]]):
@@ -46,9 +49,9 @@ def shard_by_size(docs: DataFrame, shards: int = 16, id_col: str = "doc_id", tex
     rows = scratch.save(docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("_id"), (F.octet_length(text).cast("long") + 1).alias("size"), F.crc32(text).alias("text_crc32"), F.xxhash64(text).alias("_th")))
     n, total = rows.agg(F.count("*"), F.coalesce(F.sum("size"), F.lit(0))).first()
     mean = total / max(n, 1)
-    ranges = shards * RANGES_A_SHARD
+    ranges = max(shards * RANGES_A_SHARD, -(-n // RANGE_ROWS))
     # a row's weight is its size and, so that rows are spread too, the mean size
-    chance = (F.col("size") / F.lit(max(mean, 1.0)) + 1) * F.lit(SAMPLE / 2 / max(n, 1))
+    chance = (F.col("size") / F.lit(max(mean, 1.0)) + 1) * F.lit(SAMPLE_A_RANGE * ranges / 2 / max(n, 1))
     drawn = rows.where(F.pmod(F.xxhash64("_id", "_th", F.lit(5)), F.lit(1 << 30)) < chance * F.lit(float(1 << 30)))
     sample = sorted((r._th, r._id) for r in drawn.select("_th", "_id").collect())
     step = max(1, -(-len(sample) // ranges))

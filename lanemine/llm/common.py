@@ -58,7 +58,7 @@ class Scratch:
 HOT_SHARE = 2_000
 
 
-def join_hot(big: DataFrame, small: DataFrame, key: str, scratch: Scratch, how: str = "inner", hot: DataFrame | None = None) -> DataFrame:
+def join_hot(big: DataFrame, small: DataFrame, key: str | list[str], scratch: Scratch, how: str = "inner", hot: DataFrame | None = None) -> DataFrame:
     """``big`` joined to ``small`` (one row a key; how: inner or left) where a few keys may hold most rows of ``big``.
 
     Rows of hot keys meet their match by broadcast, of ``HOT_SHARE`` rows at most; all others by the planner's choice.
@@ -71,10 +71,11 @@ def join_hot(big: DataFrame, small: DataFrame, key: str, scratch: Scratch, how:
     return cold.unionByName(big.join(F.broadcast(hot), key, "left_semi").join(F.broadcast(match), key, how))
 
 
-def hot_keys(big: DataFrame, key: str, scratch: Scratch) -> DataFrame:
+def hot_keys(big: DataFrame, key: str | list[str], scratch: Scratch) -> DataFrame:
     """The keys, at most ``HOT_SHARE``, that hold more than one row in ``HOT_SHARE`` and 64 at least."""
     most = max(64, big.count() // HOT_SHARE)
-    return scratch.save(big.where(F.col(key).isNotNull()).groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") > most).select(key).coalesce(1))
+    keys = [key] if isinstance(key, str) else key
+    return scratch.save(big.dropna(subset=keys).groupBy(*keys).agg(F.count("*").alias("_n")).where(F.col("_n") > most).select(*keys).coalesce(1))
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -3,7 +3,7 @@
 Each vector is described by its nearest reference points (pivots) in order. It is filed under its first ``LISTS`` pivots;
 two vectors are candidates when a list holds both and their permutations share ``SHARED`` of the first ``PREFIX`` pivots;
 the cosine in double precision then decides. Pivots are a bounded sample (twice the square root of the number of
-vectors, at most ``MOST_PIVOTS``), none within cosine ``APART`` of another, as the order of many pivots inside one dense group would be noise:
+vectors, so that lists grow with it too, up to ``PIVOT_BYTES`` in all, which 130,000 vectors of 64 numbers fill), none within cosine ``APART`` of another, as the order of many pivots inside one dense group would be noise:
 such a group meets whole in the list of its one pivot. Every vector is indexed. ``index_recall`` measures the links found against brute force.
 
 Equal vectors of a label are grouped first and count as links of each other. A pair that several lists hold is counted in the first
@@ -20,12 +20,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.llm.common import NO_ID, Scratch, public_id, table
+from lanemine.llm.common import NO_ID, Scratch, join_hot, public_id, table
 from lanemine.llm.graph import Forest, components
 
 COSINE = 0.98
 LISTS, PREFIX, SHARED = 6, 12, 2
-MOST_PIVOTS = 1024
+PIVOT_BYTES = 1 << 26
 APART = 0.9
 LIST_ROWS = 12_000
 BLOCK = 2048
@@ -98,10 +98,10 @@ def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "ve
     rows = scratch.save(rows.select("_id", F.monotonically_increasing_id().alias("row"), F.when(F.coalesce(whole, F.lit(False)), F.col("label")).alias("label"), F.col("v")))
     good = rows.where("label is not null")
     same = scratch.save(good.groupBy("label", "v").agg(F.min(F.struct("_id", "row")).alias("first"), F.count("*").alias("weight")).select("label", "v", "weight", "first", F.col("first.row").alias("rep")))
-    n = same.count()
-    most = int(min(MOST_PIVOTS, max(32, 2 * np.sqrt(n))))
-    sample = [np.array(r.v) for r in same.orderBy(F.xxhash64("label", "v"), "first").limit(2 * most).select("v").collect()]
-    by_size = {d: spread_pivots(np.stack([p for p in sample if len(p) == d]), most) for d in {len(p) for p in sample}}
+    n, widest = same.agg(F.count("*"), F.coalesce(F.max(F.size("v")), F.lit(1))).first()
+    most = int(min(PIVOT_BYTES // (8 * widest), max(32, 2 * np.sqrt(n))))
+    sample = same.orderBy(F.xxhash64("label", "v"), "first").limit(2 * most).select("v").toArrow().column("v").to_numpy()
+    by_size = spark.sparkContext.broadcast({d: spread_pivots(np.stack([p for p in sample if len(p) == d]), most) for d in {len(p) for p in sample}})
 
     def describe(batches):
         for batch in batches:
@@ -109,7 +109,7 @@ def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "ve
             perm = []
             for d in sorted({len(x) for x in vs}):
                 at = [i for i, x in enumerate(vs) if len(x) == d]
-                ref = by_size.get(d, np.ones((1, d)) / np.sqrt(max(d, 1)))
+                ref = by_size.value.get(d, np.ones((1, d)) / np.sqrt(max(d, 1)))
                 order = np.argsort(-(np.stack([vs[i] for i in at]) @ ref.T), axis=1, kind="stable")[:, :PREFIX]
                 perm += list(zip(at, order.astype(np.int32), strict=True))
             perm = [p for _, p in sorted(perm, key=lambda x: x[0])]
@@ -117,9 +117,10 @@ def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "ve
 
     described = scratch.save(same.mapInArrow(describe, "label string, rep long, weight long, v binary, size int, perm array<int>"))
     filed = described.withColumn("pivot", F.explode(F.slice("perm", 1, LISTS)))
-    full = filed.groupBy("label", "size", "pivot").agg(F.count("*").alias("n")).withColumn("parts", F.ceil(F.col("n") / LIST_ROWS).cast("int"))
+    full = scratch.save(filed.groupBy("label", "size", "pivot").agg(F.count("*").alias("n")).where("n > 1").select("label", "size", "pivot", F.ceil(F.col("n") / LIST_ROWS).cast("int").alias("parts")))
+    few = F.broadcast if full.count() <= 200_000 else (lambda x: x)
     own = F.pmod(F.xxhash64("rep"), F.col("parts")).cast("int")
-    split = filed.join(full.where("n > 1"), ["label", "size", "pivot"]).withColumn("own", own).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    split = filed.join(few(full), ["label", "size", "pivot"]).withColumn("own", own).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     split = split.select("label", "size", "pivot", F.least("own", "o").alias("p"), F.greatest("own", "o").alias("q"), "rep", "weight", "v", "perm", (F.col("own") > F.col("o")).cast("int").alias("side"))
 
     def search(key: tuple[pa.Scalar, ...], part: pa.Table) -> pa.Table:
@@ -135,9 +136,10 @@ def linked_vectors(vectors: DataFrame, cosine: float = COSINE, id_col: str = "ve
     links = found.groupBy("rep").agg(F.sum("links").alias("links"))
     root = components(found.select(F.col("rep").alias("a"), F.col("root").alias("b")), scratch).withColumnRenamed("node", "rep")
     of_rep = same.join(links, "rep", "left").join(root, "rep", "left").select("label", "v", "first", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("root", "rep").alias("root"))
+    of_rep = scratch.save(of_rep)
     least = of_rep.groupBy("root").agg(F.min("first").alias("least"))
-    of_rep = of_rep.join(least, "root").select("label", "v", "n_links", "least")
-    out = good.join(of_rep, ["label", "v"]).select("_id", "n_links", F.col("least._id").alias("component"), (F.col("row") == F.col("least.row")).alias("kept"))
+    of_rep = scratch.save(join_hot(of_rep, least, "root", scratch).select("label", "v", "n_links", "least"))
+    out = join_hot(good, of_rep, ["label", "v"], scratch).select("_id", "n_links", F.col("least._id").alias("component"), (F.col("row") == F.col("least.row")).alias("kept"))
     return out.union(rows.where("label is null").select("_id", F.lit(0).cast("long"), F.col("_id"), F.lit(True)))
 
 

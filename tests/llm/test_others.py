@@ -126,6 +126,16 @@ def test_trie_forward_probability_sums_all_segmentations():
     assert trie.insert("abab")[2] == pytest.approx(0.25**2)
 
 
+def test_trie_computes_a_shared_prefix_once_and_stays_bounded(monkeypatch):
+    pieces, byte = {"a": math.log(0.5), "b": math.log(0.25), "ab": math.log(0.125)}, -20.0
+    trie = token_counts.Trie(pieces, byte)
+    first = trie.insert("abba")
+    assert trie.nodes == 5 and trie.insert("abb")[:3] == trie.insert("abb")[:3] and trie.nodes == 5
+    assert trie.insert("abbab")[1] > 0 and trie.nodes == 6
+    monkeypatch.setattr(token_counts, "MOST_NODES", 4)
+    assert trie.insert("abba")[:3] == first[:3] and trie.nodes == 5
+
+
 def test_chat_events_fold_and_round_trip(spark):
     log = [
         (1, 0, 0, "message", "user", "hi"),

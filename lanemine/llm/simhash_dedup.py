@@ -216,9 +216,18 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all their columns, that stay: the document of the smallest id of each group, once."""
-    keep = near_groups(docs).groupBy("root").agg(F.min(F.struct("_id", "_th")).alias("k")).select("k.*")
+    alike = near_groups(docs).groupBy("root", "_id", "_th").agg(F.count("*").alias("n"))
+    least = alike.groupBy("root").agg(F.min(F.struct("_id", "_th", "n")).alias("k")).select("k.*")
     rows, i, th = keyed(docs)
-    return rows.join(keep.toDF(i, th), [i, th]).dropDuplicates([i, th]).select(*docs.columns)
+    keep = Scratch(docs.sparkSession, "kept").save(least.toDF(i, th, "n"))
+
+    def of(which: DataFrame) -> DataFrame:  # narrow rows are hashed, so texts are neither sorted nor held
+        return rows.join(which.select(i, th).hint("shuffle_hash"), [i, th], "left_semi")
+
+    out, again = of(keep.where("n = 1")), keep.where("n > 1")
+    if not again.isEmpty():  # rows of equal id and text
+        out = out.union(of(again).dropDuplicates([i, th]))
+    return out.select(*docs.columns)
 
 
 def op7_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:

@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lanemine.operators import growth
-from lanemine.operators.canon import canonical_code, parse, pattern_columns, to_text, with_codes
-from lanemine.operators.support import Support, support_transactions
+from lanemine.operators.canon import canonical_code, matches, parse, pattern_columns, to_text, with_codes
+from lanemine.operators.support import Support, support_mni, support_transactions
 from lanemine.sources.tables import settled
 
 
@@ -23,25 +23,40 @@ def frequent_edges(edges: DataFrame, support: int, gid: list[str], vertex_label:
     return edges.select(*(by or []), *key, *gid).distinct().groupBy(*(by or []), *key).agg(F.count("*").alias("support")).where(F.col("support") >= support)
 
 
-def candidates(codes: list[str], labels: list[int], directed: bool) -> set[str]:
-    """Codes of one edge more, whose every connected sub-pattern of one edge less is frequent. Works on the small pattern table."""
-    known, out = set(codes), set()
+def candidates(codes: list[str], labels: list[int], directed: bool) -> dict[str, set[str]]:
+    """Codes of one edge more whose every connected sub-pattern of one edge less is frequent, with these. Works on the small pattern table."""
+    known, out, failed = set(codes), {}, set()
     for code in codes:
         edges = parse(code)
         n = 1 + max(max(s, d) for s, d, _ in edges)
         for s, d in itertools.permutations(range(n + 1), 2):
-            if n in (s, d) and not (s < n or d < n):
-                continue
             for label in labels:
                 if (s, d, label) in edges:
                     continue
                 grown = [*edges, (s, d, label)]
                 new = canonical_code(to_text(grown), directed)
-                if new not in out and all(canonical_code(to_text(sub), directed) in known for sub in _connected_parts(grown)):
-                    out.add(new)
+                if new in out or new in failed:
+                    continue
+                subs = {canonical_code(to_text(sub), directed) for sub in _connected_parts(grown)}
+                if subs <= known:
+                    out[new] = subs
+                else:
+                    failed.add(new)
     return out
 
 
+def transaction_lists(held: DataFrame, wanted: dict[str, set[str]], scope: list[str], by: list[str], least: int) -> DataFrame:
+    """scope..., code: graph transactions that hold all sub-patterns of a candidate, where they are enough for it to be frequent.
+
+    The intersection of the sub-patterns' transaction lists, as a join with the candidate table and a count. held: scope..., code."""
+    spark = held.sparkSession
+    table = spark.createDataFrame([(c, s, len(subs)) for c, subs in sorted(wanted.items()) for s in sorted(subs)], "candidate string, code string, parts int")
+    both = held.select(*scope, "code").distinct().join(table, "code").groupBy(*scope, "candidate", "parts").agg(F.count("*").alias("n")).where("n = parts")
+    both = settled(both.select(*scope, F.col("candidate").alias("code")))
+    enough = both.groupBy(*by, "code").agg(F.count("*").alias("n")).where(F.col("n") >= least).select(*by, "code")
+    return both.join(enough, [*by, "code"], "left_semi")
+
+
 def _connected_parts(edges: list) -> list[list]:
     """The connected sub-patterns of one edge less, renumbered."""
     out = []
@@ -64,8 +79,8 @@ def _connected_parts(edges: list) -> list[list]:
 def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int = 3, gid: list[str] | None = None, by: list[str] | None = None, directed: bool = True, strategy: str = "grow", vertex_label: str = "uniform", max_embeddings: int | None = None, keep_embeddings: bool = False):
     """by..., code, nv, ne, support, truncated: connected patterns up to ``max_edges`` edges; with keep_embeddings also the last level's embeddings.
 
-    edges: by..., gid..., src, dst, elabel. 'grow' extends every embedding; 'join' also drops codes that fail the
-    sub-pattern test before counting. ``max_embeddings`` bounds embeddings for each graph transaction and code and sets ``truncated``
+    edges: by..., gid..., src, dst, elabel. 'grow' extends every embedding. 'join' merges patterns of the level below to candidates, intersects the transaction
+    lists of their sub-patterns, and extends embeddings only in graph transactions that some candidate may still be frequent by. ``max_embeddings`` bounds embeddings for each graph transaction and code and sets ``truncated``
     instead of failing; None keeps all. Between levels only the pattern table comes to the driver.
     """
     gid, by = gid or ["gid"], by or []
@@ -79,13 +94,19 @@ def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int
     adj, emb = growth.adjacency(edges, scope), growth.seed(edges, scope)
     levels: list[DataFrame] = []
     for size in range(1, max_edges + 1):
-        if size > 1:
-            emb = growth.extend(emb, adj, scope)
-        coded = with_codes(emb, directed, vertex_label)
+        lists = None
         if strategy == "join" and size > 1 and vertex_label == "uniform":
             labels = [r.elabel for r in frequent.select("elabel").distinct().collect()]
             wanted = candidates([r.code for r in levels[-1].select("code").distinct().collect()], labels, directed)
-            coded = coded.where(F.col("code").isin(sorted(wanted)))
+            if not wanted:
+                break
+            lists = settled(transaction_lists(emb, wanted, scope, by, least))
+            emb = emb.join(lists.select(*scope).distinct(), scope, "left_semi")
+        if size > 1:
+            emb = growth.extend(emb, adj, scope)
+        coded = with_codes(emb, directed, vertex_label)
+        if lists is not None:
+            coded = coded.join(lists, [*scope, "code"], "left_semi")
         cut = F.lit(False)
         if max_embeddings:
             w = Window.partitionBy(*scope, "code")
@@ -136,31 +157,54 @@ def frequent_lane_sets(edges: DataFrame, support: Support | int, max_edges: int
     return out
 
 
+def whole_graph_patterns(edges: DataFrame, support: int, max_edges: int | None = 3, directed: bool = True) -> DataFrame:
+    """code, nv, ne, support: all connected patterns of one graph whose minimum-image support reaches the threshold.
+
+    That support never grows with the pattern, so a level is mined from the embeddings of the frequent patterns below it and nothing is lost.
+    max_edges None: until a level is empty. edges: src, dst, elabel."""
+    edges = settled(growth.with_ids(edges if directed else undirected(edges), []).dropDuplicates(["eid"]))
+    emb, size, out = growth.seed(edges, []), 1, None
+    adj = None
+    while max_edges is None or size <= max_edges:
+        coded = settled(with_codes(emb, directed, orbits=True))
+        counted = settled(support_mni(coded).where(F.col("support") >= support))
+        out = counted if out is None else out.union(counted)
+        if counted.isEmpty():
+            break
+        emb = coded.join(counted, "code", "left_semi").drop("code", "orbit")
+        if adj is None:  # only edges that are frequent alone can extend anything
+            edges = settled(edges.join(emb.select(F.col("eids")[0].alias("eid")), "eid", "left_semi"))
+            adj = growth.adjacency(edges, [])
+        emb, size = growth.extend(emb, adj, []), size + 1
+    return pattern_columns(out)
+
+
 def contains_pattern(big: str, small: str, directed: bool = True) -> bool:
     """Whether a pattern holds another: some injective map sends every edge to an edge."""
-    a, b = parse(small), parse(big)
-    n, m = 1 + max(max(s, d) for s, d, _ in a), 1 + max(max(s, d) for s, d, _ in b)
-    have = set(b) | (set() if directed else {(d, s, x) for s, d, x in b})
-    return n <= m and any(all((p[s], p[d], x) in have for s, d, x in a) for p in itertools.permutations(range(m), n))
+    return next(matches(parse(small), parse(big), directed), None) is not None
+
+
+def sub_patterns(patterns: DataFrame, directed: bool = True) -> DataFrame:
+    """code, support of every connected pattern of one edge less that a pattern of the table holds, with that pattern's support."""
+
+    def shrink(batches):
+        import pandas as pd
 
+        for batch in batches:
+            rows = [(canonical_code(to_text(sub), directed), n) for code, n in zip(batch["code"], batch["support"], strict=True) if ";" in code for sub in _connected_parts(parse(code))]
+            yield pd.DataFrame(rows, columns=["code", "support"])
 
-def _without_covered(patterns: DataFrame, same_support: bool, directed: bool) -> DataFrame:
-    rows = patterns.select("code", "ne", "support").collect()  # the pattern table is small
-    by_size: dict[int, list] = {}
-    for r in rows:
-        by_size.setdefault(r.ne, []).append(r)
-    covered = [r.code for r in rows if any(contains_pattern(b.code, r.code, directed) and (not same_support or b.support == r.support) for b in by_size.get(r.ne + 1, []))]
-    return patterns.where(~F.col("code").isin(covered)) if covered else patterns
+    return patterns.select("code", "support").mapInPandas(shrink, "code string, support long").distinct()
 
 
 def maximal_only(patterns: DataFrame, directed: bool = True) -> DataFrame:
     """Patterns that no other frequent pattern of one edge more holds; supports are anti-monotone, so one edge more suffices."""
-    return _without_covered(patterns, False, directed)
+    return patterns.join(sub_patterns(patterns, directed).select("code").distinct(), "code", "left_anti")
 
 
 def closed_only(patterns: DataFrame, directed: bool = True) -> DataFrame:
     """Patterns that no pattern of one edge more holds with the same support."""
-    return _without_covered(patterns, True, directed)
+    return patterns.join(sub_patterns(patterns, directed), ["code", "support"], "left_anti")
 
 
 def pattern_instances(edges: DataFrame, code: str, gid: list[str] | None = None) -> DataFrame:

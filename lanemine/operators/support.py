@@ -32,20 +32,28 @@ def support_embeddings(emb: DataFrame) -> DataFrame:
     return emb.groupBy("code").agg(F.count_distinct("eids").alias("support"))
 
 
-def support_mni(emb: DataFrame) -> DataFrame:
-    """Minimum image: the least number of distinct vertices that any node of the pattern takes. Nodes are told apart by their
-    place in the embedding's own numbering, so codes are expected to be raw or of patterns without symmetry."""
-    each = emb.select("code", F.posexplode("vids").alias("node", "v"))
-    return each.groupBy("code", "node").agg(F.count_distinct("v").alias("images")).groupBy("code").agg(F.min("images").alias("support"))
+def support_mni(emb: DataFrame, by: list[str] | None = None) -> DataFrame:
+    """by..., code, support. Minimum image: the least number of distinct vertices that any node of the pattern takes over all embeddings; anti-monotone.
 
+    ``emb`` carries ``orbit`` of ``with_codes``: an embedding is an edge set, which automorphisms map to itself, so a node's images are those of its whole orbit."""
+    each = emb.select(*(by or []), "code", F.explode(F.arrays_zip("orbit", "vids")).alias("x")).select(*(by or []), "code", "x.orbit", F.col("x.vids").alias("v")).distinct()
+    return each.groupBy(*(by or []), "code", "orbit").agg(F.count("*").alias("images")).groupBy(*(by or []), "code").agg(F.min("images").alias("support"))
 
-def disjoint_instances(emb: DataFrame, on: str = "vertices", engine: str = "task") -> DataFrame:
+
+#: Up to so many instances, each pattern's are chosen in one task; both ways choose the same.
+TASK_INSTANCES = 200_000
+
+
+def disjoint_instances(emb: DataFrame, on: str = "vertices", engine: str = "auto") -> DataFrame:
     """code, eids, vids of a maximal set of instances that share no vertex (or edge): the first in hash order that fits, then the next.
 
-    'task' runs each pattern in one task; 'rounds' takes all local minima of the order at once, until none is left. Both give the same set.
+    'task' runs each pattern in one task; 'rounds' takes all local minima of the order at once, until none is left. Both give the same set; 'auto'
+    takes tasks up to ``TASK_INSTANCES`` instances in all.
     """
     col = "vids" if on == "vertices" else "eids"
     ranked = emb.select("code", "eids", "vids", F.md5(F.array_join("eids", ",")).alias("prio"))
+    if engine == "auto":
+        engine = "task" if ranked.limit(TASK_INSTANCES + 1).count() <= TASK_INSTANCES else "rounds"
     if engine == "task":
 
         def greedy(part):
@@ -73,6 +81,6 @@ def disjoint_instances(emb: DataFrame, on: str = "vertices", engine: str = "task
     return chosen if chosen is not None else ranked.select("code", "eids", "vids")
 
 
-def support_disjoint(emb: DataFrame, on: str = "vertices", engine: str = "task") -> DataFrame:
+def support_disjoint(emb: DataFrame, on: str = "vertices", engine: str = "auto") -> DataFrame:
     """Instances that don't overlap: a lower bound of the largest such number."""
     return disjoint_instances(emb, on, engine).groupBy("code").agg(F.count("*").alias("support"))

@@ -81,26 +81,70 @@ def repetitions(edges: DataFrame, m: int) -> DataFrame:
     return edges.withColumn("rep", F.explode(F.sequence(F.lit(0), F.lit(m - 1))))
 
 
-def _in_tasks(edges: DataFrame, k: int, total: int, keys: list[str], order: str, seed: int, options: dict) -> DataFrame:
+def regions(edges: DataFrame, most: int, seed: int = 0, rounds: int = 14) -> DataFrame:
+    """rep, v, region: connected vertex sets with at most ``most`` edges each, as far as ``rounds`` of merging take them.
+
+    In a round, regions are heads or tails by hash; a tail joins the head across its first edge in hash order, and a head takes tails up to its budget.
+    So regions grow by whole neighbourhoods, a hub takes its spokes at once, and chains stay together; a round is a few shuffles of region links."""
+    both = settled(edges.select("rep", F.inline(F.array(F.struct(F.col("src").alias("v"), F.col("dst").alias("far")), F.struct(F.col("dst").alias("v"), F.col("src").alias("far"))))))
+    label = both.select("rep", "v").distinct().withColumn("region", F.col("v"))
+    own = edges.groupBy("rep", F.col("src").alias("v")).agg(F.count("*").alias("n"))
+    for turn in range(rounds):
+        size = label.join(own, ["rep", "v"], "left").groupBy("rep", "region").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"))
+        links = both.join(label, ["rep", "v"]).withColumnRenamed("region", "a").join(label.select("rep", F.col("v").alias("far"), F.col("region").alias("b")), ["rep", "far"]).where("a <> b")
+        head = lambda c: F.pmod(F.xxhash64(c, "rep", F.lit(seed), F.lit(turn)), F.lit(2)) == 0  # noqa: B023, E731
+        wish = links.where(~head("a") & head("b")).groupBy("rep", "a").agg(F.min(F.struct(F.xxhash64("a", "b", F.lit(seed)), "b")).alias("x")).select("rep", "a", "x.b")
+        sized = wish.join(size.withColumnsRenamed({"region": "a", "n": "na"}), ["rep", "a"]).join(size.withColumnsRenamed({"region": "b", "n": "nb"}), ["rep", "b"])
+        room = Window.partitionBy("rep", "b").orderBy("na", "a").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+        won = sized.where(F.col("na") + F.col("nb") <= most).withColumn("sum", F.sum("na").over(room) + F.col("nb")).where(F.col("sum") <= most).select("rep", F.col("a").alias("region"), "b")
+        moved = settled(label.join(won, ["rep", "region"], "left").select("rep", "v", F.coalesce("b", "region").alias("region"), F.col("b").isNotNull().alias("moved")))
+        label = moved.select("rep", "v", "region")
+        if turn and moved.where("moved").isEmpty():  # nothing fits any more
+            break
+    return label
+
+
+def _blocks(edges: DataFrame, k: int, total: int, most: int, seed: int) -> DataFrame:
+    """edges + block, share: blocks of whole regions with some ``most`` edges, at most one for each two pieces, and the number of pieces each makes.
+
+    Shares are the rounded running totals of k by edges, so that they sum to k over a repetition."""
+    n = max(1, min(-(-total // most), k // 2))
+    size = max(1, total // n)
+    label = regions(edges, max(1, size // 2), seed)
+    placed = edges.join(label.select("rep", F.col("v").alias("src"), "region"), ["rep", "src"])
+    parts = placed.groupBy("rep", "region").agg(F.count("*").alias("e"))
+    # regions are laid end to end in an order of their own and cut every `size` edges: totals by salt keep each sort small
+    salted = parts.withColumn("salt", F.pmod(F.xxhash64("region", F.lit(seed)), F.lit(max(1, n))))
+    before = salted.groupBy("rep", "salt").agg(F.sum("e").alias("t")).withColumn("before", F.sum("t").over(Window.partitionBy("rep").orderBy("salt")) - F.col("t")).drop("t")
+    at = F.sum("e").over(Window.partitionBy("rep", "salt").orderBy("region")) - F.col("e")
+    dealt = salted.join(before, ["rep", "salt"]).withColumn("block", F.least(F.lit(n - 1), F.floor((F.col("before") + at) / size)).cast("int")).select("rep", "region", "block", "e")
+    dealt = settled(dealt)
+    sums = dealt.groupBy("rep", "block").agg(F.sum("e").alias("e"))  # a row a block
+    run = F.sum("e").over(Window.partitionBy("rep").orderBy("block"))
+    upto = lambda x: F.round(x * k / total)
+    share = sums.select("rep", "block", F.greatest(F.lit(1), upto(run) - upto(run - F.col("e"))).cast("int").alias("share"))
+    return placed.join(dealt.drop("e"), ["rep", "region"]).join(share, ["rep", "block"]).drop("region")
+
+
+def _in_tasks(edges: DataFrame, order: str, seed: int, options: dict) -> DataFrame:
     def run(part):
         part = part.sort_values(["src", "dst", "elabel"], ignore_index=True)
-        share = max(1, round(k * len(part) / total))
-        block = int(part["block"].iloc[0])
+        block, share = int(part["block"].iloc[0]), int(part["share"].iloc[0])
         piece, visit = walk(part["src"].tolist(), part["dst"].tolist(), share, order, seed, int(part["rep"].iloc[0]), **options)
         part["gid"] = [p if p < 0 else block * 1_000_000_000 + p for p in piece]
         part["ord"] = visit
         return part.loc[part["gid"] >= 0, ["rep", "gid", "ord", "src", "dst", "elabel"]]
 
-    return edges.groupBy(*keys).applyInPandas(run, "rep int, gid long, ord long, src long, dst long, elabel int")
+    return edges.groupBy("rep", "block").applyInPandas(run, "rep int, gid long, ord long, src long, dst long, elabel int")
 
 
-def split_graph(edges: DataFrame, k: int, order: str = "bf", m: int = 1, seed: int = 0, engine: str = "local", max_block_edges: int = 200_000, overlap: bool = False, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces") -> DataFrame:
+def split_graph(edges: DataFrame, k: int, order: str = "bf", m: int = 1, seed: int = 0, engine: str = "auto", max_block_edges: int = 200_000, overlap: bool = False, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces") -> DataFrame:
     """rep, gid, ord, src, dst, elabel.
 
     order: bf, df, random (a hash split), lpa (balanced label propagation).
-    engine: 'local' walks a whole repetition in one task, exactly; 'blocked' first cuts the graph by a hash of the source
-    vertex into blocks that fit a task and walks each with its share of k, which keeps pieces edge-disjoint at any size; 'waves' grows all pieces of
-    all repetitions at once by joins, with no Python.
+    engine: 'local' walks a whole repetition in one task, exactly; 'blocked' first cuts the graph in blocks of connected regions that fit a task and walks
+    each with its share of k, so that pieces are edge-disjoint at any size and only chains across a block's rim are cut; 'auto' takes the first
+    up to ``max_block_edges`` edges; 'waves' grows all pieces of all repetitions at once by joins, with no Python.
     """
     base = edges.select(F.col("src").cast("long"), F.col("dst").cast("long"), F.col("elabel").cast("int"))
     all_reps = repetitions(base, m).withColumn("rep", F.col("rep").cast("int"))
@@ -113,19 +157,26 @@ def split_graph(edges: DataFrame, k: int, order: str = "bf", m: int = 1, seed: i
         return _waves(all_reps, base.count(), k, order, seed)
     options = {"start": start, "expand": expand, "leftover": leftover, "overlap": overlap}
     total = base.count()
-    blocks = 1 if engine == "local" else max(1, -(-total // max_block_edges))
-    blocked = all_reps.withColumn("block", F.pmod(F.xxhash64("src", "rep"), F.lit(blocks)))
-    return _in_tasks(blocked, k, total, ["rep", "block"], order, seed, options)
+    if engine == "local" or (engine == "auto" and total <= max_block_edges):
+        blocked = all_reps.withColumns({"block": F.lit(0), "share": F.lit(k)})
+    else:
+        blocked = _blocks(settled(all_reps), k, total, max_block_edges, seed)
+    return _in_tasks(blocked, order, seed, options)
 
 
 def _waves(edges: DataFrame, total: int, k: int, order: str, seed: int) -> DataFrame:
     """All pieces grow at once: a frontier vertex claims its free edges, the piece first in hash order wins an edge, budgets cut by row number."""
     budget = max(1, -(-total // k))
     free = settled(edges.select("rep", "src", "dst", "elabel", F.xxhash64("src", "dst", "elabel").alias("e")))
-    done, wave, born = None, 0, 0
+    done, wave, born = [], 0, 0
     while not free.isEmpty():
-        v = free.select("rep", F.explode(F.array("src", "dst")).alias("v")).distinct()
-        pick = Window.partitionBy("rep").orderBy(F.md5(F.concat_ws("|", F.lit(seed + born), "rep", "v")), "v")
+        v = settled(free.select("rep", F.explode(F.array("src", "dst")).alias("v")).distinct().withColumn("h", F.md5(F.concat_ws("|", F.lit(seed + born), "rep", "v"))))
+        # the first k in hash order of a repetition: some 4 k of them stand below a bound on the hash, so that no task sorts all vertices
+        least = v.groupBy("rep").agg(F.count("*").alias("n")).agg(F.min("n")).first()[0]
+        few = v.where(F.conv(F.substring("h", 1, 7), 16, 10).cast("long") < int(min(1.0, (4 * k + 100) / least) * (1 << 28)))
+        if least > 4 * k + 100 and few.groupBy("rep").count().where(F.col("count") >= k).count() == v.select("rep").distinct().count():
+            v = few
+        pick = Window.partitionBy("rep").orderBy("h", "v")
         front = settled(v.withColumn("t", F.row_number().over(pick)).where(F.col("t") <= k).select("rep", "v", (F.col("t") + F.lit(born)).cast("long").alias("gid"), F.lit(0).cast("long").alias("have")))
         while not front.isEmpty():
             wave += 1
@@ -138,7 +189,7 @@ def _waves(edges: DataFrame, total: int, k: int, order: str, seed: int) -> DataF
             if taken.isEmpty():
                 break
             got = free.join(taken.select("rep", "e", "gid", "ord"), ["rep", "e"]).select("rep", "gid", "ord", "src", "dst", "elabel")
-            done = settled(got if done is None else done.union(got))
+            done.append(settled(got))
             free = settled(free.join(taken, ["rep", "e"], "left_anti"))
             size = taken.groupBy("rep", "gid").agg(F.max("ord").alias("have"), F.max_by("far", "ord").alias("newest"))
             if order == "df":  # only the newest vertex goes on
@@ -146,11 +197,15 @@ def _waves(edges: DataFrame, total: int, k: int, order: str, seed: int) -> DataF
             else:
                 front = settled(taken.select("rep", "gid", F.col("far").alias("v")).distinct().join(size.where(F.col("have") < budget), ["rep", "gid"]).select("rep", "v", "gid", "have"))
         born += k
-    return done
+    out = done[0]
+    for part in done[1:]:
+        out = out.union(part)
+    return out
 
 
 def _label_propagation(edges: DataFrame, total: int, k: int, seed: int, rounds: int = 4) -> DataFrame:
-    """Vertices take their neighbours' most frequent label; pieces over capacity deal their rest out by hash."""
+    """Vertices take their neighbours' most frequent label; an edge goes to its source's piece while that has room, and the rest fill
+    the room that other pieces have left, so no piece is above its share rounded up."""
     cap = max(1, -(-total // k))
     both = edges.select("rep", F.col("src").alias("v"), F.col("dst").alias("n")).union(edges.select("rep", "dst", "src"))
     label = both.select("rep", "v").distinct().withColumn("lab", F.pmod(F.xxhash64("v", "rep", F.lit(seed)), F.lit(k)))
@@ -159,16 +214,32 @@ def _label_propagation(edges: DataFrame, total: int, k: int, seed: int, rounds:
         label = settled(votes.groupBy("rep", "v").agg(F.max_by("lab", F.struct("c", -F.col("lab"))).alias("lab")))
     put = edges.join(label.withColumnRenamed("v", "src"), ["rep", "src"])
     rank = F.row_number().over(Window.partitionBy("rep", "lab").orderBy(hash_order("src", "dst", "elabel", seed=seed), "src", "dst", "elabel"))
-    spread = F.pmod(F.xxhash64("src", "dst", "elabel"), F.lit(k))
-    return put.withColumn("ord", rank.cast("long")).select("rep", F.when(F.col("ord") <= cap, F.col("lab")).otherwise(spread).alias("gid"), "ord", "src", "dst", "elabel")
-
-
-def mine_by_partition(edges: DataFrame, k: int, m: int, support: int, order: str = "bf", seed: int = 0, engine: str = "local", max_edges: int = 2, directed: bool = True, strategy: str = "grow", max_embeddings: int | None = None, **options) -> DataFrame:
+    put = settled(put.withColumn("ord", rank.cast("long")))
+    # k rows a repetition: how many rows each piece has too many, and where its room begins among all room
+    reps = edges.select("rep").distinct()
+    pieces = reps.select("rep", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(k - 1).cast("long"))).alias("lab")).join(put.groupBy("rep", F.col("lab").cast("long").alias("lab")).agg(F.count("*").alias("n")), ["rep", "lab"], "left").fillna(0, ["n"])
+    w = Window.partitionBy("rep").orderBy("lab")
+    over, room = F.greatest(F.col("n") - cap, F.lit(0)), F.greatest(F.lit(cap) - F.col("n"), F.lit(0))
+    pieces = settled(pieces.select("rep", "lab", "n", room.alias("room"), (F.sum(over).over(w) - over).alias("over_before"), (F.sum(room).over(w) - room).alias("room_before")))
+    late = put.where(F.col("ord") > cap).join(pieces.select("rep", "lab", "over_before"), ["rep", "lab"]).withColumn("slot", F.col("over_before") + F.col("ord") - cap - 1)
+    slots = pieces.where("room > 0").select("rep", F.col("lab").alias("gid"), F.explode(F.sequence(F.col("room_before"), F.col("room_before") + F.col("room") - 1)).alias("slot"), "n", "room_before")
+    moved = late.join(slots, ["rep", "slot"]).select("rep", "gid", (F.col("n") + F.col("slot") - F.col("room_before") + 1).alias("ord"), "src", "dst", "elabel")
+    return put.where(F.col("ord") <= cap).select("rep", F.col("lab").cast("long").alias("gid"), "ord", "src", "dst", "elabel").union(moved)
+
+
+def mine_by_partition(edges: DataFrame, k: int, m: int, support: int, order: str = "bf", seed: int = 0, engine: str = "auto", max_edges: int = 2, directed: bool = True, strategy: str = "grow", max_embeddings: int | None = None, **options) -> DataFrame:
     """code, nv, ne, support_max, reps_found, truncated: the union over m repetitions of what is frequent among the pieces."""
     pieces = settled(split_graph(edges, k, order, m, seed, engine, **options))
     found = frequent_subgraphs(pieces, support, max_edges, gid=["gid"], by=["rep"], directed=directed, strategy=strategy, max_embeddings=max_embeddings)
     return merge_repetitions(found)
 
 
+def recall_curve(edges: DataFrame, truth: set[str], k: int, m: int, support: int, order: str = "bf", seed: int = 0, max_edges: int = 3) -> list[tuple[int, float]]:
+    """(repetitions, recall of the patterns in ``truth``) for 1 to m repetitions of one run: what a repetition misses another may find."""
+    pieces = settled(split_graph(edges, k, order, m, seed))
+    found = frequent_subgraphs(pieces, support, max_edges, gid=["gid"], by=["rep"]).select("rep", "code").collect()
+    return [(n, len(truth & {r.code for r in found if r.rep < n}) / max(1, len(truth))) for n in range(1, m + 1)]
+
+
 def merge_repetitions(found: DataFrame) -> DataFrame:
     return found.groupBy("code", "nv", "ne").agg(F.max("support").alias("support_max"), F.count("*").alias("reps_found"), F.bool_or("truncated").alias("truncated"))

@@ -6,7 +6,7 @@ import itertools
 import math
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lanemine.operators import growth
@@ -80,36 +80,71 @@ def set_cover_value(cover: DataFrame, graph_class: DataFrame) -> DataFrame:
     return held.select("code", F.round((F.col("p") + F.lit(neg) - F.col("q")) / F.lit(max(1, pos + neg)), 6).alias("value"))
 
 
-def edit_cost(p: str, q: str) -> int:
-    """Least number of differing edges (label changes count one) between two patterns of as many vertices, over all matchings."""
+def edit_cost(p: str, q: str, limit: int | None = None) -> int:
+    """Least number of differing edges (label changes count one) between two patterns of as many vertices, over all matchings; more than
+    ``limit`` is only known to be more. Vertices are matched one by one, and a partial matching that already costs as much as the best is left."""
     a, b = parse(p), parse(q)
     n = 1 + max(max(s, d) for s, d, _ in a)
     if n != 1 + max(max(s, d) for s, d, _ in b):
         return len(a) + len(b)
-    best, have = len(a) + len(b), {}
+    have: dict[tuple[int, int], list[int]] = {}
     for s, d, x in b:
         have.setdefault((s, d), []).append(x)
-    for m in itertools.permutations(range(n)):
-        left, cost = {k: list(v) for k, v in have.items()}, 0
-        for s, d, x in a:
-            spot = left.get((m[s], m[d]))
-            if not spot:
-                cost += 1
-            elif x in spot:
-                spot.remove(x)
-            else:
-                spot.pop()
-                cost += 1
-        best = min(best, cost + max(0, len(b) - len(a)))
+    weight = [sum(v in (s, d) for s, d, _ in a) for v in range(n)]
+    order = sorted(range(n), key=lambda v: -weight[v])
+    closing = [[e for e in a if v in e[:2] and set(e[:2]) <= set(order[: i + 1])] for i, v in enumerate(order)]
+    extra = max(0, len(b) - len(a))
+    best = len(a) + len(b) if limit is None else min(len(a) + len(b), limit + 1)
+
+    def go(i: int, at: dict[int, int], cost: int) -> None:
+        nonlocal best
+        if cost + extra >= best:
+            return
+        if i == n:
+            best = cost + extra
+            return
+        for w in range(n):
+            if w in at.values():
+                continue
+            at[order[i]] = w
+            pairs: dict[tuple[int, int], list[int]] = {}
+            for s, d, x in closing[i]:
+                pairs.setdefault((at[s], at[d]), []).append(x)
+            step = 0
+            for pair, labels in pairs.items():
+                there = list(have.get(pair, []))
+                same = sum(1 for x in labels if x in there and not there.remove(x))
+                step += len(labels) - same  # a change of label or an edge that is not there
+            go(i + 1, at, cost + step)
+            del at[order[i]]
+
+    go(0, {}, 0)
     return best
 
 
-def beam_substructures(edges: DataFrame, evaluator: str = "size", beam: int = 4, n_best: int = 3, max_size: int = 6, overlap: bool = False, rank: str = "value", threshold: float = 0.0, graph_class: DataFrame | None = None, stats: GraphStats | None = None, engine: str = "task", keep_instances: bool = False):
-    """code, nv, ne, instances, value, rank, bound: the n best substructures.
+def _inexact_counts(emb: DataFrame, counts: dict[str, int], most: int, top: int, overlap: bool, engine: str) -> dict[str, int]:
+    """Instances of each pattern or of any within ``most`` edits, none sharing a vertex unless ``overlap``. The sum over alike patterns bounds this from
+    above; the ``top`` patterns by that bound are counted, the others keep the number of their own instances."""
+    alike = {c: [d for d in counts if d == c or edit_cost(c, d, most) <= most] for c in counts}
+    bound = {c: sum(counts[d] for d in ds) for c, ds in alike.items()}
+    leaders = sorted(counts, key=lambda c: (-bound[c], c))[:top]
+    if overlap:
+        return counts | {c: bound[c] for c in leaders}
+    spark = emb.sparkSession
+    table = spark.createDataFrame([(c, d) for c in leaders for d in alike[c]], "leader string, code string")
+    merged = emb.join(table, "code").select(F.col("leader").alias("code"), "eids", "vids")
+    got = disjoint_instances(merged, "vertices", engine).groupBy("code").agg(F.count("*").alias("n")).collect()
+    return counts | {r.code: r.n for r in got}
+
+
+def beam_substructures(edges: DataFrame, evaluator: str = "size", beam: int = 4, n_best: int = 3, max_size: int | None = 6, overlap: bool = False, rank: str = "value", threshold: float = 0.0, graph_class: DataFrame | None = None, stats: GraphStats | None = None, engine: str = "auto", keep_instances: bool = False, max_embeddings: int | None = None, exact_mdl: bool = False):
+    """code, nv, ne, instances, value, rank, bound, truncated: the n best substructures.
 
     Starts from single edges; each round extends the instances of the beam's patterns by an edge, groups them by pattern, counts instances that don't
     share a vertex (all, with ``overlap``), scores, and keeps the ``beam`` best. threshold > 0 merges patterns whose edit cost is at most that share of
-    their size (inexact match). evaluator: mdl, size, or set_cover (edges then carry gid, and graph_class says which are positive). Only the pattern table reaches the driver.
+    their size (inexact match). evaluator: mdl, size, or set_cover (edges then carry gid, and graph_class says which are positive). max_size None: while a pattern has two instances.
+    ``max_embeddings`` bounds the embeddings of a pattern that are grown further, the first in hash order, and says ``truncated`` for what grows from them. With
+    ``exact_mdl`` the beam's patterns are scored by the graph that is really rewritten with their instances. Only the pattern table reaches the driver.
     """
     scope = ["gid"] if evaluator == "set_cover" else []
     edges = settled(growth.with_ids(edges.where("src <> dst"), scope).dropDuplicates([*scope, "eid"]))
@@ -117,7 +152,8 @@ def beam_substructures(edges: DataFrame, evaluator: str = "size", beam: int = 4,
     adj, emb = growth.adjacency(edges, scope), growth.seed(edges, scope)
     best: dict[str, tuple] = {}
     parts: list[DataFrame] = []
-    for size in range(1, max_size + 1):
+    cut = False
+    for size in itertools.count(1) if max_size is None else range(1, max_size + 1):
         emb = settled(with_codes(emb if size == 1 else growth.extend(emb, adj, scope)))
         if overlap or evaluator == "set_cover":
             chosen = emb.select("code", "eids", "vids")
@@ -127,25 +163,34 @@ def beam_substructures(edges: DataFrame, evaluator: str = "size", beam: int = 4,
         if not counts:
             break
         if threshold:
-            counts = {c: sum(n for d, n in counts.items() if d == c or edit_cost(c, d) <= threshold * size) for c in counts}
+            counts = _inexact_counts(emb, counts, int(threshold * size), 4 * max(beam, n_best), overlap or evaluator == "set_cover", engine)
         if evaluator == "set_cover":
             values = {r.code: r.value for r in set_cover_value(emb, graph_class).collect()}
         else:
             nv = {c: 1 + max(max(s, d) for s, d, _ in parse(c)) for c in counts}
             values = {c: size_value(g, nv[c], size, n) if evaluator == "size" else mdl_value(g, c, n) for c, n in counts.items()}
+        if exact_mdl and evaluator == "mdl":
+            for c in sorted(counts, key=lambda c: -values[c])[: max(beam, n_best)]:
+                values[c] = mdl_value(g, c, counts[c], rewritten_stats(edges, chosen.where(F.col("code") == c), g))
         scored = sorted(((values[c], n, c) for c, n in counts.items()), key=(lambda x: (-x[0], x[2])) if rank == "value" else (lambda x: (-x[1], x[2])))
         for value, n, c in scored[: max(beam, n_best)]:
-            best[c] = (value, n, size)
+            best[c] = (value, n, size, cut)
         keep = [c for _, n, c in scored[:beam] if n > 1]
         if keep_instances:
             parts.append(chosen.where(F.col("code").isin([c for _, _, c in scored[: max(beam, n_best)]])))
         if not keep:
             break
-        emb = emb.where(F.col("code").isin(keep)).select(*scope, "eids", "vids", "shape")
+        emb = emb.where(F.col("code").isin(keep))
+        if max_embeddings:
+            w = Window.partitionBy("code").orderBy(F.xxhash64("eids"), "eids")
+            emb = settled(emb.withColumn("k", F.row_number().over(w)).where(F.col("k") <= max_embeddings + 1))
+            cut = cut or not emb.where(F.col("k") > max_embeddings).isEmpty()
+            emb = emb.where(F.col("k") <= max_embeddings)
+        emb = emb.select(*scope, "eids", "vids", "shape")
     order = sorted(best.items(), key=(lambda x: (-x[1][0], x[0])) if rank == "value" else (lambda x: (-x[1][1], x[0])))[:n_best]
     nv_of = {c: 1 + max(max(s, d) for s, d, _ in parse(c)) for c, _ in order}
-    rows = [(c, nv_of[c], e, n, round(v, 6), i + 1, g.vertices // nv_of[c]) for i, (c, (v, n, e)) in enumerate(order)]
-    out = edges.sparkSession.createDataFrame(rows, "code string, nv int, ne int, instances long, value double, rank int, bound int")
+    rows = [(c, nv_of[c], e, n, round(v, 6), i + 1, g.vertices // nv_of[c], cut) for i, (c, (v, n, e, cut)) in enumerate(order)]
+    out = edges.sparkSession.createDataFrame(rows, "code string, nv int, ne int, instances long, value double, rank int, bound int, truncated boolean")
     if not keep_instances:
         return out
     found = parts[0]
@@ -166,6 +211,13 @@ def compress(edges: DataFrame, instances: DataFrame) -> DataFrame:
     return kept.select(F.coalesce("src_new", "src").alias("src"), F.coalesce("dst_new", "dst").alias("dst"), "elabel").where("src <> dst")
 
 
+def rewritten_stats(edges: DataFrame, instances: DataFrame, g: GraphStats) -> GraphStats:
+    """The terms of the graph with a pattern's instances replaced: two vertex labels, isolated vertices counted."""
+    rest = graph_stats(compress(edges, instances))
+    gone = instances.agg(F.coalesce(F.sum(F.size("vids") - 1), F.lit(0))).first()[0]
+    return GraphStats(g.vertices - gone, rest.edges, g.elabels, 2, rest.rows, rest.parallel, rest.ones)
+
+
 def compress_passes(edges: DataFrame, passes: int = 2, **options) -> DataFrame:
     """pass, code, ne, instances, value, edges_before, edges_after: find the best, compress with it, look again."""
     rows = []

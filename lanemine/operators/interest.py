@@ -6,9 +6,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
-def compact_only(instances: DataFrame, places: DataFrame, vertex_cols: list[str], max_miles: int) -> DataFrame:
-    """Instances (columns of vertex ids) whose vertices all lie within max_miles of each other on the grid metric; bounding ranges are enough to drop most."""
+def compact_only(instances: DataFrame, places: DataFrame, vertex_cols: list[str], max_miles: int | None, time_cols: list[str] = (), max_days: int | None = None) -> DataFrame:
+    """Instances (columns of vertex ids) whose vertices all lie within max_miles of each other on the grid metric, and whose dates in ``time_cols`` lie within max_days.
+
+    Nearness in time costs no join, so it is asked first."""
     out = instances
+    if max_days is not None and time_cols:
+        dates = [F.col(c) for c in time_cols]
+        last, first = (F.greatest(*dates), F.least(*dates)) if len(dates) > 1 else (dates[0], dates[0])
+        out = out.where(F.datediff(last, first) <= max_days)
+    if max_miles is None:
+        return out
     for c in vertex_cols:
         out = out.join(places.select(F.col("vid").alias(c), F.col("lat10").alias(f"{c}_lat"), F.col("lon10").alias(f"{c}_lon")), c)
     for i, a in enumerate(vertex_cols):

@@ -30,13 +30,49 @@ def _listed(ids, k: int):
     return F.flatten(F.transform(ids, lambda x, i: F.transform(_listed(F.slice(ids, i + 2, F.size(ids)), k - 1), lambda s: F.concat(F.array(x), s))))
 
 
-def apriori(rows: DataFrame, min_support: float, max_len: int | None = 3) -> DataFrame:
-    """items, support: sets that at least that share of rows holds. rows: items (sorted). None: until a level is empty. Up to 32,767 frequent items.
+def joined_candidates(level: list[tuple[int, ...]]) -> list[tuple[int, ...]]:
+    """Sets of one item more whose every subset of one item less is in ``level`` (sorted tuples)."""
+    known, by_head, out = set(level), {}, []
+    for s in sorted(level):
+        by_head.setdefault(s[:-1], []).append(s[-1])
+    for head, tails in by_head.items():
+        for i, x in enumerate(tails):
+            for y in tails[i + 1 :]:
+                new = (*head, x, y)
+                if all(new[:j] + new[j + 1 :] in known for j in range(len(new))):
+                    out.append(new)
+    return out
+
+
+#: Up to so many candidates, a level is counted as columns of one aggregate without a shuffle of sets.
+COUNTED_AT_ONCE = 400
+_WORD = 62
+
+
+def _counts_by_mask(kept: DataFrame, words: int, sets: list[tuple[int, ...]]) -> list[int]:
+    """How many rows hold each set, by bit masks over the items, a hundred sets an aggregate."""
+    out: list[int] = []
+    for k in range(0, len(sets), 100):
+        tests = []
+        for items in sets[k : k + 100]:
+            test = F.lit(True)
+            for w in range(words):
+                bits = sum(1 << (i % _WORD) for i in items if i // _WORD == w)
+                if bits:
+                    test &= F.col(f"m{w}").bitwiseAND(F.lit(bits)) == bits
+            tests.append(F.count_if(test))
+        out += list(kept.agg(*[t.alias(f"c{j}") for j, t in enumerate(tests)]).first())
+    return out
+
+
+def apriori(rows: DataFrame, min_support: float, max_len: int | None = None) -> DataFrame:
+    """items, support: sets that at least that share of rows holds. rows: items (sorted). None: until a level is empty.
 
-    Frequent items are numbered; level k counts the k-subsets of each row, made inside the row and packed in a long (kept as an array beyond four items), so a level is one
-    hash aggregate with map-side sums and no self-join. From level 3 on, sets whose first or last k - 1 items are infrequent are dropped before counting.
+    Frequent items are numbered. Pairs, and levels of very many candidates, are counted as subsets made inside the row and packed in a long (kept as
+    an array beyond four items or 32,767 frequent items): one hash aggregate with map-side sums and no self-join. From level 3 on, candidates are joined from the level
+    below (the pattern table) and, up to ``COUNTED_AT_ONCE``, counted by bit masks in one aggregate that shuffles a row a task.
     """
-    rows = settled(rows.select("items"))  # three passes read it; the view behind it is several joins
+    rows = settled(rows.select("items"))  # several passes read it; the view behind it is several joins
     n = rows.count()
     least = int(-(-round(min_support * n, 9) // 1))
     one = rows.select(F.explode("items").alias("i")).groupBy("i").agg(F.count("*").alias("support")).where(F.col("support") >= least)
@@ -45,28 +81,37 @@ def apriori(rows: DataFrame, min_support: float, max_len: int | None = 3) -> Dat
     out = spark.createDataFrame([([i], s) for i, s in known], "items array<string>, support long")
     if len(known) < 2:
         return out
-    names = F.array(*[F.lit(i) for i, _ in known])
+    label = [i for i, _ in known]
+    names = F.array(*[F.lit(i) for i in label])
     kept = rows.select(F.filter(F.transform("items", lambda x: F.array_position(names, x)), lambda p: p > 0).alias("ids"))
-    before, k = None, 1
-    while max_len is None or k < max_len:
+    words, fits = -(-len(label) // _WORD), len(label) < 1 << _BITS
+    masked = None
+    level: list[tuple[int, ...]] = [(i,) for i in range(len(label))]
+    k = 1
+    while level and (max_len is None or k < max_len):
         k += 1
-        packed = k <= _PACKED
-        sets = kept.where(F.size("ids") >= k).select(F.explode(_packed(F.col("ids"), k) if packed else _listed(F.col("ids"), k)).alias("set"))
-        if before is not None:
-            low = (1 << _BITS * min(k - 1, _PACKED)) - 1
-            for part in (F.shiftright("set", _BITS), F.col("set").bitwiseAND(F.lit(low))) if packed else (F.slice("set", 1, k - 1), F.slice("set", 2, k - 1)):
-                sets = sets.withColumn("part", part).join(before.withColumnRenamed("set", "part"), "part", "left_semi").drop("part")
-        level = sets.groupBy("set").agg(F.count("*").alias("support")).where(F.col("support") >= least)
-        level = settled(level)  # itemsets: small, and read by the next level and by every use of the result
-        if level.isEmpty():
+        wanted = joined_candidates(level) if k > 2 else None
+        if wanted is not None and len(wanted) <= COUNTED_AT_ONCE:
+            if not wanted:
+                break
+            if masked is None:
+                bit = lambda w: F.aggregate("ids", F.lit(0).cast("long"), lambda a, p: a.bitwiseOR(F.when(F.floor((p - 1) / _WORD) == w, F.expr("1L") * F.pow(F.lit(2.0), (p - 1) % _WORD).cast("long")).otherwise(F.lit(0).cast("long"))))
+                masked = settled(kept.select(*[bit(w).alias(f"m{w}") for w in range(words)]))
+            found = [(s, c) for s, c in zip(wanted, _counts_by_mask(masked, words, wanted), strict=True) if c >= least]
+        else:
+            packed = k <= _PACKED and fits
+            sets = kept.where(F.size("ids") >= k).select(F.explode(_packed(F.col("ids"), k) if packed else _listed(F.col("ids"), k)).alias("set"))
+            counted = sets.groupBy("set").agg(F.count("*").alias("support")).where(F.col("support") >= least)
+            at = F.array(*[F.shiftright("set", _BITS * j).bitwiseAND(F.lit((1 << _BITS) - 1)).cast("int") for j in range(k - 1, -1, -1)]) if packed else F.col("set")
+            found = [(tuple(p - 1 for p in r.items_), r.support) for r in counted.select(at.alias("items_"), "support").collect()]
+        if not found:
             break
-        at = F.array(*[F.shiftright("set", _BITS * j).bitwiseAND(F.lit((1 << _BITS) - 1)).cast("int") for j in range(k - 1, -1, -1)]) if packed else F.col("set")
-        out = out.union(level.select(F.transform(at, lambda p: F.element_at(names, p.cast("int"))), "support"))
-        before = level.select((at.cast("array<bigint>") if k >= _PACKED else F.col("set")).alias("set"))
+        out = out.union(spark.createDataFrame([([label[i] for i in s], c) for s, c in found], "items array<string>, support long"))
+        level = [s for s, _ in found]
     return out
 
 
-def fp_itemsets(rows: DataFrame, min_support: float, max_len: int | None = 3) -> DataFrame:
+def fp_itemsets(rows: DataFrame, min_support: float, max_len: int | None = None) -> DataFrame:
     """The same sets from the library's FP-growth."""
     from pyspark.ml.fpm import FPGrowth
 

@@ -5,11 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.plans import methods, streamed, surface, workloads
+from lanemine.plans import checks, methods, streamed, surface, workloads
 
 
 def entries() -> dict:
-    return methods.Q | surface.Q | streamed.Q | {f"workload_{name}": (fn, None) for name, fn in workloads.WORKLOADS.items()}
+    return methods.Q | checks.Q | surface.Q | streamed.Q | {f"workload_{name}": (fn, workloads.SQL.get(name)) for name, fn in workloads.WORKLOADS.items()}
 
 
 def queries() -> dict:

@@ -54,6 +54,10 @@ _put("network_profile_six_months", lambda s, d: network.network_profile(six_mont
 _DEG = """, o AS (SELECT src AS v, {m_out} AS k FROM od GROUP BY src), i AS (SELECT dst AS v, {m_in} AS k FROM od GROUP BY dst)
 SELECT 'out' AS side, count(*) AS vertices, min(k) AS min_degree, max(k) AS max_degree, round(CAST(sum(k) AS DOUBLE) / count(*), 6) AS avg_degree FROM o UNION ALL SELECT 'in', count(*), min(k), max(k), round(CAST(sum(k) AS DOUBLE) / count(*), 6) FROM i"""
 _put("degree_stats_pairs", lambda s, d: network.degree_stats(od_transactions(s, d)), f"WITH {OD_SQL}" + _DEG.format(m_out="count(DISTINCT dst)", m_in="count(DISTINCT src)"))
+def six_month_degrees() -> str:
+    return f"WITH {OD6_SQL}" + _DEG.format(m_out="count(DISTINCT dst)", m_in="count(DISTINCT src)").replace("FROM od GROUP", "FROM od6 GROUP")
+
+
 _put("degree_stats_transactions", lambda s, d: network.degree_stats(od_transactions(s, d), "transactions"), f"WITH {OD_SQL}" + _DEG.format(m_out="count(*)", m_in="count(*)"))
 _put("vertices_roles", lambda s, d: network.vertices(od_transactions(s, d)), f"WITH {OD_SQL}, v AS (SELECT src AS vid, olat10 AS lat10, olon10 AS lon10, true AS o, false AS d FROM od UNION ALL SELECT dst, dlat10, dlon10, false, true FROM od) SELECT vid, lat10, lon10, bool_or(o) AS is_origin, bool_or(d) AS is_dest FROM v GROUP BY ALL")
 _put("coalesce_points", lambda s, d: network.network_profile(network.coalesce_points(od_transactions(s, d), 10)), f"WITH {OD_SQL}, c AS (SELECT CAST(floor(olat10 / 10.0) AS BIGINT) * 100000 + CAST(floor(olon10 / 10.0) AS BIGINT) * 10 + 2000 AS src, CAST(floor(dlat10 / 10.0) AS BIGINT) * 100000 + CAST(floor(dlon10 / 10.0) AS BIGINT) * 10 + 2000 AS dst FROM od)" + _PROFILE.format(t="c"))
@@ -100,7 +104,7 @@ _put("daily_edge_counts", lambda s, d: temporal.day_graphs(city_edges(s, d)).gro
 _put("day_expansion_total", lambda s, d: temporal.daily_edges(city_edges(s, d)).agg(F.count("*").alias("row_count")), f"WITH {E6_SQL} SELECT CAST(sum(delivery - pickup + 1) AS BIGINT) AS row_count FROM e6")
 _put("weekly_edge_counts", lambda s, d: temporal.day_graphs(city_edges(s, d), "week").groupBy("day").agg(F.count("*").alias("edges")), f"WITH {CITY_DAY_SQL.replace('SELECT DISTINCT CAST(unnest(generate_series(CAST(pickup AS TIMESTAMP), CAST(delivery AS TIMESTAMP), INTERVAL 1 DAY)) AS DATE) AS day, src, dst, elabel FROM e6', 'SELECT DISTINCT CAST(date_trunc($$week$$, x) AS DATE) AS day, src, dst, elabel FROM (SELECT unnest(generate_series(CAST(pickup AS TIMESTAMP), CAST(delivery AS TIMESTAMP), INTERVAL 1 DAY)) AS x, src, dst, elabel FROM e6)')} SELECT day, count(*) AS edges FROM day_e GROUP BY day")
 _put("window_edges_7", lambda s, d: temporal.window_edges(nation_edges(s, d), 7, 7).select("day", "src", "dst", "elabel").distinct().groupBy("day").agg(F.count("*").alias("edges")), f"WITH {NAT_SQL}, n AS (SELECT src, dst, elabel, CAST(pickup - DATE '1970-01-01' AS BIGINT) AS p, CAST(delivery - DATE '1970-01-01' AS BIGINT) AS q FROM nat), w AS (SELECT DISTINCT unnest(generate_series(CAST(ceil((p - 6) / 7.0) AS BIGINT) * 7, CAST(floor(q / 7.0) AS BIGINT) * 7, 7)) AS w, src, dst, elabel FROM n) SELECT CAST(DATE '1970-01-01' + CAST(w AS INTEGER) AS DATE) AS day, count(*) AS edges FROM w GROUP BY w")
-_put("day_filter_200", lambda s, d: temporal.filter_days(temporal.day_graphs(city_edges(s, d)), 120).groupBy("day").agg(F.count("*").alias("edges")), f"WITH {CITY_DAY_SQL}, n AS (SELECT day, count(DISTINCT v) AS k FROM (SELECT day, src AS v FROM day_e UNION ALL SELECT day, dst FROM day_e) GROUP BY day) SELECT day, count(*) AS edges FROM day_e JOIN n USING (day) WHERE k < 120 GROUP BY day")
+_put("day_filter_200", lambda s, d: temporal.filter_days(temporal.day_graphs(city_edges(s, d)), 200).groupBy("day").agg(F.count("*").alias("edges")), f"WITH {CITY_DAY_SQL}, n AS (SELECT day, count(DISTINCT v) AS k FROM (SELECT day, src AS v FROM day_e UNION ALL SELECT day, dst FROM day_e) GROUP BY day) SELECT day, count(*) AS edges FROM day_e JOIN n USING (day) WHERE k < 200 GROUP BY day")
 
 
 def _day_components_sql(tail: str) -> str:
@@ -114,7 +118,7 @@ SELECT count(*) AS transactions, round(CAST(sum(ne) AS DOUBLE) / count(*), 6) AS
 count(*) FILTER (WHERE ne >= 1 AND ne < 10) AS edges_1_10, count(*) FILTER (WHERE ne >= 10 AND ne < 100) AS edges_10_100, count(*) FILTER (WHERE ne >= 100 AND ne < 1000) AS edges_100_1000, count(*) FILTER (WHERE ne >= 1000 AND ne < 2000) AS edges_1000_2000, count(*) FILTER (WHERE ne >= 2000 AND ne < 5000) AS edges_2000_5000,
 (SELECT count(DISTINCT elabel) FROM {t}) AS edge_labels, (SELECT count(DISTINCT x) FROM (SELECT src AS x FROM {t} UNION SELECT dst FROM {t})) AS vertex_labels FROM e JOIN v USING ({g})"""
 _put("transaction_summary_all", lambda s, d: temporal.transaction_summary(temporal.day_pieces(temporal.day_graphs(city_edges(s, d))), ["day", "comp"]), _day_components_sql(_SUMMARY.format(g="day, comp", t="p")))
-_put("transaction_summary_limited", lambda s, d: temporal.transaction_summary(temporal.filter_days(temporal.day_graphs(city_edges(s, d)), 120), ["day"]), f"WITH {CITY_DAY_SQL}, n AS (SELECT day, count(DISTINCT v) AS k FROM (SELECT day, src AS v FROM day_e UNION ALL SELECT day, dst FROM day_e) GROUP BY day), p AS (SELECT day_e.* FROM day_e JOIN n USING (day) WHERE k < 120)" + _SUMMARY.format(g="day", t="p"))
+_put("transaction_summary_limited", lambda s, d: temporal.transaction_summary(temporal.filter_days(temporal.day_graphs(city_edges(s, d)), 200), ["day"]), f"WITH {CITY_DAY_SQL}, n AS (SELECT day, count(DISTINCT v) AS k FROM (SELECT day, src AS v FROM day_e UNION ALL SELECT day, dst FROM day_e) GROUP BY day), p AS (SELECT day_e.* FROM day_e JOIN n USING (day) WHERE k < 200)" + _SUMMARY.format(g="day", t="p"))
 _put("size_classes", lambda s, d: temporal.transaction_summary(temporal.day_graphs(nation_edges(s, d)), ["day"]), f"WITH {DAY_SQL}" + _SUMMARY.format(g="day", t="day_e"))
 
 # --- frequent subgraphs -------------------------------------------------------------------------------------------
@@ -177,14 +181,8 @@ _put("two_edge_support", _two_edge_kinds, _TWO_SQL)
 _put("triangle_support", lambda s, d: shapes.cycles(simple(nation_edges(s, d)), 3).agg(F.count("*").alias("triangles")), f"WITH {NAT_SQL}, l AS (SELECT DISTINCT src, dst FROM dn) SELECT count(*) AS triangles FROM l a JOIN l b ON a.dst = b.src JOIN l c ON b.dst = c.src AND c.dst = a.src WHERE a.src < b.src AND a.src < c.src")
 _put("path2_support", lambda s, d: levelwise.pattern_instances(simple(city_edges(s, d)).withColumn("gid", F.lit(0)), "0-1-0;1-2-1").agg(F.count("*").alias("instances")), f"WITH {E6_SQL} SELECT count(*) AS instances FROM d6 a JOIN d6 b ON a.dst = b.src AND b.dst <> a.src WHERE a.elabel = 0 AND b.elabel = 1")
 _put("star2_support", lambda s, d: shapes.star_embeddings(simple(city_edges(s, d)), 2), f"WITH {E6_SQL}, k AS (SELECT src, elabel, count(*) AS n FROM d6 GROUP BY src, elabel) SELECT elabel, CAST(sum(n * (n - 1) // 2) AS BIGINT) AS embeddings FROM k WHERE n >= 2 GROUP BY elabel")
-_put("frequent_subgraphs_grow", _mined(2, 8))
-_put("frequent_subgraphs_join", _mined(2, 8, strategy="join"))
-_put("frequent_subgraphs_undirected", _mined(2, 8, directed=False))
 _put("frequent_subgraphs_location", lambda s, d: levelwise.frequent_subgraphs(temporal.day_graphs(nation_edges(s, d)), 10, 2, ["day"], vertex_label="location").select("code", "ne", "support"), f"WITH {_LANES_SQL.replace(_LANE, 'src || $$-$$ || dst || $$-$$ || elabel')}, {_PAIR} SELECT lane AS code, 1 AS ne, count(*) AS support FROM k GROUP BY lane UNION ALL SELECT x || ';' || y, 2, support FROM fp")
 _put("frequent_subgraphs_budget", _mined(2, 8, max_embeddings=50))
-_put("maximal_patterns", lambda s, d: levelwise.maximal_only(_mined(2, 8)(s, d)))
-_put("closed_patterns", lambda s, d: levelwise.closed_only(_mined(2, 8)(s, d)))
-_put("pattern_summary", lambda s, d: levelwise.pattern_summary(_mined(2, 8)(s, d)))
 
 
 def _pattern_text(s, d):
@@ -224,10 +222,12 @@ def _split_check(order: str, engine: str = "local", edges=None, **options):
         k, total = 20, e.count()
         pieces = settled(partition.split_graph(e, k, order, 2, engine=engine, **options))
         size = pieces.groupBy("rep", "gid").agg(F.count("*").alias("n"))
-        if engine == "waves":
+        if engine == "waves" or order == "lpa":
             budget = F.lit(-(-total // k))
-        elif engine == "blocked" or order in ("random", "lpa"):
-            budget = F.lit(total)
+        elif order == "random":  # a hash promises no budget; six deviations of a fair deal above the mean
+            budget = F.lit(total / k + 6 * (total / k) ** 0.5)
+        elif engine == "blocked":  # shares of k are whole numbers, so a block's pieces may be half as large again
+            budget = F.lit(1.5 * total / k + 1)
         else:  # what is free over the pieces still to make, rounded up; pieces beyond k keep the last budget
             w = Window.partitionBy("rep").orderBy("gid")
             size = size.withColumn("made", F.row_number().over(w) - 1).withColumn("free", F.lit(total) - F.sum("n").over(w) + F.col("n"))
@@ -256,7 +256,6 @@ def _mine(order: str, **options):
 
 _put("mine_bf", _mine("bf"))
 _put("mine_df", _mine("df"))
-_put("mine_random", _mine("random"))
 _put("mine_lpa", _mine("lpa"))
 _put("mine_blocked", _mine("bf", engine="blocked", max_block_edges=800))
 
@@ -264,11 +263,8 @@ _put("mine_blocked", _mine("bf", engine="blocked", max_block_edges=800))
 def _planted(order: str):
     def run(s, d):
         edges, truth = synth.plant(s, ["0-1-0;0-2-0;0-3-0", "0-1-1;1-2-2;2-3-1"], 30, 40, 7)
-        rows = []
-        for m in (1, 3):
-            found = {r.code for r in partition.mine_by_partition(edges, 24, m, 10, order, max_edges=3).select("code").collect()}
-            rows.append((order, m, round(measures.planted_recall(found, set(truth)), 6)))
-        return s.createDataFrame(rows, "split string, m int, recall double")
+        curve = partition.recall_curve(edges, set(truth), 24, 4, 10, order)
+        return s.createDataFrame([(order, n, round(r, 6)) for n, r in curve], "split string, m int, recall double")
 
     return run
 
@@ -279,19 +275,19 @@ _put("planted_recall_df", _planted("df"))
 # --- compression beam miner ---------------------------------------------------------------------------------------
 
 
-def _beam(evaluator: str, n: int = 60, **options):
+def _beam(evaluator: str, n: int = 100, **options):
     def run(s, d):
-        return beam.beam_substructures(network.truncate_vertices(simple(city_edges(s, d)), n), evaluator, **({"beam": 4, "n_best": 3, "max_size": 3} | options))
+        return beam.beam_substructures(network.truncate_vertices(simple(city_edges(s, d)), n), evaluator, **({"beam": 4, "n_best": 3, "max_size": 3, "max_embeddings": 1000} | options))
 
     return run
 
 
 _put("beam_size", _beam("size"))
-_put("beam_mdl", _beam("mdl"))
+_put("beam_mdl", _beam("mdl", exact_mdl=True))
 _put("beam_frequency", _beam("size", rank="frequency", n_best=15))
 _put("beam_overlap", _beam("size", overlap=True))
 _put("beam_inexact", _beam("size", threshold=0.34))
-_put("beam_compress", lambda s, d: beam.compress_passes(network.truncate_vertices(simple(city_edges(s, d)), 60), 2, max_size=2))
+_put("beam_compress", lambda s, d: beam.compress_passes(network.truncate_vertices(simple(city_edges(s, d)), 100), 2, max_size=2))
 
 
 def _size_one_edge(s, d):
@@ -354,7 +350,7 @@ _put("event_fallout", lambda s, d: happenings.event_fallout(_events(s, d), natio
 _put("event_lift", lambda s, d: happenings.event_lift(_events(s, d), nation_edges(s, d), 2), f"{_EV}, n AS (SELECT key, count(*) AS n FROM ev GROUP BY key) SELECT fo.key, far, any_value(n) AS n, count(DISTINCT at) AS followed, round(CAST(count(DISTINCT at) AS DOUBLE) / any_value(n), 6) AS p_follow FROM fo JOIN n ON n.key = fo.key GROUP BY fo.key, far")
 _put("flow_balance", lambda s, d: happenings.flow_balance(nation_edges(s, d)), f"WITH {NAT_SQL}, x AS (SELECT src AS vertex, CAST(date_trunc('month', pickup) AS DATE) AS at, 1 AS o, 0 AS i FROM nat UNION ALL SELECT dst, CAST(date_trunc('month', pickup) AS DATE), 0, 1 FROM nat) SELECT vertex, at, CAST(sum(o) AS BIGINT) AS loads_out, CAST(sum(i) AS BIGINT) AS loads_in, CAST(sum(i) - sum(o) AS BIGINT) AS net FROM x GROUP BY vertex, at")
 _put("compact_only", lambda s, d: interest.compact_only(shapes.cycles(city_edges(s, d), 3), network.vertices(six_months(s, d)).select("vid", "lat10", "lon10"), ["v0", "v1", "v2"], 1500), f"WITH {E6_SQL}, l AS (SELECT DISTINCT src, dst FROM e6), y AS (SELECT a.src AS v0, b.src AS v1, c.src AS v2 FROM l a JOIN l b ON a.dst = b.src JOIN l c ON b.dst = c.src AND c.dst = a.src WHERE a.src < b.src AND a.src < c.src), p AS (SELECT DISTINCT src AS v, olat10 AS x, olon10 AS y FROM od6 UNION SELECT dst, dlat10, dlon10 FROM od6) SELECT v0, v1, v2 FROM y JOIN p a ON a.v = v0 JOIN p b ON b.v = v1 JOIN p c ON c.v = v2 WHERE (69 * abs(a.x - b.x) + 53 * abs(a.y - b.y)) // 10 <= 1500 AND (69 * abs(a.x - c.x) + 53 * abs(a.y - c.y)) // 10 <= 1500 AND (69 * abs(b.x - c.x) + 53 * abs(b.y - c.y)) // 10 <= 1500")
-_put("pattern_interest", lambda s, d: interest.pattern_interest(_mined(2, 8)(s, d), network.label_histogram(_pieces_by_hash(s, d)), 20))
+_put("compact_in_time", lambda s, d: interest.compact_only(dynamic.windowed_cycles(nation_edges(s, d), 3, 4, 1, 3), None, [], None, ["d0", "d1", "d2"], 3), f"WITH {NAT_SQL}, e AS (SELECT DISTINCT src, dst, pickup AS d FROM nat) SELECT a.src AS v0, b.src AS v1, c.src AS v2, a.d AS d0, b.d AS d1, c.d AS d2 FROM e a JOIN e b ON b.src = a.dst AND b.d - a.d BETWEEN 1 AND 3 AND b.dst <> a.src JOIN e c ON c.src = b.dst AND c.dst = a.src AND c.d - b.d BETWEEN 1 AND 3 AND c.d - a.d <= 3")
 
 # --- conventional mining ------------------------------------------------------------------------------------------
 NUM = ["olat10", "olon10", "dlat10", "dlon10", "dist", "wt", "hours"]
@@ -375,42 +371,41 @@ def _interval_sql(c: str) -> str:
 
 
 DISC_SQL = f"{OD_SQL}, disc AS (SELECT tid, {', '.join(f'{_interval_sql(c)} AS {c}' for c in NUM)}, mode FROM od)"
-_ITEMS_SQL = f"{DISC_SQL}, it AS (SELECT tid, c || '=' || v AS i FROM (UNPIVOT disc ON {{cols}} INTO NAME c VALUE v)), n AS (SELECT CAST(ceil(0.05 * (SELECT count(*) FROM od)) AS BIGINT) AS least_n), f AS (SELECT i, count(*) AS s FROM it GROUP BY i HAVING count(*) >= (SELECT least_n FROM n)), k AS (SELECT it.* FROM it JOIN f USING (i)), p AS (SELECT a.i AS x, b.i AS y, count(*) AS s FROM k a JOIN k b ON a.tid = b.tid AND a.i < b.i GROUP BY ALL HAVING count(*) >= (SELECT least_n FROM n))"
+_ITEMS_SQL = f"""{DISC_SQL}, it AS (SELECT tid, c || '=' || v AS i FROM (UNPIVOT disc ON {{cols}} INTO NAME c VALUE v)),
+n AS (SELECT CAST(ceil(0.05 * (SELECT count(*) FROM od)) AS BIGINT) AS least_n), f AS (SELECT i, count(*) AS s FROM it GROUP BY i HAVING count(*) >= (SELECT least_n FROM n)),
+k AS (SELECT it.* FROM it JOIN f USING (i)),
+sub AS (SELECT tid, i AS last, [i] AS items FROM k UNION ALL SELECT sub.tid, k.i, list_append(sub.items, k.i) FROM sub JOIN k ON k.tid = sub.tid AND k.i > sub.last),
+a AS (SELECT items, count(*) AS s FROM sub GROUP BY items HAVING count(*) >= (SELECT least_n FROM n)),
+b AS (SELECT items, s, unnest(items) AS rhs FROM a WHERE len(items) > 1), q AS (SELECT list_filter(items, lambda x: x <> rhs) AS lhs, rhs, s FROM b),
+r AS (SELECT array_to_string(lhs, ' & ') AS lhs, rhs, q.s AS support, a.s AS l FROM q JOIN a ON a.items = q.lhs)"""
 ALL_COLS, COORDS = [*NUM, "mode"], ["olat10", "olon10", "dlat10", "dlon10"]
 _R_ALL, _R_COORD = _ITEMS_SQL.format(cols=", ".join(ALL_COLS)), _ITEMS_SQL.format(cols=", ".join(COORDS))
 
 
-def _itemsets(cols: list[str], k: int | None = 2, how=rules.apriori):
+def _itemsets(cols: list[str], k: int | None = None, how=rules.apriori):
     return lambda s, d: how(rules.items_of(conv_disc(s, d), cols), 0.05, k)
 
 
 def _rules(cols: list[str], conf: float):
-    return lambda s, d: rules.rules(_itemsets(cols)(s, d), conf).select(F.col("lhs")[0].alias("lhs"), "rhs", "support", F.round("confidence", 6).alias("confidence"))
+    return lambda s, d: rules.rules(_itemsets(cols)(s, d), conf).select(F.array_join("lhs", " & ").alias("lhs"), "rhs", "support", F.round("confidence", 6).alias("confidence"))
 
 
-_RULE_SQL = ", r AS (SELECT x AS lhs, y AS rhs, p.s AS support, f.s AS l FROM p JOIN f ON f.i = p.x UNION ALL SELECT y, x, p.s, f.s FROM p JOIN f ON f.i = p.y)"
 _put("discretized_view", conv_disc, f"WITH {DISC_SQL} SELECT * FROM disc")
-_put("itemsets_apriori", lambda s, d: _itemsets(ALL_COLS)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), f"WITH {_R_ALL} SELECT i AS items, s AS support FROM f UNION ALL SELECT x || ' & ' || y, s FROM p")
-_put("itemsets_fp_growth", lambda s, d: _itemsets(ALL_COLS, 2, rules.fp_itemsets)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), f"WITH {_R_ALL} SELECT i AS items, s AS support FROM f UNION ALL SELECT x || ' & ' || y, s FROM p")
-_put("rules_all", _rules(ALL_COLS, 0.6), f"WITH {_R_ALL}{_RULE_SQL} SELECT lhs, rhs, support, round(CAST(support AS DOUBLE) / l, 6) AS confidence FROM r WHERE CAST(support AS DOUBLE) / l >= 0.6")
-_put("rules_coordinates", _rules(COORDS, 0.3), f"WITH {_R_COORD}{_RULE_SQL} SELECT lhs, rhs, support, round(CAST(support AS DOUBLE) / l, 6) AS confidence FROM r WHERE CAST(support AS DOUBLE) / l >= 0.3")
-
-
-# The queries above are the levels of one and two items; these have no bound on length.
-_ALL_SETS = f"{_R_ALL}, sub AS (SELECT tid, i AS last, [i] AS items FROM k UNION ALL SELECT sub.tid, k.i, list_append(sub.items, k.i) FROM sub JOIN k ON k.tid = sub.tid AND k.i > sub.last), a AS (SELECT items, count(*) AS s FROM sub GROUP BY items HAVING count(*) >= (SELECT least_n FROM n))"
-_ALL_SETS_SQL = f"WITH RECURSIVE {_ALL_SETS} SELECT array_to_string(items, ' & ') AS items, s AS support FROM a"
-_put("itemsets_apriori_all_lengths", lambda s, d: _itemsets(ALL_COLS, None)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), _ALL_SETS_SQL)
-_put("itemsets_fp_growth_all_lengths", lambda s, d: _itemsets(ALL_COLS, None, rules.fp_itemsets)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), _ALL_SETS_SQL)
-_put("rules_all_lengths", lambda s, d: rules.rules(_itemsets(ALL_COLS, None)(s, d), 0.6).select(F.array_join("lhs", " & ").alias("lhs"), "rhs", "support", F.round("confidence", 6).alias("confidence")), f"WITH RECURSIVE {_ALL_SETS}, r AS (SELECT items, s, unnest(items) AS rhs FROM a WHERE len(items) > 1), q AS (SELECT list_filter(items, lambda x: x <> rhs) AS lhs, rhs, s FROM r) SELECT array_to_string(lhs, ' & ') AS lhs, rhs, q.s AS support, round(CAST(q.s AS DOUBLE) / a.s, 6) AS confidence FROM q JOIN a ON a.items = q.lhs WHERE CAST(q.s AS DOUBLE) / a.s >= 0.6")
+_SETS_SQL = f"WITH RECURSIVE {_R_ALL} SELECT array_to_string(items, ' & ') AS items, s AS support FROM a"
+_RULE_SQL = "SELECT lhs, rhs, support, round(CAST(support AS DOUBLE) / l, 6) AS confidence FROM r WHERE CAST(support AS DOUBLE) / l >= "
+_put("itemsets_apriori", lambda s, d: _itemsets(ALL_COLS)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), _SETS_SQL)
+_put("itemsets_fp_growth", lambda s, d: _itemsets(ALL_COLS, None, rules.fp_itemsets)(s, d).select(F.array_join("items", " & ").alias("items"), "support"), _SETS_SQL)
+_put("rules_all", _rules(ALL_COLS, 0.6), f"WITH RECURSIVE {_R_ALL} {_RULE_SQL} 0.6")
+_put("rules_coordinates", _rules(COORDS, 0.3), f"WITH RECURSIVE {_R_COORD} {_RULE_SQL} 0.3")
 
 
 def _rule_measures(s, d):
     rows = rules.items_of(conv_disc(s, d), ALL_COLS)
-    found = rules.rule_measures(rules.rules(rules.apriori(rows, 0.05, 2), 0.6), rows.count())
-    return found.select(F.col("lhs")[0].alias("lhs"), "rhs", *[F.round(c, 6).alias(c) for c in ("confidence", "lift", "leverage", "conviction")])
+    found = rules.rule_measures(rules.rules(rules.apriori(rows, 0.05), 0.6), rows.count())
+    return found.select(F.array_join("lhs", " & ").alias("lhs"), "rhs", *[F.round(c, 6).alias(c) for c in ("confidence", "lift", "leverage", "conviction")])
 
 
-_put("rule_measures", _rule_measures, f"WITH {_R_ALL}{_RULE_SQL}, m AS (SELECT lhs, rhs, CAST(support AS DOUBLE) AS s, CAST(l AS DOUBLE) AS l, CAST(f.s AS DOUBLE) AS r, CAST((SELECT count(*) FROM od) AS DOUBLE) AS n FROM r JOIN f ON f.i = r.rhs) SELECT lhs, rhs, round(s / l, 6) AS confidence, round(s / l / (r / n), 6) AS lift, round(s / n - l / n * (r / n), 6) AS leverage, CASE WHEN s = l THEN NULL ELSE round((1 - r / n) / (1 - s / l), 6) END AS conviction FROM m WHERE s / l >= 0.6")
+_put("rule_measures", _rule_measures, f"WITH RECURSIVE {_R_ALL}, m AS (SELECT lhs, rhs, CAST(support AS DOUBLE) AS s, CAST(l AS DOUBLE) AS l, CAST(f.s AS DOUBLE) AS r, CAST((SELECT count(*) FROM od) AS DOUBLE) AS n FROM r JOIN f ON f.i = r.rhs) SELECT lhs, rhs, round(s / l, 6) AS confidence, round(s / l / (r / n), 6) AS lift, round(s / n - l / n * (r / n), 6) AS leverage, CASE WHEN s = l THEN NULL ELSE round((1 - r / n) / (1 - s / l), 6) END AS conviction FROM m WHERE s / l >= 0.6")
 
 
 def _scores_sql(cls: str, cols: list[str]) -> str:
@@ -426,12 +421,6 @@ def _mode_tree(s, d, depth: int = 1):
     return disc, tree.grow_tree(disc, "mode", NUM, depth)
 
 
-def _root(s, d):
-    _, t = _mode_tree(s, d)
-    return s.createDataFrame([(t[0]["attr"], t[0]["n"], t[0]["err"])], "attr string, n long, err long")
-
-
-_put("tree_mode_root", _root, f"WITH {OD_SQL} SELECT 'wt' AS attr, count(*) AS n, least(count(*) FILTER (WHERE mode = 'LTL'), count(*) FILTER (WHERE mode = 'TL')) AS err FROM od")
 _BEST = f"{DISC_SQL}, c AS (SELECT wt, mode, count(*) AS n FROM disc GROUP BY ALL), b AS (SELECT wt, arg_max(mode, n) AS predicted FROM c GROUP BY wt)"
 
 
@@ -445,8 +434,6 @@ _put("confusion_mode", lambda s, d: tree.confusion(_predictions(s, d), "mode"),
 _put("accuracy_mode", lambda s, d: tree.accuracy(_predictions(s, d), "mode"), f"WITH {_BEST} SELECT count(*) AS n, count(*) FILTER (WHERE mode = predicted) AS correct, round(CAST(count(*) FILTER (WHERE mode = predicted) AS DOUBLE) / count(*), 6) AS accuracy FROM disc JOIN b USING (wt)")
 _put("tree_mode", lambda s, d: tree.tree_table(s, _mode_tree(s, d, 3)[1]))
 _put("tree_distance", lambda s, d: tree.tree_table(s, tree.grow_tree(conv_disc(s, d), "dist", ["olat10", "olon10", "dlat10", "dlon10", "wt"], 2)))
-_put("evaluate_holdout", lambda s, d: tree.evaluate(conv_disc(s, d), "mode", NUM, "holdout", max_depth=2))
-_put("evaluate_cv10", lambda s, d: tree.evaluate(conv_disc(s, d), "mode", NUM, "cv10", max_depth=1))
 _put("threshold_split", lambda s, d: tree.threshold_scores(conv(s, d), "mode", "wt").orderBy(F.desc("gain"), "value").limit(1).select("value"), f"WITH {OD_SQL}, v AS (SELECT wt, count(*) FILTER (WHERE mode = 'LTL') AS a, count(*) AS n FROM od GROUP BY wt), c AS (SELECT wt, CAST(sum(a) OVER w AS DOUBLE) AS la, CAST(sum(n) OVER w AS DOUBLE) AS ln, CAST(sum(a) OVER () AS DOUBLE) AS ta, CAST(sum(n) OVER () AS DOUBLE) AS tn FROM v WINDOW w AS (ORDER BY wt)), g AS (SELECT wt, CASE WHEN la IN (0, ln) THEN 0 ELSE -ln * (la / ln * log2(la / ln) + (1 - la / ln) * log2(1 - la / ln)) END + CASE WHEN ta - la IN (0, tn - ln) THEN 0 ELSE -(tn - ln) * ((ta - la) / (tn - ln) * log2((ta - la) / (tn - ln)) + (1 - (ta - la) / (tn - ln)) * log2(1 - (ta - la) / (tn - ln))) END AS rest FROM c WHERE ln < tn) SELECT wt AS value FROM g ORDER BY rest, wt LIMIT 1")
 _put("ml_tree_mode", lambda s, d: tree.ml_tree(conv_disc(s, d), "mode", NUM, 3))
 
@@ -474,17 +461,9 @@ def _em(s, d, k: int = 9, iters: int = 6):
     return c, m
 
 
-def _em_one_step(s, d):
-    """The M step from a fixed hard start: cluster = wt mod 3."""
-    c = conv(s, d).withColumn("k", F.pmod(F.floor(F.col("wt") / 20), F.lit(3)).cast("int"))
-    return c.groupBy("k").agg(F.count("*").alias("n"), *[F.round(F.sum(a) / F.count("*"), 4).alias(f"mean_{a}") for a in NUM])
-
-
-_put("em_one_step", _em_one_step, f"WITH {OD_SQL} SELECT CAST((wt // 20) % 3 AS INTEGER) AS k, count(*) AS n, {', '.join(f'round(CAST(sum({a}) AS DOUBLE) / count(*), 4) AS mean_{a}' for a in NUM)} FROM od GROUP BY k")
 _put("em_loglik", lambda s, d: s.createDataFrame([(i, round(x / abs(m.loglik[0]), 6)) for m in [_em(s, d)[1]] for i, x in enumerate(m.loglik)], "iteration int, relative_loglik double"))
 _put("cluster_profile", lambda s, d: (lambda c, m: mixture.cluster_profile(mixture.memberships(c, m), ["dist", "hours", "wt"]))(*_em(s, d)))
 _put("haul_groups", lambda s, d: (lambda c, m: mixture.haul_groups(mixture.cluster_profile(mixture.memberships(c, m), ["dist", "hours"]), 1300))(*_em(s, d)))
-_put("outlier_rows", lambda s, d: conv(s, d).where("dist > 3000 and hours < 24").select("tid", "dist", "hours"), f"WITH {OD_SQL} SELECT tid, dist, hours FROM od WHERE dist > 3000 AND hours < 24")
 
 
 def _outlier_clusters(s, d):
@@ -495,7 +474,7 @@ def _outlier_clusters(s, d):
 
 
 _put("outlier_clusters", _outlier_clusters)
-_put("choose_k", lambda s, d: mixture.choose_k(conv(s, d).select("tid", "dist", "wt"), ["dist", "wt"], ks=(2, 3), folds=2, max_iter=3, init="quantile"))
+_put("choose_k", lambda s, d: mixture.choose_k(conv(s, d).select("tid", "dist", "wt"), ["dist", "wt"], ks=(3, 6, 9, 12), folds=2, max_iter=5, init="quantile"))
 _put("ml_mixture", lambda s, d: mixture.ml_mixture(conv(s, d), ["dist", "wt", "hours"], 3))
 _put("incident_scores", lambda s, d: tree.attribute_scores(load(s, d, "events").select(F.when(F.col("event_type") == "error", "error").otherwise("other").alias("c"), F.hour("ts").cast("string").alias("hour"), F.pmod("user_id", F.lit(5)).cast("string").alias("group5")), "c", ["hour", "group5"]))
 

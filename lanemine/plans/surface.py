@@ -107,7 +107,7 @@ _put("project_lane_keys", lambda s, d: od6(s, d).select("tid", F.concat_ws(">",
 _put("filter_between_day", lambda s, d: od(s, d).where("pickup between date'1998-02-01' and date'1998-02-10' and wt >= 1000").select("tid", "pickup", "wt"), f"{_OD} SELECT tid, pickup, wt FROM od WHERE pickup BETWEEN DATE '1998-02-01' AND DATE '1998-02-10' AND wt >= 1000")
 _put("filter_in_like", lambda s, d: load(s, d, "part").where(F.col("p_size").isin(1, 5, 9) & F.col("p_brand").like("Brand#1%")).select("p_partkey", "p_brand", "p_size"), "SELECT p_partkey, p_brand, p_size FROM part WHERE p_size IN (1, 5, 9) AND p_brand LIKE 'Brand#1%'")
 _put("filter_nulls", lambda s, d: load(s, d, "documents").join(load(s, d, "labels"), "doc_id", "left").where("quality is null").agg(F.count("*").alias("unlabelled")), "SELECT count(*) AS unlabelled FROM documents LEFT JOIN labels USING (doc_id) WHERE quality IS NULL")
-_put("filter_exists", lambda s, d: load(s, d, "customer").join(od6(s, d).select(F.col("dst").alias("x")).limit(0), F.lit(False), "left_anti").agg(F.count("*").alias("n")), "SELECT count(*) AS n FROM customer")
+_put("filter_exists", lambda s, d: load(s, d, "customer").join(load(s, d, "orders").where("o_totalprice > 100000").select("o_custkey"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").agg(F.count("*").alias("n")), "SELECT count(*) AS n FROM customer c WHERE EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 100000)")
 _put("unpivot_features", lambda s, d: od6(s, d).unpivot(["tid"], ["dist", "wt", "hours"], "attr", "value").groupBy("attr").agg(F.sum("value").alias("total")), f"{_OD6} SELECT attr, CAST(sum(value) AS BIGINT) AS total FROM (UNPIVOT (SELECT tid, dist, wt, hours FROM od6) ON dist, wt, hours INTO NAME attr VALUE value) GROUP BY attr")
 
 

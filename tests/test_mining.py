@@ -278,3 +278,117 @@ def test_itemsets_of_all_lengths_match_brute_force(spark):
     df = spark.createDataFrame([(r,) for r in rows], "items array<string>")
     got = {tuple(r["items"]): r.support for r in rules.apriori(df, 0.1, None).collect()}
     assert got == want and max(map(len, got)) >= 6
+
+
+def test_codes_of_symmetric_and_large_shapes_take_no_time():
+    import time
+
+    at = time.perf_counter()
+    star = ";".join(f"0-{k}-1" for k in range(1, 31))
+    assert canon.canonical_code(star) == canon.canonical_code(";".join(f"30-{k}-1" for k in range(30)))
+    rng = random.Random(3)
+    tree_ = [(rng.randrange(k), k, rng.randint(0, 2)) for k in range(1, 31)]
+    edges = tree_ + [(a, b, 7) for a, b in itertools.islice(((rng.randrange(31), rng.randrange(31)) for _ in itertools.count()), 40) if a != b][:7]
+    p = rng.sample(range(31), 31)
+    assert canon.canonical_code(canon.to_text(edges)) == canon.canonical_code(canon.to_text([(p[s], p[d], x) for s, d, x in reversed(edges)]))
+    assert time.perf_counter() - at < 2
+
+
+@pytest.mark.parametrize("directed", [True, False])
+def test_orbits_are_those_of_all_automorphisms(directed):
+    rng = random.Random(4)
+    for _ in range(150):
+        edges = random_shape(rng, rng.randint(3, 5), rng.randint(2, 5))
+        n = 1 + max(max(s, d) for s, d, _ in edges)
+        form = lambda e: sorted((s, d, x) if directed or s < d else (d, s, x) for s, d, x in e)
+        moves = [q for q in itertools.permutations(range(n)) if form([(q[s], q[d], x) for s, d, x in edges]) == form(edges)]
+        want = [min(q[v] for q in moves) for v in range(n)]
+        got = canon.canonical_form(canon.to_text(edges), directed)[1]
+        assert [[got[a] == got[b] for a in range(n)] for b in range(n)] == [[want[a] == want[b] for a in range(n)] for b in range(n)]
+
+
+def images_by_brute_force(edges: set, most: int) -> dict[str, int]:
+    """Minimum-image support of all connected edge sets of a small directed graph."""
+    level, out = {frozenset([e]) for e in edges}, {}
+    for size in range(1, most + 1):
+        images: dict[str, dict[int, set]] = defaultdict(lambda: defaultdict(set))
+        for part in level:
+            names = sorted({v for s, d, _ in part for v in (s, d)})
+            shape = [(names.index(s), names.index(d), x) for s, d, x in part]
+            code = canon.canonical_code(canon.to_text(shape))
+            want = canon.parse(code)
+            for q in itertools.permutations(range(len(names))):
+                if sorted((q[s], q[d], x) for s, d, x in shape) == sorted(want):
+                    for v, place in enumerate(q):
+                        images[code][place].add(names[v])
+        out |= {code: min(len(x) for x in at.values()) for code, at in images.items()}
+        level = {part | {e} for part in level for e in edges if e not in part and {v for x in part for v in x[:2]} & set(e[:2])}
+    return out
+
+
+def test_whole_graph_mining_matches_brute_force(spark):
+    rng = random.Random(6)
+    edges = {(rng.randrange(9), rng.randrange(9), rng.randint(0, 1)) for _ in range(22)}
+    edges = {e for e in edges if e[0] != e[1]}
+    want = images_by_brute_force(edges, 3)
+    df = spark.createDataFrame(sorted(edges), "src long, dst long, elabel int")
+    for least in (2, 4):
+        got = {r.code: r.support for r in levelwise.whole_graph_patterns(df, least, 3).collect()}
+        assert got == {c: n for c, n in want.items() if n >= least}
+    two_of_one = spark.createDataFrame([(k, 7, 0) for k in range(6)] + [(7, 20 + k, 0) for k in range(6)], "src long, dst long, elabel int")
+    paths = {r.code: r.support for r in levelwise.whole_graph_patterns(two_of_one, 1, 2).collect()}
+    assert set(paths.values()) == {1, 6} or paths[canon.canonical_code("0-1-0;1-2-0")] == 1
+
+
+def test_blocks_keep_chains_and_the_number_of_pieces(spark):
+    chain = spark.range(2000).select(F.col("id").alias("src"), (F.col("id") + 1).alias("dst"), F.lit(0).alias("elabel"))
+
+    def kept(engine, **options):
+        p = partition.split_graph(chain, 20, "df", engine=engine, **options).cache()
+        assert p.count() == 2000 and p.select("src").distinct().count() == 2000
+        return p.select("gid").distinct().count(), p.alias("a").join(p.alias("b"), (F.col("a.gid") == F.col("b.gid")) & (F.col("a.dst") == F.col("b.src"))).count()
+
+    n, whole = kept("local")
+    m, blocked = kept("blocked", max_block_edges=500)
+    assert blocked >= whole - 20 and m <= n + 10
+
+
+def test_label_propagation_fills_no_piece_above_its_share(spark):
+    rng = random.Random(2)
+    rows = [(0, k, 0) for k in range(1, 200)] + [(rng.randrange(300, 340), rng.randrange(340, 400), k) for k in range(101)]
+    got = partition.split_graph(spark.createDataFrame(rows, "src long, dst long, elabel int"), 7, "lpa", 2).groupBy("rep", "gid").count().collect()
+    assert sum(r["count"] for r in got) == 2 * 300 and max(r["count"] for r in got) <= 43
+
+
+def test_a_planted_pattern_of_37_edges_is_found(spark):
+    """Two copies of 31 vertices and 37 edges: the beam follows them to their full size."""
+    rng = random.Random(12)
+    shape = [(rng.randrange(max(0, k - 3), k), k, k % 5) for k in range(1, 31)]
+    shape += [(k, k + 9, 5) for k in range(1, 22, 3)]
+    assert len(shape) == 37
+    rows = [(s + off, d + off, x) for off in (0, 100) for s, d, x in shape]
+    rows += [(rng.randrange(31), 200 + k, 6 + k % 3) for k in range(6)]
+    g = spark.createDataFrame(rows, "src long, dst long, elabel int")
+    best = beam.beam_substructures(g, "size", 2, 1, None, max_embeddings=6).first()
+    assert (best.nv, best.ne, best.instances) == (31, 37, 2)
+
+
+def test_edit_cost_matches_all_matchings():
+    rng = random.Random(8)
+    for _ in range(120):
+        a, b = random_shape(rng, 4, 3), random_shape(rng, 4, 3)
+        n = 1 + max(max(s, d) for s, d, _ in a)
+        if n != 1 + max(max(s, d) for s, d, _ in b):
+            continue
+        want = min(sum(1 for e in ((q[s], q[d], x) for s, d, x in a) if e not in b) for q in itertools.permutations(range(n)))
+        assert beam.edit_cost(canon.to_text(a), canon.to_text(b)) == want
+
+
+def test_pattern_sets_follow_from_containment(spark):
+    rng = random.Random(5)
+    rows = [(g, *rng.sample(range(6), 2), rng.randint(0, 1)) for g in range(8) for _ in range(9)]
+    found = levelwise.frequent_subgraphs(spark.createDataFrame(rows, "gid long, src long, dst long, elabel int"), 3, 3, ["gid"]).cache()
+    table = {r.code: (r.ne, r.support) for r in found.collect()}
+    cover = {c: [d for d, (n, _) in table.items() if n == ne + 1 and levelwise.contains_pattern(d, c)] for c, (ne, _) in table.items()}
+    assert {r.code for r in levelwise.maximal_only(found).collect()} == {c for c, ds in cover.items() if not ds}
+    assert {r.code for r in levelwise.closed_only(found).collect()} == {c for c, ds in cover.items() if all(table[d][1] != table[c][1] for d in ds)}

@@ -96,15 +96,54 @@ def change_events(stream: DataFrame, up: int = 1, down: int = 2) -> DataFrame:
     return rows.groupBy("user_id").applyInPandasWithState(detect, "user_id long, event_id long, before long, value long", "before long", "append", "NoTimeout")
 
 
-def late_counts(stream: DataFrame, size: str = "1 day") -> DataFrame:
-    """day, n and late rows per micro-batch kept exactly in side tables by foreachBatch; returns the totals by day."""
+def silences(stream: DataFrame, gap_days: int = 3, delay: str = "2 days") -> DataFrame:
+    """user_id, event_id: events after which the user is silent for longer than the gap. An event-time timer tells it when the watermark passes, or the
+    user's next event does, whichever is first. State is an event a user."""
+    gap = gap_days * 86_400_000
+
+    def watch(key, batches: Iterator, state) -> Iterator:
+        import pandas as pd
+
+        out = []
+        if state.hasTimedOut:
+            event, ms, _ = state.get
+            out.append((key[0], event))
+            state.update((event, ms, True))
+        else:
+            last = state.get if state.exists else None
+            for event, ms in pd.concat(batches).sort_values(["ms", "event_id"])[["event_id", "ms"]].itertuples(index=False):
+                if last is not None and not last[2] and ms - last[1] > gap:
+                    out.append((key[0], last[0]))
+                last = (int(event), int(ms), False)
+            state.update(last)
+            if last[1] + gap > state.getCurrentWatermarkMs():
+                state.setTimeoutTimestamp(last[1] + gap)
+            else:
+                out.append((key[0], last[0]))
+                state.update((*last[:2], True))
+        yield pd.DataFrame(out, columns=["user_id", "event_id"])
+
+    rows = stream.withWatermark("ts", delay).select("user_id", "event_id", "ts", F.unix_millis("ts").alias("ms"))
+    return rows.groupBy("user_id").applyInPandasWithState(watch, "user_id long, event_id long", "event_id long, ms long, told boolean", "append", "EventTimeTimeout")
+
+
+def late_counts(stream: DataFrame, delay_days: int = 2) -> DataFrame:
+    """day, n, late: rows, and those that come after the watermark of the batches before theirs, counted exactly in a side table by foreachBatch.
+
+    A batch writes its counts and its largest event time under its own number, so one that is run again overwrites itself."""
     spark, base = stream.sparkSession, shared_dir(stream.sparkSession, "late")
+    schema = "day date, n long, late long, high timestamp"
 
     def keep(batch: DataFrame, number: int) -> None:
-        batch.groupBy(F.to_date("ts").alias("day")).agg(F.count("*").alias("n")).withColumn("batch", F.lit(number)).write.mode("append").parquet(f"{base}/out")
+        before = None
+        if number:
+            before = spark.read.schema(f"{schema}, batch int").parquet(f"{base}/out").where(F.col("batch") < number).agg(F.max("high")).first()[0]
+        late = F.lit(False) if before is None else F.col("ts") < F.lit(before) - F.expr(f"interval {delay_days} days")
+        counted = batch.groupBy(F.to_date("ts").alias("day")).agg(F.count("*").alias("n"), F.count_if(late).alias("late"), F.max("ts").alias("high"))
+        counted.write.mode("overwrite").parquet(f"{base}/out/batch={number}")
 
     stream.writeStream.foreachBatch(keep).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
-    return spark.read.parquet(f"{base}/out").groupBy("day").agg(F.sum("n").alias("n"))
+    return spark.read.schema(f"{schema}, batch int").parquet(f"{base}/out").groupBy("day").agg(F.sum("n").alias("n"), F.sum("late").alias("late"))
 
 
 def lane_stream(spark: SparkSession, edges: DataFrame, files: int = 2) -> DataFrame:
@@ -131,3 +170,26 @@ def incremental_lane_counts(stream: DataFrame) -> DataFrame:
 
     stream.writeStream.foreachBatch(add).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
     return spark.read.schema(stream.schema).parquet(f"{base}/out").distinct().groupBy("src", "dst", "elabel").agg(F.count("*").alias("days"))
+
+
+def incremental_lane_sets(stream: DataFrame, support: int) -> DataFrame:
+    """lanes (two lanes that share an end), days: sets that stand on enough days, brought up to date micro-batch by micro-batch.
+
+    A batch joins its new lanes to all lanes of the same days, its own and stored ones, and stores the (set, day) rows that come of it; a day that
+    arrives in parts counts once. Sets of lanes below the support stay stored, as later days may lift them."""
+    spark, base = stream.sparkSession, shared_dir(stream.sparkSession, "lane-sets")
+    lanes, sets = "day date, lane string, src long, dst long, batch int", "day date, lanes string, batch int"
+
+    def add(batch: DataFrame, number: int) -> None:
+        name = F.concat(F.col("src"), F.lit(">"), F.col("dst"), F.lit("#"), F.col("elabel"))
+        new = batch.select(F.col("pickup").alias("day"), name.alias("lane"), "src", "dst").distinct()
+        new.write.mode("overwrite").parquet(f"{base}/lanes/batch={number}")
+        known = spark.read.schema(lanes).parquet(f"{base}/lanes").where(F.col("batch") <= number).drop("batch")
+        far = known.select("day", F.col("lane").alias("other"), F.explode(F.array_distinct(F.array("src", "dst"))).alias("v"))
+        near = new.select("day", "lane", F.explode(F.array_distinct(F.array("src", "dst"))).alias("v"))
+        pair = F.concat_ws(" ", F.least("lane", "other"), F.greatest("lane", "other"))
+        near.join(far, ["day", "v"]).where("lane <> other").select("day", pair.alias("lanes")).distinct().write.mode("overwrite").parquet(f"{base}/sets/batch={number}")
+
+    stream.writeStream.foreachBatch(add).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    stored = spark.read.schema(sets).parquet(f"{base}/sets").select("day", "lanes").distinct()
+    return stored.groupBy("lanes").agg(F.count("*").alias("days")).where(F.col("days") >= support)

@@ -1,4 +1,4 @@
-"""Registered queries against their SQL on the smallest tables. TEST_ALL=1 runs all of them, else every second one."""
+"""Registered queries against their SQL on the smallest tables: all of them; TEST_SOME=n runs every n-th."""
 
 from __future__ import annotations
 
@@ -11,7 +11,7 @@ from lanemine.plans import catalog
 from lanemine.sources.tables import TABLES
 
 NAMES = sorted(catalog.oracle_sql())
-RUN = NAMES if os.environ.get("TEST_ALL") else NAMES[::2]
+RUN = NAMES[:: int(os.environ.get("TEST_SOME", "1"))]
 
 
 @pytest.fixture(scope="module")

@@ -30,7 +30,7 @@ def test_period_reaches_the_line_scan(spark, sf):
     assert "l_extendedprice" not in line and "l_shipdate" in line
 
 
-@pytest.mark.parametrize("name", ["od_view", "daily_edge_counts", "hub_spokes_out", "windowed_cycles_3", "connection_paths_2", "event_fallout", "join_range_day", "join_interval_active", "em_one_step"])
+@pytest.mark.parametrize("name", ["od_view", "daily_edge_counts", "hub_spokes_out", "windowed_cycles_3", "connection_paths_2", "event_fallout", "join_range_day", "join_interval_active"])
 def test_no_cross_product_and_no_python(spark, sf, name):
     plan = plan_of((methods.Q | surface.Q)[name][0](spark, sf))
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan

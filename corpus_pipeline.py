@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from lanemine.llm import decontamination, packing, quality, simhash_dedup, suffix_dedup
 from lanemine.llm.common import Scratch, keyed, table
@@ -29,8 +30,9 @@ def drop_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that hold 0.8 or more of a benchmark item's shingles."""
     rows, i, th = keyed(docs)
-    found = decontamination.contaminated(docs, table(spark, sf_dir, "benchmark")).select("_id", "_th").distinct().toDF(i, th)
-    return rows.join(found, [i, th], "left_anti").select(*docs.columns)
+    found = Scratch(spark, "leaks").save(decontamination.contaminated(docs, table(spark, sf_dir, "benchmark")).select("_id", "_th").distinct().toDF(i, th))
+    few = F.broadcast(found) if found.count() <= decontamination.FEW_PAIRS else found.hint("shuffle_hash")
+    return rows.join(few, [i, th], "left_anti").select(*docs.columns)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -53,5 +55,6 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, scratch = table(spark, sf_dir, "documents"), Scratch(spark, "pipeline")
     for _, stage in STAGES[:-1]:
-        docs = scratch.save(stage(spark, docs, sf_dir))
+        before, docs = docs, scratch.save(stage(spark, docs, sf_dir))
+        scratch.drop(before)  # the table of the stage before, which nothing reads any more
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -20,6 +20,7 @@ NO_ID = (1 << 63) - 1
 class Scratch:
     """Parquet tables in the shared folder of ``spark.checkpoint.dir``; they cut lineage and survive lost executors.
 
+    Results read them, so they stay until ``sources.tables.drop_scratch`` deletes all that an application has made, once its results are written.
     A local folder is made only in local mode and where the session names none, as in tests; on a cluster that is an error.
     """
 
@@ -34,7 +35,7 @@ class Scratch:
                 raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             base = tempfile.mkdtemp(prefix="lanemine-")
             spark.sparkContext.setCheckpointDir(base)
-        self.root = f"{base.rstrip('/')}/lanemine-{name}-{uuid.uuid4().hex}"
+        self.root = f"{base.rstrip('/')}/lanemine-{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
         self.made = 0
 
     def save(self, df: DataFrame) -> DataFrame:

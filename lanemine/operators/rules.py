@@ -47,6 +47,8 @@ def joined_candidates(level: list[tuple[int, ...]]) -> list[tuple[int, ...]]:
 #: Up to so many candidates, a level is counted as columns of one aggregate without a shuffle of sets.
 COUNTED_AT_ONCE = 400
 _WORD = 62
+#: Pairs of rows with up to so many items are written out, which is compiled; a loop over an array is interpreted.
+_WIDEST = 24
 
 
 def _counts_by_mask(kept: DataFrame, words: int, sets: list[tuple[int, ...]]) -> list[int]:
@@ -83,7 +85,8 @@ def apriori(rows: DataFrame, min_support: float, max_len: int | None = None) ->
         return out
     label = [i for i, _ in known]
     names = F.array(*[F.lit(i) for i in label])
-    kept = rows.select(F.filter(F.transform("items", lambda x: F.array_position(names, x)), lambda p: p > 0).alias("ids"))
+    kept = settled(rows.select(F.filter(F.transform("items", lambda x: F.array_position(names, x)), lambda p: p > 0).alias("ids")))
+    widest = kept.agg(F.max(F.size("ids"))).first()[0]
     words, fits = -(-len(label) // _WORD), len(label) < 1 << _BITS
     masked = None
     level: list[tuple[int, ...]] = [(i,) for i in range(len(label))]
@@ -100,7 +103,11 @@ def apriori(rows: DataFrame, min_support: float, max_len: int | None = None) ->
             found = [(s, c) for s, c in zip(wanted, _counts_by_mask(masked, words, wanted), strict=True) if c >= least]
         else:
             packed = k <= _PACKED and fits
-            sets = kept.where(F.size("ids") >= k).select(F.explode(_packed(F.col("ids"), k) if packed else _listed(F.col("ids"), k)).alias("set"))
+            if k == 2 and packed and widest <= _WIDEST:
+                subsets = F.array_compact(F.array(*[F.shiftleft(F.get("ids", F.lit(i)).cast("long"), _BITS) + F.get("ids", F.lit(j)) for j in range(widest) for i in range(j)]))
+            else:
+                subsets = _packed(F.col("ids"), k) if packed else _listed(F.col("ids"), k)
+            sets = kept.where(F.size("ids") >= k).select(F.explode(subsets).alias("set"))
             counted = sets.groupBy("set").agg(F.count("*").alias("support")).where(F.col("support") >= least)
             at = F.array(*[F.shiftright("set", _BITS * j).bitwiseAND(F.lit((1 << _BITS) - 1)).cast("int") for j in range(k - 1, -1, -1)]) if packed else F.col("set")
             found = [(tuple(p - 1 for p in r.items_), r.support) for r in counted.select(at.alias("items_"), "support").collect()]

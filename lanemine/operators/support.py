@@ -41,7 +41,7 @@ def support_mni(emb: DataFrame, by: list[str] | None = None) -> DataFrame:
 
 
 #: Up to so many instances, each pattern's are chosen in one task; both ways choose the same.
-TASK_INSTANCES = 200_000
+TASK_INSTANCES = 2_000_000
 
 
 def disjoint_instances(emb: DataFrame, on: str = "vertices", engine: str = "auto") -> DataFrame:

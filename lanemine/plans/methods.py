@@ -200,7 +200,7 @@ def _supports(s, d):
     from lanemine.operators import growth
     from lanemine.operators.canon import with_codes
 
-    emb = with_codes(growth.seed(growth.with_ids(e, []), [])).select("code", "eids", "vids")
+    emb = with_codes(growth.seed(growth.with_ids(e, []), []), orbits=True).select("code", "eids", "vids", "orbit")
     a = support.support_embeddings(emb).withColumnRenamed("support", "embeddings")
     b = support.support_mni(emb).withColumnRenamed("support", "minimum_image")
     c = support.support_disjoint(emb).withColumnRenamed("support", "vertex_disjoint")
@@ -277,7 +277,7 @@ _put("planted_recall_df", _planted("df"))
 
 def _beam(evaluator: str, n: int = 100, **options):
     def run(s, d):
-        return beam.beam_substructures(network.truncate_vertices(simple(city_edges(s, d)), n), evaluator, **({"beam": 4, "n_best": 3, "max_size": 3, "max_embeddings": 1000} | options))
+        return beam.beam_substructures(network.truncate_vertices(simple(city_edges(s, d)), n), evaluator, **({"beam": 4, "n_best": 3, "max_size": 3, "max_embeddings": 300} | options))
 
     return run
 

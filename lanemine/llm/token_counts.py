@@ -15,6 +15,7 @@ Nulls: null and empty texts have no tokens.
 
 from __future__ import annotations
 
+import gc
 import math
 from collections.abc import Iterator
 
@@ -125,7 +126,7 @@ class TerminalCounts(dict):
             else:
                 self[w] = n
         insert = self.trie.insert
-        for w in new:
+        for w in sorted(new):  # so that prefixes in common are met before the trie is begun anew
             self[w] = insert(MARK + w)[1]
 
 
@@ -134,14 +135,18 @@ def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
     def of(batches: Iterator) -> Iterator:
         counts = TerminalCounts(Trie(*vocabulary(path)))
-        for batch in batches:
-            words, total = [], []
-            for k in range(0, batch.num_rows, BATCH):
-                got = [text.split() for text in batch.column(1).slice(k, BATCH).to_pylist()]
-                counts.learn(set().union(*got))
-                words += map(len, got)
-                total += [sum(map(counts.__getitem__, w)) for w in got]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(words, pa.int64()), pa.array(total, pa.int64())], ["_id", "n_pretokens", "n_tokens"])
+        gc.disable()  # the trie has no cycles; the collector would walk all its nodes again and again
+        try:
+            for batch in batches:
+                words, total = [], []
+                for k in range(0, batch.num_rows, BATCH):
+                    got = [text.split() for text in batch.column(1).slice(k, BATCH).to_pylist()]
+                    counts.learn(set().union(*got))
+                    words += map(len, got)
+                    total += [sum(map(counts.__getitem__, w)) for w in got]
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(words, pa.int64()), pa.array(total, pa.int64())], ["_id", "n_pretokens", "n_tokens"])
+        finally:
+            gc.enable()
 
     base = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NO_ID)).alias("_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("_text"))
     return base.mapInArrow(of, "_id long, n_pretokens long, n_tokens long").select(public_id(name="doc_id"), "n_pretokens", "n_tokens")

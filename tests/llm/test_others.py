@@ -288,3 +288,67 @@ def test_empty_tables(spark):
     assert sharding.shard_by_size(none).count() == 0
     assert token_counts.token_counts(none).count() == 0
     assert decontamination.contaminated(none, spark.createDataFrame([], "item_id long, text string")).count() == 0
+
+
+def test_hinge_weights_are_the_primal_optimum():
+    """Another solver, subgradient steps with averaging, comes no lower, and no direction leads down."""
+    rng = np.random.default_rng(1)
+    x = rng.normal(size=(60, 6)) * (rng.random((60, 6)) < 0.6)
+    y = np.where(x @ np.array([1, -2, 0.5, 0, 0, 1]) + 0.4 * rng.normal(size=60) > 0, 1, -1)
+    cost = np.where(y > 0, 1.5, 0.7)
+    rows = [np.flatnonzero(r).astype(np.int32) for r in x]
+    w, b = quality.hinge_by_dual_descent(rows, [r[i] for r, i in zip(x, rows, strict=True)], y, cost, 2000)
+
+    def loss(v):  # the bias is a weight of its own, as in the dual
+        return (v @ v) / 2 + (cost * np.maximum(0, 1 - y * (x @ v[:-1] + v[-1]))).sum()
+
+    best = np.r_[w[:6], b]
+    assert not w[6:].any()
+    v, mean = np.zeros(7), np.zeros(7)
+    for t in range(1, 40_001):
+        on = 1 - y * (x @ v[:-1] + v[-1]) > 0
+        v = v - (v - np.r_[(cost * y * on) @ x, (cost * y * on).sum()]) / t
+        mean += (v - mean) * 2 / (t + 1)
+    assert loss(best) <= loss(mean) + 1e-3 and loss(mean) <= loss(best) * 1.02
+    assert all(loss(best + step * rng.normal(size=7)) >= loss(best) - 1e-3 for step in (1e-3, 1e-2, 1e-1) for _ in range(200))
+
+
+def features_by_definition(text: str) -> set:
+    b, out = text.encode(), set()
+    for n in (1, 2):
+        out |= {(n, b[k : k + n]) for k in range(len(b) - n + 1)}
+    out |= {(3, (int.from_bytes(b[k : k + 3], "big") * 0x9E3779B1 % (1 << 32)) >> 15) for k in range(len(b) - 2)}
+    words = text.split()
+    s = [quality.shape(w) + (k > 0 and words[k - 1] == w) for k, w in enumerate(words)]
+    for n in (1, 2, 3):
+        out |= {("shape", *s[k : k + n]) for k in range(len(s) - n + 1)}
+    return out
+
+
+def test_quality_scores_by_definition(spark):
+    rng = random.Random(6)
+    vocab = ["the", "Lane", "LOAD!!", "truck,", "10", "route."]
+    rows = [(i, " ".join(rng.choice(vocab[: 4 if i % 2 else 6]) for _ in range(rng.randint(1, 12)))) for i in range(80)]
+    df = spark.createDataFrame([*rows, (900, None), (None, "null id"), (1, "again")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(60)], "doc_id long, label int")
+    model = quality.fit(df, labels)
+    seen = quality.Features()
+    of = {t: seen.of(t.encode()) for _, t in rows}
+    assert all(len(of[t]) == len(features_by_definition(t)) for _, t in rows)
+    got = Counter((None if r._id == (1 << 63) - 1 else r._id, round(r.score, 9)) for r in quality.scored(df, model).collect())
+
+    def score(text):
+        r = model.ratio[seen.of((text or "").encode())].astype(float)
+        w = model.weight[seen.of((text or "").encode())].astype(float)
+        margin = w.sum() / np.sqrt((r * r).sum()) + model.bias if (r * r).sum() else model.bias
+        return 1 / (1 + math.exp(-(model.slope * margin + model.shift)))
+
+    want = Counter((i, round(score(t), 9)) for i, t in [*rows, (900, None), (None, "null id"), (1, "again")])
+    assert got == want
+
+
+def test_quality_stage_keeps_clashing_columns_and_empty_tables(spark):
+    df = spark.createDataFrame([(1, "a b", "x", "y", 3), (None, None, None, None, None)], "doc_id long, text string, _id string, score string, label int")
+    model = quality.fit(df, spark.createDataFrame([], "doc_id long, label int"))
+    assert sorted(map(tuple, quality.kept_documents(df, model, 0.5).collect()), key=repr) == sorted(map(tuple, df.collect()), key=repr)
+    assert quality.kept_documents(df.where("false"), model, 0.5).columns == df.columns and quality.scored(df.where("false"), model).count() == 0

@@ -133,27 +133,54 @@ def frequent_lane_sets(edges: DataFrame, support: Support | int, max_edges: int
     """lanes (sorted array of 'src>dst#label'), ne, support: the fast path where every vertex is its own label, so patterns are itemsets.
 
     ``count`` names the columns whose distinct values are the support (days rather than pieces). Sets grow only along shared ends.
+    Frequent lanes are numbered, so sets are arrays of longs. A pair is made at the least vertex that both its lanes touch, hence once, and
+    is counted with no distinct before; larger sets grow along frequent pairs alone, as every set holds a lane that makes such a pair with the new one.
     """
     gid = gid or ["gid"]
     count = count or gid
     base = edges.select(*count).distinct().count() if isinstance(support, Support) and support.abs is None else 0
     least = support.of(base) if isinstance(support, Support) else support
-    lane = edges.select(*gid, "src", "dst", F.concat(F.col("src"), F.lit(">"), F.col("dst"), F.lit("#"), F.col("elabel")).alias("lane")).distinct()
-    kept = lane.select(*count, "lane").distinct().groupBy("lane").agg(F.count("*").alias("support")).where(F.col("support") >= least)
-    lane = settled(lane.join(kept, "lane", "left_semi"))
-    ends = lane.select(*gid, "lane", "src", "dst", F.explode(F.array_distinct(F.array("src", "dst"))).alias("v")) if connected else lane.select(*gid, "lane", "src", "dst", F.lit(0).alias("v"))
-    out = kept.select(F.array("lane").alias("lanes"), F.lit(1).alias("ne"), "support")
-    sets = lane.select(*gid, F.array("lane").alias("lanes"), F.array_distinct(F.array("src", "dst")).alias("vids"))
-    for size in range(2, max_edges + 1):
-        at = sets.withColumn("v", F.explode("vids") if connected else F.lit(0))
-        grown = at.join(ends, [*gid, "v"]).where(~F.array_contains("lanes", F.col("lane")))
-        grown = grown.select(*gid, F.array_sort(F.array_append("lanes", F.col("lane"))).alias("lanes"), F.array_sort(F.array_union("vids", F.array("src", "dst"))).alias("vids")).distinct()
-        grown = settled(grown)
-        counted = settled(grown.select(*count, "lanes").distinct().groupBy("lanes").agg(F.count("*").alias("support")).where(F.col("support") >= least))
-        if counted.isEmpty():
+    key = ["src", "dst", "elabel"]
+    simple = settled(edges.select(*gid, *key).distinct())
+    held = simple if set(count) == set(gid) else simple.select(*count, *key).distinct()
+    kept = held.groupBy(*key).agg(F.count("*").alias("support")).where(F.col("support") >= least)
+    kept = settled(kept.withColumn("id", F.monotonically_increasing_id()))
+    name = F.concat(F.col("src"), F.lit(">"), F.col("dst"), F.lit("#"), F.col("elabel"))
+    names = kept.select("id", name.alias("lane"))
+    out = kept.select(F.array(name).alias("lanes"), F.lit(1).alias("ne"), "support")
+    if max_edges < 2:
+        return out
+
+    def counted(sets: DataFrame, of: list[str]) -> DataFrame:
+        rows = sets if set(count) == set(gid) else sets.select(*count, *of).distinct()
+        return settled(rows.groupBy(*of).agg(F.count("*").alias("support")).where(F.col("support") >= least))
+
+    def named(found: DataFrame, size: int) -> DataFrame:
+        by = found.select("ids", "support", F.explode("ids").alias("id")).join(names, "id")
+        return by.groupBy("ids").agg(F.array_sort(F.collect_list("lane")).alias("lanes"), F.lit(size).alias("ne"), F.first("support").alias("support")).drop("ids")
+
+    lanes = settled(simple.join(kept.select(*key, "id"), key).select(*gid, "id", F.array_distinct(F.array("src", "dst")).alias("vids")))
+    ends = lanes.withColumn("v", F.explode("vids")) if connected else lanes
+    left, right = (ends.withColumnsRenamed({"id": x, "vids": f"{x}_vids"}) for x in ("a", "b"))
+    pairs = left.join(right, [*gid, "v"] if connected else gid).where("a < b")
+    if connected:
+        pairs = pairs.where(F.col("v") == F.array_min(F.array_intersect("a_vids", "b_vids")))
+    pairs = pairs.select(*gid, "a", "b")
+    found = counted(pairs, ["a", "b"])
+    out = out.union(named(found.select(F.array("a", "b").alias("ids"), "support"), 2))
+    if max_edges < 3 or found.isEmpty():
+        return out
+    pairs = settled(pairs.join(found, ["a", "b"], "left_semi"))
+    sets = pairs.select(*gid, F.array("a", "b").alias("ids"))
+    steps = pairs.select(*gid, F.inline(F.array(F.struct("a", "b"), F.struct(F.col("b").alias("a"), F.col("a").alias("b")))))
+    for size in range(3, max_edges + 1):
+        grown = sets.withColumn("a", F.explode("ids")).join(steps, [*gid, "a"]).where(~F.array_contains("ids", F.col("b")))
+        grown = settled(grown.select(*gid, F.array_sort(F.array_append("ids", F.col("b"))).alias("ids")).distinct())
+        found = counted(grown, ["ids"])
+        if found.isEmpty():
             break
-        out = out.union(counted.select("lanes", F.lit(size), "support"))
-        sets = grown.join(counted, "lanes", "left_semi")
+        out = out.union(named(found, size))
+        sets = grown.join(found, "ids", "left_semi")
     return out
 
 

@@ -58,6 +58,23 @@ def test_patterns_place_every_piece_with_little_padding():
     assert packing.padding(packs) < 0.02 * sum(k * n for k, n in hist.items())
 
 
+@pytest.mark.parametrize(("seed", "longest"), [(3, 1024), (4, 300), (5, 40)])
+def test_patterns_fill_packs_as_placing_one_by_one_does(seed, longest):
+    rng = random.Random(seed)
+    lengths = sorted((rng.randint(1, longest) for _ in range(3_000)), reverse=True)
+    fills: list[int] = []
+    for x in lengths:
+        k = min(range(len(fills)), key=fills.__getitem__, default=None)
+        if k is not None and fills[k] + x <= 1024:
+            fills[k] += x
+        else:
+            fills.append(x)
+    got = Counter()
+    for p, n in packing.patterns(dict(Counter(lengths))):
+        got[sum(p)] += n
+    assert got == Counter(fills)
+
+
 def test_shards_are_even_and_gapless(spark):
     rng = random.Random(2)
     texts = ["hot text"] * 3000 + ["".join(rng.choice("abcé ") for _ in range(rng.randint(0, 400))) for _ in range(4000)] + [None] * 500 + ["y" * 20_000] * 3
@@ -74,6 +91,20 @@ def test_shards_are_even_and_gapless(spark):
     assert all(sorted(s) == list(range(len(s))) for s in slots.values())
 
 
+def test_shards_of_repeated_ids_empty_tables_and_clashing_names(spark):
+    given = [(7, "same")] * 400 + [(7, f"text {k}") for k in range(100)] + [(None, "same")] * 50 + [(None, None)] * 50
+    df = spark.createDataFrame([(i, t, 1, 2, "x", 3) for i, t in given], "doc_id long, text string, size int, slot int, law string, _th int")
+    rows = sharding.shard_by_size(df, 4).collect()
+    assert Counter((r.doc_id, r.text_crc32) for r in rows) == Counter((i, zlib.crc32((t or "").encode())) for i, t in given)
+    held = defaultdict(list)
+    for r in rows:
+        held[r.shard].append(r)
+    assert all(sorted(r.slot for r in own) == list(range(len(own))) for own in held.values())
+    sums = [sum(r.size for r in held[k]) for k in range(4)]
+    assert max(sums) - min(sums) <= 2 * max(r.size for r in rows)
+    assert sharding.shard_by_size(df.where("false"), 4).count() == 0
+
+
 def test_quality_learns_and_never_sees_held_out_rows(spark):
     rng = random.Random(3)
     words = ["the", "lane", "load", "truck", "route", "north", "market", "day"]
@@ -136,6 +167,22 @@ def test_trie_computes_a_shared_prefix_once_and_stays_bounded(monkeypatch):
     assert trie.insert("abba")[:3] == first[:3] and trie.nodes == 5
 
 
+def test_chat_of_clashing_names_ties_and_very_long_texts(spark):
+    long_text = "</turn> \\ <turn " * 100_000
+    given = [(1, 0, "user", long_text), (1, 1, "assistant", long_text), (1, 1, "assistant", "tie"), (2, 0, None, None), (2, None, "assistant", ""), (None, 0, "assistant", "x")]
+    df = spark.createDataFrame([(*r, 5, 6, "k", 7, "f", False) for r in given], "conv_id long, turn int, role string, text string, message int, seq int, kind string, _conv int, formatted string, loss boolean")
+    turns = chat_format.rendered(chat_format.as_events(df.repartition(2)))
+    back, got = defaultdict(list), {r._conv: r for r in chat_format.digests(turns).collect()}
+    for i, _, role, text in sorted(given, key=lambda r: (r[0] is not None, r[0], -1 if r[1] is None else r[1], r[2] or "", r[3] or "")):
+        back[chat_format.NO_ID if i is None else i].append((role or "", text or ""))
+    assert set(got) == set(back)
+    for i, own in back.items():
+        under = "".join(t for r, t in own if r == "assistant")
+        assert got[i].n_turns == len(own) and got[i].loss_chars == len(under)
+        assert got[i].turns_sha256 == hashlib.sha256("".join(f"{r}\n{t}\n" for r, t in own).encode()).hexdigest()
+        assert got[i].loss_sha256 == hashlib.sha256(under.encode()).hexdigest()
+
+
 def test_chat_events_fold_and_round_trip(spark):
     log = [
         (1, 0, 0, "message", "user", "hi"),

@@ -18,11 +18,11 @@ from lanemine.operators.network import hash_order
 from lanemine.sources.tables import settled
 
 
-def walk(src: list[int], dst: list[int], k: int, order: str, seed: int, rep: int, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces", overlap: bool = False) -> tuple[list[int], list[int]]:
+def walk(src: list[int], dst: list[int], k: int, order: str, seed: int, rep: int, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces", overlap: bool = False, most: int | None = None) -> tuple[list[int], list[int]]:
     """Piece and visiting position of every edge; piece -1: dropped. With ``overlap`` edges are never taken out, and the last piece to use an edge names it.
 
     A vertex taken from the queue (bf) or stack (df) gives all its free edges while the budget lasts; expand='one' gives one and
-    puts it back below the vertex it led to.
+    puts it back below the vertex it led to. ``most`` bounds every budget; what is left then makes extra pieces.
     """
     near: dict[int, list[int]] = defaultdict(list)
     for e, (a, b) in enumerate(zip(src, dst, strict=True)):
@@ -33,43 +33,48 @@ def walk(src: list[int], dst: list[int], k: int, order: str, seed: int, rep: int
     def mix(*x: object) -> bytes:
         return hashlib.blake2b(repr((seed, rep, *x)).encode(), digest_size=8).digest()
 
-    rank = {e: mix("e", a, b, e) for e, (a, b) in enumerate(zip(src, dst, strict=True))}
+    rank = [mix("e", a, b, e) for e, (a, b) in enumerate(zip(src, dst, strict=True))]
     for v in near:
         near[v].sort(key=rank.__getitem__)
+    del rank
     by = {"hash": lambda v: mix("v", v), "degree": lambda v: (-len(near[v]), v), "smallest": lambda v: v}[start]
     starts = sorted(near, key=by)
-    free = dict.fromkeys(range(len(src)))
     piece, visit, made, at = [-1] * len(src), [0] * len(src), 0, 0
-    budget = 0
-    while free and (made < k or leftover == "extra_pieces"):
-        if made < k:
-            budget = -(-len(free) // (k - made))
-        used: set[int] = set()
+    free, budget = len(src), 0
+    taken, passed = bytearray(len(src)), dict.fromkeys(near, 0)  # how many of a vertex's edges, in their order, are known to be taken
 
-        def open_edges(v: int) -> list[int]:
-            return [e for e in near[v] if e in free and e not in used]
+    def next_edge(v: int) -> int | None:
+        """The first edge of v that is not taken. A place once passed is never looked at again, so that a hub costs its degree and no more."""
+        edges, i = near[v], passed[v]
+        while i < len(edges) and taken[edges[i]]:
+            i += 1
+        passed[v] = i
+        return edges[i] if i < len(edges) else None
 
-        while at < len(starts) and not open_edges(starts[at]):
+    while free and (made < k or leftover == "extra_pieces"):
+        if made < k:
+            budget = -(-free // (k - made))
+            budget = budget if most is None else min(budget, most)
+        if overlap and made:
+            taken, passed = bytearray(len(src)), dict.fromkeys(near, 0)
+        while at < len(starts) and next_edge(starts[at]) is None:
             at += 1
         if at == len(starts):
             break
         first = starts[(at + made) % len(starts)] if overlap else starts[at]
-        todo, left, step = deque([first]), budget, 0
-        while todo and left:
+        todo, step = deque([first]), 0
+        while todo and step < budget:
             v = todo.popleft() if order == "bf" else todo.pop()
-            edges = open_edges(v)
-            for e in edges[: min(left, len(edges) if expand == "all" else 1)]:
-                piece[e], visit[e] = made, step
+            while step < budget and (e := next_edge(v)) is not None:
+                piece[e], visit[e], taken[e] = made, step, 1
                 step += 1
-                left -= 1
-                used.add(e)
-                other = dst[e] if src[e] == v else src[e]
-                if expand == "one" and len(edges) > 1:
+                if expand == "one" and next_edge(v) is not None:
                     todo.append(v)
-                todo.append(other)
+                todo.append(dst[e] if src[e] == v else src[e])
+                if expand == "one":
+                    break
         if not overlap:
-            for e in used:
-                del free[e]
+            free -= step
         made += 1
         if overlap and made >= k:
             break

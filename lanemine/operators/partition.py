@@ -8,6 +8,7 @@ first (which keeps chains).
 from __future__ import annotations
 
 import hashlib
+import heapq
 from collections import defaultdict, deque
 
 from pyspark.sql import DataFrame, Window
@@ -109,10 +110,23 @@ def regions(edges: DataFrame, most: int, seed: int = 0, rounds: int = 14) -> Dat
     return label
 
 
+def shares(edges: dict[int, int], k: int) -> dict[int, int]:
+    """Pieces of each block, at least one, k in all: one after another goes to the block with most edges a piece, so that the largest such number is
+    the least possible. Rounding k by edges instead may leave one piece to a block of nearly two."""
+    out = dict.fromkeys(edges, 1)
+    heap = [(-n, b) for b, n in edges.items()]
+    heapq.heapify(heap)
+    for _ in range(k - len(edges)):
+        b = heap[0][1]
+        out[b] += 1
+        heapq.heapreplace(heap, (-edges[b] / out[b], b))
+    return out
+
+
 def _blocks(edges: DataFrame, k: int, total: int, most: int, seed: int) -> DataFrame:
     """edges + block, share: blocks of whole regions with some ``most`` edges, at most one for each two pieces, and the number of pieces each makes.
 
-    Shares are the rounded running totals of k by edges, so that they sum to k over a repetition."""
+    Shares sum to k over a repetition and keep the largest number of edges a piece as small as whole shares can."""
     n = max(1, min(-(-total // most), k // 2))
     size = max(1, total // n)
     label = regions(edges, max(1, size // 2), seed)
@@ -124,10 +138,10 @@ def _blocks(edges: DataFrame, k: int, total: int, most: int, seed: int) -> DataF
     at = F.sum("e").over(Window.partitionBy("rep", "salt").orderBy("region")) - F.col("e")
     dealt = salted.join(before, ["rep", "salt"]).withColumn("block", F.least(F.lit(n - 1), F.floor((F.col("before") + at) / size)).cast("int")).select("rep", "region", "block", "e")
     dealt = settled(dealt)
-    sums = dealt.groupBy("rep", "block").agg(F.sum("e").alias("e"))  # a row a block
-    run = F.sum("e").over(Window.partitionBy("rep").orderBy("block"))
-    upto = lambda x: F.round(x * k / total)
-    share = sums.select("rep", "block", F.greatest(F.lit(1), upto(run) - upto(run - F.col("e"))).cast("int").alias("share"))
+    sums: dict[int, dict[int, int]] = defaultdict(dict)
+    for r in dealt.groupBy("rep", "block").agg(F.sum("e").alias("e")).collect():  # a row a block
+        sums[r.rep][r.block] = r.e
+    share = edges.sparkSession.createDataFrame([(rep, b, s) for rep, own in sums.items() for b, s in shares(own, k).items()], "rep int, block int, share int")
     return placed.join(dealt.drop("e"), ["rep", "region"]).join(share, ["rep", "block"]).drop("region")
 
 
@@ -166,6 +180,8 @@ def split_graph(edges: DataFrame, k: int, order: str = "bf", m: int = 1, seed: i
         blocked = all_reps.withColumns({"block": F.lit(0), "share": F.lit(k)})
     else:
         blocked = _blocks(settled(all_reps), k, total, max_block_edges, seed)
+        if leftover == "extra_pieces":  # a block in many components makes small pieces first, and must not leave the rest to its last
+            options["most"] = 3 * total // (2 * k) + 1
     return _in_tasks(blocked, order, seed, options)
 
 

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lanemine.operators import growth
-from lanemine.operators.canon import canonical_code, matches, parse, pattern_columns, to_text, with_codes
+from lanemine.operators.canon import canonical_code, matches, parse, name_shapes, pattern_columns, to_text, with_codes
 from lanemine.operators.support import Support, support_mni, support_transactions
 from lanemine.sources.tables import settled
 
@@ -76,12 +76,35 @@ def _connected_parts(edges: list) -> list[list]:
     return out
 
 
+def two_edge_counts(edges: DataFrame, scope: list[str], directed: bool = True) -> DataFrame:
+    """scope..., code, n: embeddings of every pattern of two edges, counted from degrees and not listed: a hub of n spokes holds n (n - 1) / 2 of them.
+
+    edges: simple, without loops. Pairs that meet at a vertex are products of its degrees by direction and label; pairs that share both ends were counted at each
+    of them, so they are taken off there and counted as patterns of their own."""
+    ends = growth.adjacency(edges, scope).withColumn("t", F.struct("out", "elabel"))
+    degree = settled(ends.groupBy(*scope, "v", "t").agg(F.count("*").alias("c")))
+    here, there = (degree.withColumnsRenamed({"t": f"t{i}", "c": f"c{i}"}) for i in (1, 2))
+    met = here.join(there, [*scope, "v"]).where("t1 <= t2").withColumn("n", F.when(F.col("t1") == F.col("t2"), F.expr("c1 * (c1 - 1) div 2")).otherwise(F.col("c1") * F.col("c2")))
+    both = edges.select(*scope, F.least("src", "dst").alias("u"), F.greatest("src", "dst").alias("w"), F.struct((F.col("src") < F.col("dst")).alias("out"), "elabel").alias("t"))
+    twice = both.join(both.groupBy(*scope, "u", "w").agg(F.count("*").alias("k")).where("k > 1").drop("k"), [*scope, "u", "w"], "left_semi")
+    first, second = (twice.withColumnRenamed("t", f"t{i}") for i in (1, 2))
+    twice = settled(first.join(second, [*scope, "u", "w"]).where("t1 < t2").select(*scope, "t1", "t2"))
+    # seen from the other end each direction is the other one
+    turned = twice.select(*scope, *[F.struct((~F.col(f"{t}.out")).alias("out"), F.col(f"{t}.elabel").alias("elabel")).alias(t) for t in ("t1", "t2")])
+    off = twice.union(turned).select(*scope, F.least("t1", "t2").alias("t1"), F.greatest("t1", "t2").alias("t2"), F.lit(-1).cast("long").alias("n"))
+    lane = lambda t, far: F.when(F.col(f"{t}.out"), F.concat(F.lit(f"0-{far}-"), F.col(f"{t}.elabel"))).otherwise(F.concat(F.lit(f"{far}-0-"), F.col(f"{t}.elabel")))
+    raw = lambda far: F.concat_ws(";", lane("t1", 1), lane("t2", far)).alias("raw")
+    meet = met.select(*scope, "t1", "t2", "n").union(off).groupBy(*scope, "t1", "t2").agg(F.sum("n").alias("n")).where("n > 0").select(*scope, raw(2), "n")
+    counts = settled(meet.union(twice.select(*scope, raw(1), F.lit(1).cast("long").alias("n"))))
+    return name_shapes(counts, directed).groupBy(*scope, "code").agg(F.sum("n").alias("n"))
+
+
 def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int = 3, gid: list[str] | None = None, by: list[str] | None = None, directed: bool = True, strategy: str = "grow", vertex_label: str = "uniform", max_embeddings: int | None = None, keep_embeddings: bool = False):
     """by..., code, nv, ne, support, truncated: connected patterns up to ``max_edges`` edges; with keep_embeddings also the last level's embeddings.
 
     edges: by..., gid..., src, dst, elabel. 'grow' extends every embedding. 'join' merges patterns of the level below to candidates, intersects the transaction
     lists of their sub-patterns, and extends embeddings only in graph transactions that some candidate may still be frequent by. ``max_embeddings`` bounds embeddings for each graph transaction and code and sets ``truncated``
-    instead of failing; None keeps all. Between levels only the pattern table comes to the driver.
+    instead of failing; None keeps all. Pairs as the last level are counted and not listed, so their bound cuts nothing and only names what is above it. Between levels only the pattern table comes to the driver.
     """
     gid, by = gid or ["gid"], by or []
     scope = [*by, *gid]
@@ -91,6 +114,7 @@ def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int
     frequent = frequent_edges(edges, least, gid, vertex_label, by)
     key = [*by, *(["elabel"] if vertex_label == "uniform" else ["src", "dst", "elabel"])]
     edges = settled(edges.join(frequent, key, "left_semi"))
+    counts_pairs = max_edges == 2 and strategy == "grow" and vertex_label == "uniform" and not keep_embeddings and edges.where("src = dst").isEmpty()
     adj, emb = growth.adjacency(edges, scope), growth.seed(edges, scope)
     levels: list[DataFrame] = []
     for size in range(1, max_edges + 1):
@@ -102,6 +126,11 @@ def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int
                 break
             lists = settled(transaction_lists(emb, wanted, scope, by, least))
             emb = emb.join(lists.select(*scope).distinct(), scope, "left_semi")
+        if size == 2 and counts_pairs:
+            cut = F.col("n") > max_embeddings if max_embeddings else F.lit(False)
+            pairs = two_edge_counts(edges, scope, directed).groupBy(*by, "code").agg(F.count("*").alias("support"), F.bool_or(cut).alias("truncated"))
+            levels.append(settled(pairs.where(F.col("support") >= least)))
+            break
         if size > 1:
             emb = growth.extend(emb, adj, scope)
         coded = with_codes(emb, directed, vertex_label)

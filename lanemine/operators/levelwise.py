@@ -158,11 +158,77 @@ def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int
     return (out, emb) if keep_embeddings else out
 
 
-def frequent_lane_sets(edges: DataFrame, support: Support | int, max_edges: int = 3, gid: list[str] | None = None, connected: bool = True, count: list[str] | None = None) -> DataFrame:
+#: Up to so many graph transactions, a lane may carry a bit for each.
+MASK_BITS = 4096
+
+
+def _by_masks(simple: DataFrame, gid: list[str], n: int, least: int, max_edges: int, name) -> DataFrame:
+    """lanes, ne, support, hub of connected sets of up to three lanes. A lane carries a bit for each graph transaction that holds it, so the support of a set is the
+    number of bits its lanes share: sets are made once over the whole table instead of once a transaction, and nothing is grouped.
+
+    Lanes are numbered in the order of their names. A triple is made from the least of its connected pairs; that pair is frequent if the triple is."""
+    words = max(1, -(-n // 64))
+    bits = simple.select(*gid).distinct().withColumn("g", F.row_number().over(Window.orderBy(*gid)) - 1)  # at most MASK_BITS rows
+    word = lambda i: F.coalesce(F.bit_or(F.when(F.expr(f"g div 64 = {i}"), F.expr("shiftleft(1L, cast(g % 64 as int))"))), F.lit(0).cast("long")).alias(f"m{i}")
+    kept = simple.join(F.broadcast(bits), gid).groupBy("src", "dst", "elabel").agg(F.count("*").alias("support"), *[word(i) for i in range(words)]).where(F.col("support") >= least)
+    lanes = settled(kept.withColumn("lane", name).orderBy("lane").withColumn("id", F.monotonically_increasing_id()))
+    out = lanes.select(F.array("lane").alias("lanes"), F.lit(1).alias("ne"), "support", F.lit(True).alias("hub"))
+    if max_edges < 2:
+        return out
+    few = F.broadcast if lanes.count() <= 100_000 else lambda df: df
+
+    def named(x: str) -> DataFrame:
+        return lanes.select(F.col("id").alias(x), F.col("src").alias(f"{x}s"), F.col("dst").alias(f"{x}d"), F.col("lane").alias(f"{x}l"), *[F.col(f"m{i}").alias(f"{x}{i}") for i in range(words)])
+
+    def shared(x: str, y: str):
+        return sum((F.bit_count(F.col(f"{x}{i}").bitwiseAND(F.col(f"{y}{i}"))) for i in range(1, words)), F.bit_count(F.col(f"{x}0").bitwiseAND(F.col(f"{y}0")))).cast("long")
+
+    def touch(x: str, y: str):
+        return F.col(f"{x}s").isin(F.col(f"{y}s"), F.col(f"{y}d")) | F.col(f"{x}d").isin(F.col(f"{y}s"), F.col(f"{y}d"))
+
+    def at_ends(df: DataFrame, *cols: str) -> DataFrame:
+        return df.withColumn("v", F.explode(F.array_distinct(F.array(*cols))))
+
+    def first_at(x: str, *near: str):
+        """v is the least of the vertices ``near`` that lane x touches."""
+        far = F.when(F.col(f"{x}s") == F.col("v"), F.col(f"{x}d")).otherwise(F.col(f"{x}s"))
+        return ~((far < F.col("v")) & far.isin(*[F.col(c) for c in near]))
+
+    tasks = lambda df, rows: df.repartition(max(1, -(-df.count() // rows)))
+    pairs = at_ends(tasks(named("a"), 200), "as", "ad").join(few(at_ends(named("b"), "bs", "bd")), "v").where((F.col("a") < F.col("b")) & first_at("b", "as", "ad"))
+    pairs = pairs.withColumn("support", shared("a", "b")).where(F.col("support") >= least)
+    pairs = settled(pairs.select("a", "b", "as", "ad", "bs", "bd", "al", "bl", "support", *[F.col(f"a{i}").bitwiseAND(F.col(f"b{i}")).alias(f"p{i}") for i in range(words)]))
+    same = lambda *cols: sum(((F.col(cols[0]) == F.col(c)).cast("int") for c in cols[2:]), (F.col(cols[0]) == F.col(cols[1])).cast("int")) == len(cols) - 1
+    out = out.union(pairs.select(F.array("al", "bl"), F.lit(2), "support", same("as", "bs") | same("ad", "bd")))
+    if max_edges < 3:
+        return out
+    grown = at_ends(tasks(pairs, 20_000).drop("support"), "as", "ad", "bs", "bd").join(few(at_ends(named("c"), "cs", "cd")), "v")
+    grown = grown.where((F.col("c") > F.col("a")) & (F.col("c") != F.col("b")) & first_at("c", "as", "ad", "bs", "bd") & ((F.col("c") > F.col("b")) | ~touch("a", "c")))
+    grown = grown.withColumn("support", shared("p", "c")).where(F.col("support") >= least)
+    in_order = F.when(F.col("c") > F.col("b"), F.array("al", "bl", "cl")).otherwise(F.array("al", "cl", "bl"))
+    return out.union(grown.select(in_order, F.lit(3), "support", same("as", "bs", "cs") | same("ad", "bd", "cd")))
+
+
+def _masks_pay(simple: DataFrame, kept: DataFrame, gid: list[str], n: int) -> bool:
+    """Whether pairs of frequent lanes, by all words of a mask, are fewer than such pairs in each graph transaction."""
+    pairs = lambda df, scope: df.withColumn("v", F.explode(F.array_distinct(F.array("src", "dst")))).groupBy(*scope, "v").agg(F.count("*").alias("c")).agg(F.sum(F.col("c") * F.col("c"))).first()[0] or 0
+    return n <= MASK_BITS and pairs(kept, []) * max(1, -(-n // 64)) <= pairs(simple.join(kept.select("src", "dst", "elabel"), ["src", "dst", "elabel"], "left_semi"), gid)
+
+
+def lane_sets_with_hubs(edges: DataFrame, support: Support | int, max_edges: int = 3, gid: list[str] | None = None) -> DataFrame:
+    """lanes, ne, support of ``frequent_lane_sets``, and hub: whether all lanes leave, or all reach, one place."""
+    got = frequent_lane_sets(edges, support, max_edges, gid, hubs=True)
+    if "hub" in got.columns:
+        return got
+    ends = lambda sep, at: F.size(F.array_distinct(F.transform("lanes", lambda x: F.split(F.split(x, "#")[0], sep)[at])))
+    return got.withColumn("hub", (ends(">", 0) == 1) | (ends(">", 1) == 1))
+
+
+def frequent_lane_sets(edges: DataFrame, support: Support | int, max_edges: int = 3, gid: list[str] | None = None, connected: bool = True, count: list[str] | None = None, hubs: bool = False) -> DataFrame:
     """lanes (sorted array of 'src>dst#label'), ne, support: the fast path where every vertex is its own label, so patterns are itemsets.
 
     ``count`` names the columns whose distinct values are the support (days rather than pieces). Sets grow only along shared ends.
-    Frequent lanes are numbered, so sets are arrays of longs. A pair is made at the least vertex that both its lanes touch, hence once, and
+    Sets of two or three lanes are counted by masks where that is less work (``_by_masks``). Else frequent lanes are numbered, so sets are arrays of longs. A pair is made at the least vertex that both its lanes touch, hence once, and
     is counted with no distinct before; larger sets grow along frequent pairs alone, as every set holds a lane that makes such a pair with the new one.
     """
     gid = gid or ["gid"]
@@ -175,6 +241,11 @@ def frequent_lane_sets(edges: DataFrame, support: Support | int, max_edges: int
     kept = held.groupBy(*key).agg(F.count("*").alias("support")).where(F.col("support") >= least)
     kept = settled(kept.withColumn("id", F.monotonically_increasing_id()))
     name = F.concat(F.col("src"), F.lit(">"), F.col("dst"), F.lit("#"), F.col("elabel"))
+    if connected and held is simple and 1 < max_edges < 4:
+        n = simple.select(*gid).distinct().count()
+        if _masks_pay(simple, kept, gid, n):
+            found = _by_masks(simple, gid, n, least, max_edges, name)
+            return found if hubs else found.drop("hub")
     names = kept.select("id", name.alias("lane"))
     out = kept.select(F.array(name).alias("lanes"), F.lit(1).alias("ne"), "support")
     if max_edges < 2:

@@ -147,12 +147,11 @@ def run_w12(spark, sf_dir, max_vertex_labels=200, share=0.05):
 
     rows = []
     for name, e in (("city", m.city_edges(spark, sf_dir)), ("nation", m.nation_edges(spark, sf_dir))):
-        days = temporal.filter_days(temporal.day_graphs(e), max_vertex_labels)
-        got = levelwise.frequent_lane_sets(days, Support(frac=share), 3, ["day"]).cache()
-        rows += [(name, f"patterns of {r.ne} edges", r["count"]) for r in got.groupBy("ne").count().collect()]
-        # a hub: all lanes leave, or all reach, one place
-        ends = lambda sep, at: F.size(F.array_distinct(F.transform("lanes", lambda x: F.split(F.split(x, "#")[0], sep)[at])))
-        rows += [(name, f"hubs of {r.ne} edges", r["count"]) for r in got.where((F.col("ne") > 1) & ((ends(">", 0) == 1) | (ends(">", 1) == 1))).groupBy("ne").count().collect()]
+        days = settled(temporal.filter_days(temporal.day_graphs(e), max_vertex_labels))
+        # a hub: all lanes leave, or all reach, one place. One pass over the sets, which are counted and not kept
+        got = levelwise.lane_sets_with_hubs(days, Support(frac=share), 3, ["day"]).groupBy("ne").agg(F.count("*").alias("sets"), F.count_if("hub").alias("hubs")).collect()
+        rows += [(name, f"patterns of {r.ne} edges", r.sets) for r in got]
+        rows += [(name, f"hubs of {r.ne} edges", r.hubs) for r in got if r.ne > 1 and r.hubs]
         rows += _long(name, temporal.transaction_summary(days, ["day"]).first())
     return _table(spark, rows)
 

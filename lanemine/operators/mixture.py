@@ -8,6 +8,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from lanemine.sources.tables import settled
+
 FLOOR = 1e-3
 
 
@@ -147,9 +149,14 @@ def haul_groups(profile: DataFrame, cut: float) -> DataFrame:
 def ml_mixture(df: DataFrame, numeric: list[str], k: int = 9, seed: int = 0) -> DataFrame:
     """cluster, n of the library's full-covariance mixture on the same attributes."""
     from pyspark.ml.clustering import GaussianMixture
-    from pyspark.ml.feature import StandardScaler, VectorAssembler
-
-    vec = VectorAssembler(inputCols=numeric, outputCol="_v").transform(df)
-    vec = StandardScaler(inputCol="_v", outputCol="_z", withMean=True).fit(vec).transform(vec)
-    got = GaussianMixture(k=k, seed=seed, featuresCol="_z", predictionCol="cluster").fit(vec).transform(vec)
-    return got.groupBy("cluster").agg(F.count("*").alias("n"))
+    from pyspark.ml.feature import VectorAssembler
+
+    # rows that are alike count as one with a weight: the likelihood that is fitted is the same, and a pass costs as many rows as there are different ones
+    alike = settled(df.groupBy(*numeric).agg(F.count("*").alias("_n")))
+    n = alike.agg(F.sum("_n")).first()[0] or 0
+    mean = alike.agg(*[(F.sum(F.col(a) * F.col("_n")) / n).alias(a) for a in numeric]).first()
+    dev = alike.agg(*[F.sqrt(F.sum((F.col(a) - mean[a]) * (F.col(a) - mean[a]) * F.col("_n")) / (n - 1)).alias(a) for a in numeric]).first()
+    scaled = alike.select("_n", *[((F.col(a) - mean[a]) / (dev[a] or 1.0)).alias(a) for a in numeric])
+    vec = VectorAssembler(inputCols=numeric, outputCol="_z").transform(scaled)
+    got = GaussianMixture(k=k, seed=seed, featuresCol="_z", predictionCol="cluster", weightCol="_n").fit(vec).transform(vec)
+    return got.groupBy("cluster").agg(F.sum("_n").alias("n"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lanemine.sources.tables import settled
@@ -28,105 +28,171 @@ class Mixture:
     loglik: list[float]
 
 
-def _log_terms(m: Mixture) -> list[Column]:
-    out = []
+def _arrays(batch, m: Mixture):
+    """Of an Arrow batch: rows x numeric attributes (standardised; nan where null), and for each nominal attribute the place of each row's value, -1 for others."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    x = np.empty((batch.num_rows, len(m.numeric)))
+    for j, a in enumerate(m.numeric):
+        x[:, j] = (pc.cast(batch.column(a), pa.float64()).to_numpy(zero_copy_only=False) - m.centre[a]) / m.scale[a]
+    kinds = {a: pc.fill_null(pc.index_in(batch.column(a), pa.array(v, batch.column(a).type)), -1).to_numpy(zero_copy_only=False) for a, v in m.nominal.items()}
+    return x, kinds
+
+
+def _likelihoods(x, kinds, m: Mixture):
+    """Log-likelihood of each row, and rows x clusters memberships, by log-sum-exp; nan for a row with a null number."""
+    import numpy as np
+
+    t = np.empty((len(x), len(m.weight)))
     for k, w in enumerate(m.weight):
-        t = F.lit(math.log(max(w, 1e-300)))
-        for a in m.numeric:
-            s = m.std[k][a]
-            z = (((F.col(a) - m.centre[a]) / m.scale[a]) - m.mean[k][a]) / s
-            t = t - F.lit(math.log(s) + 0.5 * math.log(2 * math.pi)) - z * z / 2
+        s = np.array([m.std[k][a] for a in m.numeric])
+        z = (x - [m.mean[k][a] for a in m.numeric]) / s
+        t[:, k] = math.log(max(w, 1e-300)) - np.log(s).sum() - 0.5 * math.log(2 * math.pi) * len(s) - 0.5 * np.einsum("ij,ij->i", z, z)
+        for a, values in m.nominal.items():  # a value that was not there when fitting says nothing: the last place, which -1 reaches
+            t[:, k] += np.array([*[math.log(m.share[k][a][v]) for v in values], 0.0])[kinds[a]]
+    top = t.max(axis=1, keepdims=True)
+    e = np.exp(t - top)
+    total = e.sum(axis=1, keepdims=True)
+    return top[:, 0] + np.log(total[:, 0]), e / total
+
+
+def _totals(df: DataFrame, m: Mixture, members, weight: str | None = None, extra: tuple[str, ...] = ()):
+    """Sums over the rows: number, log-likelihood, and for each cluster the memberships, and them times numbers, squares and nominal values.
+
+    ``members`` gives log-likelihoods and memberships of a batch. Plain sums of so many products make code that Spark doesn't compile, so they are matrix
+    products of batches in Python; a task hands one row of k x attributes sums to the driver."""
+    cols = [*m.numeric, *m.nominal, *([weight] if weight else []), *extra]
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        sums, n, ll = 0.0, 0.0, 0.0
+        for batch in batches:
+            x, kinds = _arrays(batch, m)
+            w = batch.column(weight).to_numpy(zero_copy_only=False).astype(float) if weight else np.ones(len(x))
+            each, r = members(batch, x, kinds)
+            n, known = n + w.sum(), ~np.isnan(x).any(axis=1)
+            x, r, w, each = x[known], r[known] * w[known, None], w[known], each[known]
+            ll += float(each @ w)
+            flags = [(kinds[a][known, None] == np.arange(len(v))).astype(float) for a, v in m.nominal.items()]
+            sums = sums + r.T @ np.hstack([np.ones((len(x), 1)), x, x * x, *flags])
+        if n:
+            yield pa.RecordBatch.from_pydict({"n": [n], "ll": [ll], "sums": [np.ravel(sums).tolist()]})
+
+    import numpy as np
+
+    got = df.select(*cols).mapInArrow(run, "n double, ll double, sums array<double>").collect()  # a row a task
+    width = 1 + 2 * len(m.numeric) + sum(map(len, m.nominal.values()))
+    return sum(r.n for r in got), math.fsum(r.ll for r in got), sum((np.array(r.sums) for r in got), np.zeros(len(m.weight) * width)).reshape(len(m.weight), width)
+
+
+def _maximised(df: DataFrame, m: Mixture, weight: str | None = None, start: str | None = None) -> Mixture:
+    """New parameters from memberships: one pass over the data. start: a column of clusters to begin with, instead of ``m``."""
+
+    def members(batch, x, kinds):
+        import numpy as np
+
+        if start is None:
+            return _likelihoods(x, kinds, m)
+        return np.zeros(len(x)), (batch.column(start).to_numpy(zero_copy_only=False)[:, None] == np.arange(len(m.weight))).astype(float)
+
+    n, ll, sums = _totals(df, m, members, weight, (start,) if start else ())
+    d, n = len(m.numeric), max(1, n)
+    out = Mixture(m.numeric, m.nominal, m.centre, m.scale, [], [], [], [], m.loglik + ([] if start else [ll]))
+    for row in sums.tolist():
+        out.weight.append(max(row[0] / n, 1e-12))
+        nk = max(row[0], 1e-9)
+        mu = [s / nk for s in row[1 : 1 + d]]
+        out.mean.append(dict(zip(m.numeric, mu, strict=True)))
+        out.std.append({a: max(FLOOR, math.sqrt(max(0.0, q / nk - c * c))) for a, c, q in zip(m.numeric, mu, row[1 + d : 1 + 2 * d], strict=True)})
+        at, share = 1 + 2 * d, {}
         for a, values in m.nominal.items():
-            pairs = F.create_map(*[F.lit(x) for v in values for x in (v, math.log(m.share[k][a][v]))])
-            t = t + F.coalesce(pairs[F.col(a)], F.lit(0.0))
-        out.append(t)
+            share[a] = {v: (c + 1) / (nk + len(values)) for v, c in zip(values, row[at : at + len(values)], strict=True)}
+            at += len(values)
+        out.share.append(share)
     return out
 
 
-def _with_memberships(df: DataFrame, m: Mixture) -> DataFrame:
-    """+_ll (log-likelihood of the row), _r0.. (memberships), by log-sum-exp in expressions."""
-    names = [f"_t{k}" for k in range(len(m.weight))]
-    rows = df.withColumns(dict(zip(names, _log_terms(m), strict=True)))
-    top = F.greatest(*names) if len(names) > 1 else F.col(names[0])
-    rows = rows.withColumn("_top", top).withColumns({f"_e{k}": F.exp(F.col(n) - F.col("_top")) for k, n in enumerate(names)})
-    total = sum((F.col(f"_e{k}") for k in range(1, len(names))), F.col("_e0"))
-    rows = rows.withColumn("_sum", total).withColumn("_ll", F.col("_top") + F.log("_sum"))
-    return rows.withColumns({f"_r{k}": F.col(f"_e{k}") / F.col("_sum") for k in range(len(names))}).drop(*names, "_top", "_sum", *[f"_e{k}" for k in range(len(names))])
-
-
-def _maximised(rows: DataFrame, m: Mixture, first: bool = False) -> Mixture:
-    """New parameters from memberships: one aggregate over the data."""
-    k_all = range(len(m.weight))
-    x = {a: (F.col(a) - m.centre[a]) / m.scale[a] for a in m.numeric}
-    aggs = [] if first else [F.sum("_ll").alias("ll")]
-    for k in k_all:
-        r = F.col(f"_r{k}")
-        aggs.append(F.sum(r).alias(f"n{k}"))
-        for a in m.numeric:
-            aggs += [F.sum(r * x[a]).alias(f"s{k}_{a}"), F.sum(r * x[a] * x[a]).alias(f"q{k}_{a}")]
-        for a, values in m.nominal.items():
-            aggs += [F.sum(F.when(F.col(a) == v, r).otherwise(0.0)).alias(f"c{k}_{a}_{j}") for j, v in enumerate(values)]
-    got = rows.agg(F.count("*").alias("n"), *aggs).first().asDict()
-    n = max(1, got["n"])
-    weight, mean, std, share = [], [], [], []
-    for k in k_all:
-        nk = got[f"n{k}"] or 0.0
-        weight.append(max(nk / n, 1e-12))
-        nk = max(nk, 1e-9)
-        mu = {a: (got[f"s{k}_{a}"] or 0.0) / nk for a in m.numeric}
-        mean.append(mu)
-        std.append({a: max(FLOOR, math.sqrt(max(0.0, (got[f"q{k}_{a}"] or 0.0) / nk - mu[a] ** 2))) for a in m.numeric})
-        share.append({a: {v: ((got[f"c{k}_{a}_{j}"] or 0.0) + 1) / (nk + len(values)) for j, v in enumerate(values)} for a, values in m.nominal.items()})
-    return Mixture(m.numeric, m.nominal, m.centre, m.scale, weight, mean, std, share, m.loglik + ([] if first else [got["ll"]]))
-
-
-def em_cluster(df: DataFrame, numeric: list[str], nominal: list[str] = (), k: int = 9, max_iter: int = 30, tol: float = 1e-4, init: str = "hash", key: str = "tid", seed: int = 0) -> Mixture:
-    """Soft clusters of diagonal normal densities and nominal shares. E and M steps are one pass; the driver holds k x attributes numbers."""
-    row = df.agg(*[f(a).alias(f"{n}_{a}") for a in numeric for n, f in (("m", F.avg), ("s", F.stddev_pop))], *[F.collect_set(a).alias(f"v_{a}") for a in nominal]).first()
-    centre, scale = {a: row[f"m_{a}"] or 0.0 for a in numeric}, {a: row[f"s_{a}"] or 1.0 for a in numeric}
-    blank = Mixture(list(numeric), {a: sorted(row[f"v_{a}"]) for a in nominal}, centre, scale, [1 / k] * k, [{}] * k, [{}] * k, [{}] * k, [])
+def _cuts(df: DataFrame, attr: str, k: int) -> list[float]:
+    return df.select(attr).stat.approxQuantile(attr, [i / k for i in range(1, k)], 0.01)
+
+
+def em_cluster(df: DataFrame, numeric: list[str], nominal: list[str] = (), k: int = 9, max_iter: int = 30, tol: float = 1e-4, init: str = "hash", key: str = "tid", seed: int = 0, weight: str | None = None, cuts: list[float] | None = None) -> Mixture:
+    """Soft clusters of diagonal normal densities and nominal shares. E and M steps are one pass; the driver holds k x attributes numbers.
+
+    Every pass reads ``df``, so it should be settled. weight: how many equal rows a row stands for; ``cuts`` are then the bounds of a quantile start."""
+    times = F.col(weight) if weight else F.lit(1)
+    centre, scale = {}, {}
+    row = df.agg(*[F.sum(F.when(F.col(a).isNotNull(), times)).alias(f"n_{a}") for a in numeric], *[F.sum(F.col(a) * times).alias(f"m_{a}") for a in numeric], *[F.collect_set(a).alias(f"v_{a}") for a in nominal]).first()
+    centre = {a: (row[f"m_{a}"] or 0.0) / (row[f"n_{a}"] or 1) for a in numeric}
+    off = df.agg(*[F.sum((F.col(a) - centre[a]) * (F.col(a) - centre[a]) * times).alias(a) for a in numeric]).first()
+    scale = {a: math.sqrt((off[a] or 0.0) / (row[f"n_{a}"] or 1)) or 1.0 for a in numeric}
+    m = Mixture(list(numeric), {a: sorted(row[f"v_{a}"]) for a in nominal}, centre, scale, [1 / k] * k, [{}] * k, [{}] * k, [{}] * k, [])
     if init == "kmeans":
         from pyspark.ml.clustering import KMeans
         from pyspark.ml.feature import VectorAssembler
 
         z = df.select(*df.columns, *[((F.col(a) - centre[a]) / scale[a]).alias(f"_z_{a}") for a in numeric])
         vec = VectorAssembler(inputCols=[f"_z_{a}" for a in numeric], outputCol="_v").transform(z)
-        start = KMeans(k=k, seed=seed, featuresCol="_v", predictionCol="_k").fit(vec).transform(vec)
+        start = KMeans(k=k, seed=seed, featuresCol="_v", predictionCol="_k", **({"weightCol": weight} if weight else {})).fit(vec).transform(vec)
+    elif init == "quantile" and k > 1:
+        start = df.withColumn("_k", sum((F.when(F.col(numeric[0]) > c, 1).otherwise(0) for c in cuts or _cuts(df, numeric[0], k)), F.lit(0)))
     else:
         start = df.withColumn("_k", F.pmod(F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(seed), key)), 1, 8), 16, 10).cast("long"), F.lit(k)))
-        far = df.select(numeric[0]).stat.approxQuantile(numeric[0], [i / k for i in range(1, k)], 0.01) if init == "quantile" else None
-        if far:
-            start = df.withColumn("_k", sum((F.when(F.col(numeric[0]) > c, 1).otherwise(0) for c in far), F.lit(0)))
-    m = _maximised(start.withColumns({f"_r{i}": (F.col("_k") == i).cast("double") for i in range(k)}), blank, first=True)
+    m = _maximised(start, m, weight, "_k")
     for _ in range(max_iter):
-        m = _maximised(_with_memberships(df, m), m)
+        m = _maximised(df, m, weight)
         if len(m.loglik) > 1 and abs(m.loglik[-1] - m.loglik[-2]) < tol * abs(m.loglik[-2]):
             break
     return m
 
 
 def memberships(df: DataFrame, m: Mixture) -> DataFrame:
-    """+cluster (of the largest membership), p (array of memberships)."""
-    rows = _with_memberships(df, m)
-    p = F.array(*[F.col(f"_r{k}") for k in range(len(m.weight))])
-    return rows.withColumn("p", p).withColumn("cluster", F.array_position("p", F.array_max("p")).cast("int") - 1).drop("_ll", *[f"_r{k}" for k in range(len(m.weight))])
+    """+p (array of memberships), cluster (of the largest one); null for a row with a null number."""
+    from pyspark.sql.types import ArrayType, DoubleType, IntegerType, StructField, StructType
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        for batch in batches:
+            x, kinds = _arrays(batch, m)
+            _, r = _likelihoods(x, kinds, m)
+            known = ~np.isnan(x).any(axis=1)
+            flat = pa.array(np.ravel(r), mask=np.repeat(~known, r.shape[1]))
+            p = pa.ListArray.from_arrays(pa.array(np.arange(0, r.size + 1, r.shape[1]), pa.int32()), flat)
+            cluster = pa.array(np.where(known, np.nan_to_num(r).argmax(axis=1), 0).astype("int32"), mask=~known)
+            yield pa.RecordBatch.from_arrays([*batch.columns, p, cluster], names=[*batch.schema.names, "p", "cluster"])
+
+    return df.mapInArrow(run, StructType([*df.schema.fields, StructField("p", ArrayType(DoubleType())), StructField("cluster", IntegerType())]))
 
 
-def log_likelihood(df: DataFrame, m: Mixture) -> float:
-    return _with_memberships(df, m).agg(F.sum("_ll")).first()[0]
+def log_likelihood(df: DataFrame, m: Mixture, weight: str | None = None) -> float:
+    return _totals(df, m, lambda batch, x, kinds: _likelihoods(x, kinds, m), weight)[1]
 
 
 def choose_k(df: DataFrame, numeric: list[str], nominal: list[str] = (), ks: tuple[int, ...] = (2, 3), folds: int = 3, key: str = "tid", **options) -> DataFrame:
     """k, held_out_loglik per row: cross-validated over hashed folds."""
-    marked = df.withColumn("_f", F.pmod(F.conv(F.substring(F.md5(key), 1, 8), 16, 10).cast("long"), F.lit(folds)))
+    marked = settled(df.select(F.pmod(F.conv(F.substring(F.md5(key), 1, 8), 16, 10).cast("long"), F.lit(folds)).alias("_f"), *numeric, *nominal))
+    # rows that are alike in all attributes count as one with a weight, which changes no sum
+    alike = settled(marked.groupBy("_f", *numeric, *nominal).agg(F.count("*").alias("_n")))
+    size = {r["_f"]: r.n for r in alike.groupBy("_f").agg(F.sum("_n").alias("n")).collect()}
+    hashed = options.get("init", "hash") == "hash"
     rows = []
     for k in ks:
-        total = n = 0.0
+        total = 0.0
         for f in range(folds):
-            m = em_cluster(marked.where(F.col("_f") != f), list(numeric), list(nominal), k, key=key, **options)
-            test = marked.where(F.col("_f") == f)
-            total, n = total + (log_likelihood(test, m) or 0.0), n + test.count()
-        rows.append((k, total / max(n, 1)))
+            other = marked.where(F.col("_f") != f)
+            if hashed:  # starts by the key of each row, so rows stay apart
+                m = em_cluster(df.where(F.pmod(F.conv(F.substring(F.md5(key), 1, 8), 16, 10).cast("long"), F.lit(folds)) != f), list(numeric), list(nominal), k, key=key, **options)
+            else:
+                cuts = _cuts(other, numeric[0], k) if options["init"] == "quantile" and k > 1 else None
+                m = em_cluster(alike.where(F.col("_f") != f), list(numeric), list(nominal), k, weight="_n", cuts=cuts, **options)
+            total += log_likelihood(alike.where(F.col("_f") == f), m, "_n")
+        rows.append((k, total / max(sum(size.values()), 1)))
     return df.sparkSession.createDataFrame(rows, "k int, held_out_loglik double")
 
 

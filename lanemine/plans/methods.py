@@ -456,7 +456,7 @@ _put("dependence_matrix", _dependence, f"WITH {OD_SQL}, bb AS (SELECT {_B10} FRO
 
 
 def _em(s, d, k: int = 9, iters: int = 6):
-    c = conv(s, d)
+    c = settled(conv(s, d).drop("tid"))  # every step reads it
     m = mixture.em_cluster(c, NUM, ["mode"], k, iters, tol=1e-7, init="quantile")
     return c, m
 
@@ -468,7 +468,7 @@ _put("haul_groups", lambda s, d: (lambda c, m: mixture.haul_groups(mixture.clust
 
 def _outlier_clusters(s, d):
     """Far and fast loads by their speed, as the mixture separates them from a k-means start."""
-    c = conv(s, d).withColumn("speed", F.col("dist") / F.col("hours"))
+    c = settled(conv(s, d).withColumn("speed", F.col("dist") / F.col("hours")).select("speed", "hours", "dist"))
     m = mixture.em_cluster(c, ["speed", "hours", "dist"], [], 5, 6, init="kmeans", seed=3)
     return mixture.outlier_clusters(mixture.cluster_profile(mixture.memberships(c, m), ["dist", "hours", "speed"]), 1500, 24)
 

@@ -197,11 +197,10 @@ def run_w16(spark, sf_dir, max_depth=2):
 
 def run_w17(spark, sf_dir, k=9, iterations=12):
     """Mixture of nine clusters: sizes, long and short hauls, far-and-fast rows."""
-    c = m.conv(spark, sf_dir).cache()
+    c = settled(m.conv(spark, sf_dir).drop("tid"))
     mix = mixture.em_cluster(c, m.NUM, ["mode"], k, iterations, init="quantile")
     prof = mixture.haul_groups(mixture.cluster_profile(mixture.memberships(c, mix), ["dist", "hours", "wt"]), 1300).collect()
     rows = [(f"cluster {r.cluster} {r.haul}", key, v) for r in prof for key, v in (("n", r.n), ("mean_dist", r.mean_dist), ("mean_hours", r.mean_hours))]
-    c.unpersist()
     return _table(spark, rows + [("fit", "loglik", mix.loglik[-1])])
 
 

@@ -7,7 +7,8 @@ import re
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from lanemine.plans.methods import E6_SQL, NAT_SQL, city_edges, nation_edges
+from lanemine.operators.canon import raw_code
+from lanemine.plans.methods import E6_SQL, NAT_SQL, city_edges, nation_edges, simple
 from lanemine.sources.od import OD6_SQL, OD_SQL, od_transactions, six_months
 from lanemine.sources.tables import TABLES, load, settled
 
@@ -338,13 +339,23 @@ _put("recursive_cte", _recursive_cte, f"WITH RECURSIVE {NAT_SQL}, l AS (SELECT D
 
 
 def _udf_code(s, d):
+    """Every raw shape of two lanes of the six-month nation graph that meet, vertices in order of discovery. Python sees each distinct one once."""
     from lanemine.functions.udfs import shape_code
 
-    shapes_ = s.createDataFrame([("1-0-3;0-2-1",), ("0-1-3;2-0-1",), ("2-1-3;1-0-1",)], "shape string")
+    lane = settled(simple(nation_edges(s, d))).withColumn("v", F.explode(F.array("src", "dst")))
+    first = lane.withColumnsRenamed({"src": "u", "dst": "w", "elabel": "x"})
+    pairs = first.join(lane, "v").where(~((F.col("src") == F.col("u")) & (F.col("dst") == F.col("w")) & (F.col("elabel") == F.col("x"))))
+    number = lambda c: F.when(F.col(c) == F.col("u"), 0).when(F.col(c) == F.col("w"), 1).otherwise(2)
+    edge = lambda s_, d_, label: F.struct(s_.alias("s"), d_.alias("d"), F.col(label).alias("l"))
+    shapes_ = pairs.select(raw_code(F.array(edge(F.lit(0), F.lit(1), "x"), edge(number("src"), number("dst"), "elabel"))).alias("shape")).distinct()
     return shapes_.select("shape", shape_code("shape").alias("code"))
 
 
-_put("udf_scalar_code", _udf_code)
+_put("udf_scalar_code", _udf_code, f"""WITH {NAT_SQL}, k AS (SELECT DISTINCT a.elabel AS x, b.elabel AS y, CASE b.src WHEN a.src THEN 0 WHEN a.dst THEN 1 ELSE 2 END AS s, CASE b.dst WHEN a.src THEN 0 WHEN a.dst THEN 1 ELSE 2 END AS t
+FROM dn a JOIN dn b ON (b.src IN (a.src, a.dst) OR b.dst IN (a.src, a.dst)) AND (b.src <> a.src OR b.dst <> a.dst OR b.elabel <> a.elabel)),
+o AS (SELECT *, least(x, y) AS l, greatest(x, y) AS g, CASE WHEN s = 1 THEN x ELSE y END AS p, CASE WHEN s = 1 THEN y ELSE x END AS q FROM k)
+SELECT '0-1-' || x || ';' || s || '-' || t || '-' || y AS shape, CASE WHEN s < 2 AND t < 2 THEN '0-1-' || l || ';' || s || '-' || t || '-' || g WHEN s = 0 THEN '0-1-' || l || ';0-2-' || g WHEN t = 1 THEN '0-2-' || l || ';1-2-' || g
+WHEN p <= q THEN '0-1-' || p || ';1-2-' || q ELSE '0-2-' || q || ';1-0-' || p END AS code FROM o""")
 
 
 def _haversine(s, d):

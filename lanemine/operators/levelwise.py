@@ -112,9 +112,10 @@ def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int
         simple = settled((edges if directed else undirected(edges)).select(*gid, "src", "dst", "elabel").distinct())
         n = simple.select(*gid).distinct().count()
         least = support.of(n) if isinstance(support, Support) else support
-        kept = settled(frequent_edges(simple, least, gid, vertex_label))
+        key = ["src", "dst", "elabel"]
+        kept = settled(simple.groupBy(*key).agg(F.count("*").alias("support")).where(F.col("support") >= least))
         if _masks_pay(simple, kept, gid, n):
-            found = _by_masks(simple, gid, n, least, max_edges, F.concat_ws("-", "src", "dst", "elabel"))
+            found = _by_masks(simple.join(kept.select(*key), key, "left_semi"), gid, n, least, max_edges, F.concat_ws("-", "src", "dst", "elabel"))
             return pattern_columns(found.select(F.array_join("lanes", ";").alias("code"), "support", F.lit(False).alias("truncated")))
     edges = growth.with_ids(edges if directed else undirected(edges), scope).dropDuplicates([*scope, "eid"])
     base = edges.select(*gid).distinct().count() if isinstance(support, Support) and support.abs is None else 0

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lanemine.functions.binning import WEIGHT_7, Bins, bin_of, fit_bins
+from lanemine.functions.binning import WEIGHT_7, Bins, bin_of, fit_bins, width_bins
 
 LABELS = {"gw": ("wt", 7), "th": ("hours", 10), "td": ("dist", 10)}
 
@@ -38,6 +38,15 @@ def build_network(od: DataFrame, label: str = "gw", self_loops: bool = False) ->
     return out if self_loops else out.where("src <> dst")
 
 
+def dealt_graphs(lines: DataFrame, n_graphs: int, n_vlabels: int, n_elabels: int = 5, seed: int = 0) -> DataFrame:
+    """gid, src, dst, elabel: simple graphs of all line items, an order's lines in one graph. A line leads from its supplier to its part, each under one of
+    ``n_vlabels`` labels by hash, and carries a bin of its quantity (1 to 50). A line that lacks a key or its quantity is no edge, nor is one of equal ends."""
+    h = lambda col, salt, n: F.pmod(F.xxhash64(col, F.lit(salt), F.lit(seed)), F.lit(n))
+    known = lines.select("l_orderkey", "l_suppkey", "l_partkey", "l_quantity").dropna()
+    out = known.select(h("l_orderkey", 0, n_graphs).alias("gid"), h("l_suppkey", 1, n_vlabels).alias("src"), h("l_partkey", 2, n_vlabels).alias("dst"), bin_of(width_bins("l_quantity", 0, 50, n_elabels)).alias("elabel"))
+    return dedupe_edges(out.where("src <> dst"), scope=["gid"])
+
+
 def vertices(od: DataFrame) -> DataFrame:
     """vid, lat10, lon10, is_origin, is_dest: one row a location, whatever its roles."""
     o = od.select(F.col("src").alias("vid"), F.col("olat10").alias("lat10"), F.col("olon10").alias("lon10"), F.lit(True).alias("o"), F.lit(False).alias("d"))

@@ -205,11 +205,16 @@ def run_w17(spark, sf_dir, k=9, iterations=12):
 
 
 def run_w18(spark, sf_dir, n_graphs=100, n_vlabels=(20, 5000)):
-    """Graph sets with many vertex labels must finish."""
-    rows = []
+    """All line items as a graph set with few and with many vertex labels: must finish. Patterns are written and counted there, not brought to the driver."""
+    lines, rows = load(spark, sf_dir, "lineitem"), []
+
+    def counted(n: int) -> DataFrame:
+        found = settled(levelwise.frequent_subgraphs(network.dealt_graphs(lines, n_graphs, n), n_graphs // 6, 2, ["gid"], vertex_label="location"))
+        return found.agg(F.count("*").alias("patterns"), F.bool_or("truncated").alias("truncated"))
+
     for n in n_vlabels:
-        status, got, seconds = measures.run_status(lambda n=n: levelwise.frequent_subgraphs(synth.random_transactions(spark, n_graphs, n), n_graphs // 6, 2, ["gid"], vertex_label="location"))
-        rows += [(f"{n} labels, {status}", "patterns", len(got)), (f"{n} labels, {status}", "seconds", seconds)]
+        status, got, seconds = measures.run_status(lambda n=n: counted(n))
+        rows += [(f"{n} labels, {status}", "patterns", got[0].patterns if got else 0), (f"{n} labels, {status}", "seconds", seconds)]
     return _table(spark, rows)
 
 

@@ -99,6 +99,128 @@ def two_edge_counts(edges: DataFrame, scope: list[str], directed: bool = True) -
     return name_shapes(counts, directed).groupBy(*scope, "code").agg(F.sum("n").alias("n"))
 
 
+#: Patterns of two edges are counted with whole graph transactions in a task, up to so many edges in one and so many labels in all; a task takes some ``TASK_ROWS`` edges.
+TASK_EDGES, TASK_LABELS, TASK_ROWS = 1_000_000, 64, 250_000
+
+
+def _packed(*cols):
+    """One long for each row of several columns (values from 0 on, how many there are), in the order of the rows, and their bound."""
+    import numpy as np
+
+    out, size = cols[0]
+    for x, n in cols[1:]:
+        if size * n >= 1 << 62:
+            out = np.unique(out, return_inverse=True)[1]
+            size = len(out)
+        out, size = out * n + x, size * n
+    return out, size
+
+
+def _pairs_of(at, step: int):
+    """Rows i, j of each pair of rows of one place, j at least ``step`` after i; rows of a place lie together."""
+    import numpy as np
+
+    i = np.arange(len(at))
+    while len(i):
+        i = i[i + step < len(at)]
+        i = i[at[i] == at[i + step]]
+        yield i, i + step
+        step += 1
+
+
+def _small_patterns(part, scope: list[str], by: list[str], directed: bool, max_embeddings: int | None):
+    """by..., code, support, truncated: patterns of one and two edges of whole graph transactions (a pandas table), by the sums of ``two_edge_counts``."""
+    import numpy as np
+    import pandas as pd
+
+    g = part.groupby(scope, sort=False, dropna=False).ngroup().to_numpy()
+    ng, first = int(g.max()) + 1, np.unique(g, return_index=True)[1]
+    ids, names = pd.factorize(np.concatenate([part["src"].to_numpy(), part["dst"].to_numpy()]))
+    lab, labels = pd.factorize(part["elabel"])
+    nv, nl = len(names), len(labels)
+    s, d = ids[: len(part)].astype(np.int64), ids[len(part) :].astype(np.int64)
+    # each edge once
+    key = _packed((g, ng), (s + 1, nv + 1), (d + 1, nv + 1), (lab.astype(np.int64), nl))[0]
+    once = np.unique(key, return_index=True)[1]
+    g, s, d, lab = g[once], s[once], d[once], lab[once].astype(np.int64)
+    kinds = 2 * nl  # out by label, then in by label
+    codes: dict[str, int] = {}
+    number = lambda raw: codes.setdefault(canonical_code(raw, directed), len(codes))
+    lane = lambda t, far: f"0-{far}-{labels[t]}" if t < nl else f"{far}-0-{labels[t - nl]}"
+
+    def summed(rows: list):
+        """Distinct values of the first column and the sums of the second over them."""
+        x, n = (np.concatenate(c) if c else np.zeros(0, np.int64) for c in (list(zip(*rows, strict=True)) or [(), ()]))
+        x, at = np.unique(x, return_inverse=True)
+        out = np.zeros(len(x), np.int64)
+        np.add.at(out, at, n)
+        return x, out
+
+    def coded(rows: list, of):
+        """graph transaction, code, n from keys of a graph transaction and two kinds of ends."""
+        x, n = summed(rows)
+        x, n = x[n > 0], n[n > 0]
+        two, at = np.unique(x % (kinds * kinds), return_inverse=True)
+        named = np.array([number(of(int(t) // kinds, int(t) % kinds)) for t in two], np.int64)
+        return x // (kinds * kinds), named[at], n
+
+    pair = lambda g, t, u: (g * kinds + np.minimum(t, u)) * kinds + np.maximum(t, u)
+    # degrees by kind, and their products at each vertex
+    eg, ev, et = np.concatenate([g, g]), np.concatenate([s, d]), np.concatenate([lab, lab + nl])
+    known = ev >= 0
+    eg, ev, et = eg[known], ev[known], et[known]
+    _, at, c = np.unique(_packed((eg, ng), (ev, nv), (et, kinds))[0], return_index=True, return_counts=True)
+    place, eg, et = _packed((eg[at], ng), (ev[at], nv))[0], eg[at], et[at]
+    met = []
+    for i, j in _pairs_of(place, 0):
+        met.append(summed([(pair(eg[i], et[i], et[j]), np.where(i == j, c[i] * (c[i] - 1) // 2, c[i] * c[j]))]))
+    # pairs that share both ends were counted at each of them
+    known = (s >= 0) & (d >= 0)
+    eg, u, w, et = g[known], np.minimum(s, d)[known], np.maximum(s, d)[known], np.where(s < d, lab, lab + nl)[known]
+    at = np.argsort(_packed((eg, ng), (u, nv), (w, nv), (et, kinds))[0])
+    place, eg, et = _packed((eg[at], ng), (u[at], nv), (w[at], nv))[0], eg[at], et[at]
+    twice = []
+    for i, j in _pairs_of(place, 1):
+        one = np.ones(len(i), np.int64)
+        twice.append((pair(eg[i], et[i], et[j]), one))
+        met += [(twice[-1][0], -one), (pair(eg[i], (et[i] + nl) % kinds, (et[j] + nl) % kinds), -one)]
+    single = np.array([number(f"0-1-{x}") for x in labels], np.int64)
+    found = [(g, single[lab], np.ones(len(g), np.int64)), coded(met, lambda t, u: f"{lane(t, 1)};{lane(u, 2)}"), coded(twice, lambda t, u: f"{lane(t, 1)};{lane(u, 1)}")]
+    x, n = summed([(gid * len(codes) + code, n) for gid, code, n in found])
+    out = part.iloc[first[x // len(codes)]][by].assign(code=np.array(list(codes))[x % len(codes)], truncated=n > max_embeddings if max_embeddings else False)
+    return out.groupby([*by, "code"], sort=False, dropna=False).agg(support=("truncated", "size"), truncated=("truncated", "any")).reset_index()
+
+
+def _two_edge_patterns(edges: DataFrame, support: Support | int, gid: list[str], by: list[str], directed: bool, max_embeddings: int | None) -> DataFrame | None:
+    """by..., code, support, truncated of frequent patterns of one and two edges, counted with whole graph transactions in a task: one shuffle of the edges.
+
+    None where a graph transaction or the labels are too many for a task, or where there are loops."""
+    scope = [*by, *gid]
+    held = settled(edges.groupBy(*scope, "elabel").agg(F.count("*").alias("n"), F.coalesce(F.bool_or(F.col("src") == F.col("dst")), F.lit(False)).alias("loop")))
+    size = held.groupBy(*scope).agg(F.sum("n").alias("n")).agg(F.max("n").alias("most"), F.sum("n").alias("total"), F.count("*").alias("graphs")).first()
+    base = held.select(*gid).distinct().count() if isinstance(support, Support) and support.abs is None else 0
+    least = support.of(base) if isinstance(support, Support) else support
+    frequent = settled(held.groupBy(*by, "elabel").agg(F.count("*").alias("support"), F.bool_or("loop").alias("loop")).where(F.col("support") >= least))
+    kinds = frequent.agg(F.count_distinct("elabel").alias("n"), F.bool_or("loop").alias("loop")).first()
+    if (size.most or 0) > TASK_EDGES or kinds.n > TASK_LABELS or kinds.loop:
+        return None
+    kept = edges.select(*scope, "src", "dst", "elabel").join(frequent.select(*by, "elabel"), [*by, "elabel"], "left_semi")
+
+    def count(batches):
+        import pyarrow as pa
+
+        batches = [b for b in batches if b.num_rows]
+        if batches:
+            table = pa.Table.from_batches(batches)
+            shape = pa.schema([*(table.schema.field(c) for c in by), ("code", pa.string()), ("support", pa.int64()), ("truncated", pa.bool_())])
+            yield pa.RecordBatch.from_pandas(_small_patterns(table.to_pandas(), scope, by, directed, max_embeddings), shape, preserve_index=False)
+
+    types = {f.name: f.dataType.simpleString() for f in edges.schema.fields}
+    schema = ", ".join([*(f"`{c}` {types[c]}" for c in by), "code string, support long, truncated boolean"])
+    parts = kept.repartition(max(1, -(-(size.total or 0) // TASK_ROWS)), *scope).mapInArrow(count, schema)
+    return settled(parts.groupBy(*by, "code").agg(F.sum("support").alias("support"), F.bool_or("truncated").alias("truncated")).where(F.col("support") >= least))
+
+
 def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int = 3, gid: list[str] | None = None, by: list[str] | None = None, directed: bool = True, strategy: str = "grow", vertex_label: str = "uniform", max_embeddings: int | None = None, keep_embeddings: bool = False):
     """by..., code, nv, ne, support, truncated: connected patterns up to ``max_edges`` edges; with keep_embeddings also the last level's embeddings.
 
@@ -117,6 +239,10 @@ def frequent_subgraphs(edges: DataFrame, support: Support | int, max_edges: int
         if _masks_pay(simple, kept, gid, n):
             found = _by_masks(simple.join(kept.select(*key), key, "left_semi"), gid, n, least, max_edges, F.concat_ws("-", "src", "dst", "elabel"))
             return pattern_columns(found.select(F.array_join("lanes", ";").alias("code"), "support", F.lit(False).alias("truncated")))
+    if max_edges == 2 and strategy == "grow" and vertex_label == "uniform" and not keep_embeddings:
+        found = _two_edge_patterns(edges if directed else undirected(edges), support, gid, by, directed, max_embeddings)
+        if found is not None:
+            return pattern_columns(found)
     edges = growth.with_ids(edges if directed else undirected(edges), scope).dropDuplicates([*scope, "eid"])
     base = edges.select(*gid).distinct().count() if isinstance(support, Support) and support.abs is None else 0
     least = support.of(base) if isinstance(support, Support) else support

@@ -19,61 +19,78 @@ from lanemine.operators.network import hash_order
 from lanemine.sources.tables import settled
 
 
-def walk(src: list[int], dst: list[int], k: int, order: str, seed: int, rep: int, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces", overlap: bool = False, most: int | None = None) -> tuple[list[int], list[int]]:
+def ranked(src: list[int], dst: list[int], seed: int, rep: int, start: str = "hash") -> tuple[list[list[int]], list[list[int]], list[int]]:
+    """What walks of one repetition share, whatever their order and budgets: for each vertex (numbered by its id) its edges in hash order and their other ends, and the vertices as
+    starts in their order."""
+    import numpy as np
+
+    def mix(kind: str, texts) -> np.ndarray:
+        head = f"({seed!r}, {rep!r}, '{kind}', "
+        return np.frombuffer(b"".join(hashlib.blake2b(f"{head}{x})".encode(), digest_size=8).digest() for x in texts), ">u8").astype(np.uint64)
+
+    n = len(src)
+    rank = mix("e", (f"{a}, {b}, {e}" for e, (a, b) in enumerate(zip(src, dst, strict=True))))
+    ids, flat = np.unique(np.array([*src, *dst], np.int64), return_inverse=True)
+    own, other = flat[:n], flat[n:]
+    two = np.flatnonzero(own != other)  # a loop is at its vertex once
+    v, far, e = np.concatenate([own, other[two]]), np.concatenate([other, own[two]]), np.concatenate([np.arange(n), two])
+    at = np.lexsort((rank[e], v))
+    cuts = np.searchsorted(v[at], np.arange(len(ids) + 1)).tolist()
+    e, far = e[at].tolist(), far[at].tolist()
+    near, ends = [e[i:j] for i, j in zip(cuts, cuts[1:], strict=False)], [far[i:j] for i, j in zip(cuts, cuts[1:], strict=False)]
+    by = {"hash": lambda: mix("v", ids.tolist()), "degree": lambda: -np.diff(cuts), "smallest": lambda: ids}[start]()
+    return near, ends, np.argsort(by, kind="stable").tolist()
+
+
+def walk(src: list[int], dst: list[int], k: int, order: str, seed: int, rep: int, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces", overlap: bool = False, most: int | None = None, shared: tuple | None = None) -> tuple[list[int], list[int]]:
     """Piece and visiting position of every edge; piece -1: dropped. With ``overlap`` edges are never taken out, and the last piece to use an edge names it.
 
     A vertex taken from the queue (bf) or stack (df) gives all its free edges while the budget lasts; expand='one' gives one and
-    puts it back below the vertex it led to. ``most`` bounds every budget; what is left then makes extra pieces.
+    puts it back below the vertex it led to. ``most`` bounds every budget; what is left then makes extra pieces. ``shared``: what ``ranked`` gives, where several walks use it.
     """
-    near: dict[int, list[int]] = defaultdict(list)
-    for e, (a, b) in enumerate(zip(src, dst, strict=True)):
-        near[a].append(e)
-        if a != b:
-            near[b].append(e)
-
-    def mix(*x: object) -> bytes:
-        return hashlib.blake2b(repr((seed, rep, *x)).encode(), digest_size=8).digest()
-
-    rank = [mix("e", a, b, e) for e, (a, b) in enumerate(zip(src, dst, strict=True))]
-    for v in near:
-        near[v].sort(key=rank.__getitem__)
-    del rank
-    by = {"hash": lambda v: mix("v", v), "degree": lambda v: (-len(near[v]), v), "smallest": lambda v: v}[start]
-    starts = sorted(near, key=by)
+    near, far, starts = shared or ranked(src, dst, seed, rep, start)
     piece, visit, made, at = [-1] * len(src), [0] * len(src), 0, 0
     free, budget = len(src), 0
-    taken, passed = bytearray(len(src)), dict.fromkeys(near, 0)  # how many of a vertex's edges, in their order, are known to be taken
+    taken, passed = bytearray(len(src)), [0] * len(near)  # how many of a vertex's edges, in their order, are known to be taken
 
-    def next_edge(v: int) -> int | None:
-        """The first edge of v that is not taken. A place once passed is never looked at again, so that a hub costs its degree and no more."""
+    def spent(v: int) -> bool:
+        """Whether all edges of v are taken. A place once passed is never looked at again, so that a hub costs its degree and no more."""
         edges, i = near[v], passed[v]
         while i < len(edges) and taken[edges[i]]:
             i += 1
         passed[v] = i
-        return edges[i] if i < len(edges) else None
+        return i == len(edges)
 
     while free and (made < k or leftover == "extra_pieces"):
         if made < k:
             budget = -(-free // (k - made))
             budget = budget if most is None else min(budget, most)
         if overlap and made:
-            taken, passed = bytearray(len(src)), dict.fromkeys(near, 0)
-        while at < len(starts) and next_edge(starts[at]) is None:
+            taken, passed = bytearray(len(src)), [0] * len(near)
+        while at < len(starts) and spent(starts[at]):
             at += 1
         if at == len(starts):
             break
         first = starts[(at + made) % len(starts)] if overlap else starts[at]
         todo, step = deque([first]), 0
+        take = todo.popleft if order == "bf" else todo.pop
         while todo and step < budget:
-            v = todo.popleft() if order == "bf" else todo.pop()
-            while step < budget and (e := next_edge(v)) is not None:
-                piece[e], visit[e], taken[e] = made, step, 1
-                step += 1
-                if expand == "one" and next_edge(v) is not None:
-                    todo.append(v)
-                todo.append(dst[e] if src[e] == v else src[e])
-                if expand == "one":
-                    break
+            v = take()
+            edges, ends, i = near[v], far[v], passed[v]
+            while i < len(edges) and step < budget:
+                e = edges[i]
+                if not taken[e]:
+                    piece[e], visit[e], taken[e] = made, step, 1
+                    step += 1
+                    if expand == "one":
+                        if not spent(v):
+                            todo.append(v)
+                        todo.append(ends[i])
+                        break
+                    todo.append(ends[i])
+                i += 1
+            else:
+                passed[v] = i
         if not overlap:
             free -= step
         made += 1
@@ -87,11 +104,88 @@ def repetitions(edges: DataFrame, m: int) -> DataFrame:
     return edges.withColumn("rep", F.explode(F.sequence(F.lit(0), F.lit(m - 1))))
 
 
+#: Regions of a repetition with up to so many edges are merged in one task.
+TASK_LINKS = 2_000_000
+
+
+def _xxhash(*cols):
+    """F.xxhash64 of longs (numpy arrays) and of ints (Python numbers), as numpy's signed longs."""
+    import numpy as np
+
+    u = np.uint64
+    p1, p2, p3, p4, p5 = (u(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+    turn = lambda x, n: (x << u(n)) | (x >> u(64 - n))
+    h = np.array([42], u)
+    for x in cols:
+        if isinstance(x, np.ndarray) or not -(1 << 31) <= x < 1 << 31:
+            x = np.asarray(x, np.int64).reshape(-1).view(u)
+            h = turn((h + p5 + u(8)) ^ (turn(x * p2, 31) * p1), 27) * p1 + p4
+        else:
+            h = turn((h + p5 + u(4)) ^ (np.array([x & 0xFFFFFFFF], u) * p1), 23) * p2 + p3
+        h = (h ^ (h >> u(33))) * p2
+        h = (h ^ (h >> u(29))) * p3
+        h = h ^ (h >> u(32))
+    return h.view(np.int64)
+
+
+def _regions_in_tasks(edges: DataFrame, most: int, seed: int, rounds: int) -> DataFrame:
+    """``regions``, a task a repetition. Links are those between regions, once each, so that a round costs no more than the regions that are left.
+
+    Rounds end when no repetition moves any vertex, so a task gives what stood still over rounds ``since`` to ``until`` as well as its last state."""
+
+    def merge(part):
+        import numpy as np
+        import pandas as pd
+
+        rep, e = int(part["rep"].iloc[0]), len(part)
+        ids, flat = np.unique(np.concatenate([part["src"], part["dst"]]), return_inverse=True)
+        v = len(ids)
+        n, region = np.bincount(flat[:e], minlength=v), np.arange(v)
+        links, since, kept = np.unique(np.concatenate([flat[:e] * v + flat[e:], flat[e:] * v + flat[:e]])), -1, []
+        for turn in range(rounds):
+            a, b = links // v, links % v
+            head = _xxhash(ids, rep, seed, turn) & 1 == 0
+            wish = np.flatnonzero((a != b) & ~head[a] & head[b])
+            a, b = a[wish], b[wish]
+            at = np.lexsort((b, _xxhash(ids[a], ids[b], seed), a)) if len(a) else wish
+            at = at[np.flatnonzero(np.diff(a[at], prepend=-1))]
+            a, b = a[at], b[at]
+            fits = n[a] + n[b] <= most
+            a, b = a[fits], b[fits]
+            at = np.lexsort((a, n[a], b))
+            a, b = a[at], b[at]
+            run = np.cumsum(n[a])
+            first = np.flatnonzero(np.diff(b, prepend=-1))
+            before = np.repeat((run - n[a])[first], np.diff(first, append=len(b)))
+            won = run - before + n[b] <= most
+            a, b = a[won], b[won]
+            if len(a):
+                if turn - 1 > since:
+                    kept.append((since, turn - 1, region))
+                to = np.arange(v)
+                to[a] = b
+                np.add.at(n, b, n[a])
+                region, since = to[region], turn
+                links = np.unique(to[links // v] * v + to[links % v])
+        kept.append((since, rounds - 1, region))
+        return pd.concat([pd.DataFrame({"rep": rep, "v": ids, "region": ids[r], "since": i, "until": j}) for i, j, r in kept])
+
+    found = settled(edges.select("rep", "src", "dst").groupBy("rep").applyInPandas(merge, "rep int, v long, region long, since int, until int"))
+    still: dict[int, set[int]] = defaultdict(set)
+    for r in found.select("rep", "since", "until").distinct().collect():  # a few rows a repetition
+        still[r.rep] |= set(range(max(1, r.since + 1), r.until + 1))
+    end = min(set.intersection(*still.values()), default=rounds - 1) if still else 0
+    return found.where(F.lit(end).between(F.col("since"), F.col("until"))).select("rep", "v", "region")
+
+
 def regions(edges: DataFrame, most: int, seed: int = 0, rounds: int = 14) -> DataFrame:
     """rep, v, region: connected vertex sets with at most ``most`` edges each, as far as ``rounds`` of merging take them.
 
     In a round, regions are heads or tails by hash; a tail joins the head across its first edge in hash order, and a head takes tails up to its budget.
-    So regions grow by whole neighbourhoods, a hub takes its spokes at once, and chains stay together; a round is a few shuffles of region links."""
+    So regions grow by whole neighbourhoods, a hub takes its spokes at once, and chains stay together; a round is a few shuffles of region links.
+    Repetitions of up to ``TASK_LINKS`` edges are merged in one task each, to the same regions."""
+    if (edges.groupBy("rep").count().agg(F.max("count")).first()[0] or 0) <= TASK_LINKS:
+        return _regions_in_tasks(edges, most, seed, rounds)
     both = settled(edges.select("rep", F.inline(F.array(F.struct(F.col("src").alias("v"), F.col("dst").alias("far")), F.struct(F.col("dst").alias("v"), F.col("src").alias("far"))))))
     label = both.select("rep", "v").distinct().withColumn("region", F.col("v"))
     own = edges.groupBy("rep", F.col("src").alias("v")).agg(F.count("*").alias("n"))
@@ -123,11 +217,8 @@ def shares(edges: dict[int, int], k: int) -> dict[int, int]:
     return out
 
 
-def _blocks(edges: DataFrame, k: int, total: int, most: int, seed: int) -> DataFrame:
-    """edges + block, share: blocks of whole regions with some ``most`` edges, at most one for each two pieces, and the number of pieces each makes.
-
-    Shares sum to k over a repetition and keep the largest number of edges a piece as small as whole shares can."""
-    n = max(1, min(-(-total // most), k // 2))
+def _blocks(edges: DataFrame, n: int, total: int, seed: int) -> tuple[DataFrame, dict[int, dict[int, int]]]:
+    """edges + block: ``n`` blocks of whole regions in a repetition; and the edges of each block of each repetition."""
     size = max(1, total // n)
     label = regions(edges, max(1, size // 2), seed)
     placed = edges.join(label.select("rep", F.col("v").alias("src"), "region"), ["rep", "src"])
@@ -141,29 +232,42 @@ def _blocks(edges: DataFrame, k: int, total: int, most: int, seed: int) -> DataF
     sums: dict[int, dict[int, int]] = defaultdict(dict)
     for r in dealt.groupBy("rep", "block").agg(F.sum("e").alias("e")).collect():  # a row a block
         sums[r.rep][r.block] = r.e
-    share = edges.sparkSession.createDataFrame([(rep, b, s) for rep, own in sums.items() for b, s in shares(own, k).items()], "rep int, block int, share int")
-    return placed.join(dealt.drop("e"), ["rep", "region"]).join(share, ["rep", "block"]).drop("region")
-
+    return placed.join(dealt.drop("e"), ["rep", "region"]).drop("region"), sums
 
-def _in_tasks(edges: DataFrame, order: str, seed: int, options: dict) -> DataFrame:
-    def run(part):
-        part = part.sort_values(["src", "dst", "elabel"], ignore_index=True)
-        block, share = int(part["block"].iloc[0]), int(part["share"].iloc[0])
-        piece, visit = walk(part["src"].tolist(), part["dst"].tolist(), share, order, seed, int(part["rep"].iloc[0]), **options)
-        part["gid"] = [p if p < 0 else block * 1_000_000_000 + p for p in piece]
-        part["ord"] = visit
-        return part.loc[part["gid"] >= 0, ["rep", "gid", "ord", "src", "dst", "elabel"]]
 
-    return edges.groupBy("rep", "block").applyInPandas(run, "rep int, gid long, ord long, src long, dst long, elabel int")
+def _in_tasks(edges: DataFrame, runs: list[tuple], groups: int, seed: int, options: dict) -> DataFrame:
+    """run, rep, gid, ord, src, dst, elabel. A task walks a block of a repetition once for each of ``runs`` (run, order, share of each block of each repetition, most): they share the
+    shuffle and the ranks of edges."""
 
+    def run(part):
+        import numpy as np
+        import pandas as pd
 
-def split_graph(edges: DataFrame, k: int, order: str = "bf", m: int = 1, seed: int = 0, engine: str = "auto", max_block_edges: int = 200_000, overlap: bool = False, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces") -> DataFrame:
+        part = part.sort_values(["src", "dst", "elabel"], ignore_index=True)
+        rep, block = int(part["rep"].iloc[0]), int(part["block"].iloc[0])
+        src, dst = part["src"].tolist(), part["dst"].tolist()
+        shared, out = ranked(src, dst, seed, rep, options["start"]), []
+        for i, order, share, most in runs:
+            piece, visit = walk(src, dst, share[rep][block], order, seed, rep, most=most, shared=shared, **options)
+            piece, visit = np.array(piece, np.int64), np.array(visit, np.int64)
+            made = part[["src", "dst", "elabel"]].assign(run=i, rep=rep, gid=block * 1_000_000_000 + piece, ord=visit)
+            out.append(made.loc[piece >= 0, ["run", "rep", "gid", "ord", "src", "dst", "elabel"]])
+        return pd.concat(out)
+
+    # many more partitions than groups, so that hardly a task gets two of them
+    dealt = edges.select("rep", "block", "src", "dst", "elabel").repartition(16 * groups, "rep", "block")
+    return dealt.groupBy("rep", "block").applyInPandas(run, "run int, rep int, gid long, ord long, src long, dst long, elabel int")
+
+
+def split_graph(edges: DataFrame, k: int | list[int], order: str | list[str] = "bf", m: int = 1, seed: int = 0, engine: str = "auto", max_block_edges: int = 200_000, overlap: bool = False, start: str = "hash", expand: str = "all", leftover: str = "extra_pieces") -> DataFrame:
     """rep, gid, ord, src, dst, elabel.
 
     order: bf, df, random (a hash split), lpa (balanced label propagation).
     engine: 'local' walks a whole repetition in one task, exactly; 'blocked' first cuts the graph in blocks of connected regions that fit a task and walks
     each with its share of k, so that pieces are edge-disjoint at any size and only chains across a block's rim are cut; 'auto' takes the first
     up to ``max_block_edges`` edges; 'waves' grows all pieces of all repetitions at once by joins, with no Python.
+
+    ``k`` and ``order`` may be lists (bf and df walks only): a split for each pair of them, as alone, with its place in column ``run``, all in one job.
     """
     base = edges.select(F.col("src").cast("long"), F.col("dst").cast("long"), F.col("elabel").cast("int"))
     all_reps = repetitions(base, m).withColumn("rep", F.col("rep").cast("int"))
@@ -175,14 +279,22 @@ def split_graph(edges: DataFrame, k: int, order: str = "bf", m: int = 1, seed: i
     if engine == "waves":
         return _waves(all_reps, base.count(), k, order, seed)
     options = {"start": start, "expand": expand, "leftover": leftover, "overlap": overlap}
+    splits = [(order, k)] if isinstance(order, str) else list(zip(order, k, strict=True))
     total = base.count()
     if engine == "local" or (engine == "auto" and total <= max_block_edges):
-        blocked = all_reps.withColumns({"block": F.lit(0), "share": F.lit(k)})
+        out = _in_tasks(all_reps.withColumn("block", F.lit(0)), [(i, o, {rep: {0: n} for rep in range(m)}, None) for i, (o, n) in enumerate(splits)], m, seed, options)
     else:
-        blocked = _blocks(settled(all_reps), k, total, max_block_edges, seed)
-        if leftover == "extra_pieces":  # a block in many components makes small pieces first, and must not leave the rest to its last
-            options["most"] = 3 * total // (2 * k) + 1
-    return _in_tasks(blocked, order, seed, options)
+        all_reps, out = settled(all_reps), None
+        # at most one block for each two pieces; the same blocks for all splits that have pieces enough
+        count = [max(1, min(-(-total // max_block_edges), n // 2)) for _, n in splits]
+        for blocks in sorted(set(count)):
+            placed, own = _blocks(all_reps, blocks, total, seed)
+            # shares sum to k over a repetition and keep the largest number of edges a piece as small as whole shares can; a block in many components
+            # makes small pieces first, and must not leave the rest to its last
+            runs = [(i, o, {rep: shares(e, n) for rep, e in own.items()}, 3 * total // (2 * n) + 1 if leftover == "extra_pieces" else None) for i, (o, n) in enumerate(splits) if count[i] == blocks]
+            part = _in_tasks(placed, runs, m * blocks, seed, options)
+            out = part if out is None else out.union(part)
+    return out.drop("run") if isinstance(order, str) else out
 
 
 def _waves(edges: DataFrame, total: int, k: int, order: str, seed: int) -> DataFrame:

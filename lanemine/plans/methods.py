@@ -25,9 +25,9 @@ DAY_SQL = f"{NAT_SQL}, day_e AS (SELECT DISTINCT CAST(unnest(generate_series(CAS
 CITY_DAY_SQL = f"{E6_SQL}, day_e AS (SELECT DISTINCT CAST(unnest(generate_series(CAST(pickup AS TIMESTAMP), CAST(delivery AS TIMESTAMP), INTERVAL 1 DAY)) AS DATE) AS day, src, dst, elabel FROM e6)"
 
 
-def city_edges(spark, d: str, label: str = "gw") -> DataFrame:
-    """Six-month city-level edges with labels of one kind, self loops out."""
-    return network.build_network(six_months(spark, d), label)
+def city_edges(spark, d: str, label: str = "gw", loads: DataFrame | None = None) -> DataFrame:
+    """Six-month city-level edges with labels of one kind, self loops out. ``loads``: the six months' loads, where they are at hand."""
+    return network.build_network(six_months(spark, d) if loads is None else loads, label)
 
 
 def nation_edges(spark, d: str) -> DataFrame:

@@ -85,17 +85,14 @@ PIECE_EDGES, SHARE_BF, SHARE_DF = 246, 0.6, 0.3
 def run_w8(spark, sf_dir, labels=("gw", "th", "td"), steps=(1, 2, 3, 4), m_reps=3, max_edges=2):
     """Breadth- against depth-first pieces over k: number of patterns and their shapes. All splits of a label are mined in one job."""
     rows = []
+    loads = settled(six_months(spark, sf_dir).select("tid", "src", "dst", "wt", "hours", "dist", "pickup", "delivery"))  # joined once for all labels
     for label in labels:
-        e = m.simple(m.city_edges(spark, sf_dir, label)).cache()
+        e = settled(m.simple(m.city_edges(spark, sf_dir, label, loads)))
         base = max(2, round(e.count() / PIECE_EDGES))
         least = {"bf": max(2, round(base * SHARE_BF)), "df": max(2, round(base * SHARE_DF))}
-        at, runs, pieces = time.perf_counter(), [], None
-        for order in least:
-            for step in steps:
-                part = partition.split_graph(e, base * step, order, m_reps).withColumn("rep", F.col("rep") + F.lit(100 * len(runs)))
-                runs.append((order, base * step))
-                pieces = part if pieces is None else pieces.unionByName(part)
-        found = levelwise.frequent_subgraphs(settled(pieces), min(least.values()), max_edges, ["gid"], ["rep"]).collect()  # the pattern table
+        at, runs = time.perf_counter(), [(order, base * step) for order in least for step in steps]
+        pieces = partition.split_graph(e, [k for _, k in runs], [order for order, _ in runs], m_reps).withColumn("rep", F.col("rep") + F.col("run") * F.lit(100))
+        found = levelwise.frequent_subgraphs(settled(pieces.drop("run", "ord")), min(least.values()), max_edges, ["gid"], ["rep"]).collect()  # the pattern table
         for i, (order, k) in enumerate(runs):
             got = {r.code for r in found if r.rep // 100 == i and r.support >= least[order]}
             names = [shapes.name_shape(c) for c in got]
@@ -104,7 +101,6 @@ def run_w8(spark, sf_dir, labels=("gw", "th", "td"), steps=(1, 2, 3, 4), m_reps=
             counts = [v for c, metric, v in rows if metric == "patterns" and c.startswith(f"{label} {order} ")]
             rows.append((f"{label} {order}", "mean patterns", sum(counts) / len(counts)))
         rows.append((label, "seconds", time.perf_counter() - at))
-        e.unpersist()
     return _table(spark, rows)
 
 
